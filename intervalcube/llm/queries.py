@@ -2,10 +2,11 @@
 
 from __future__ import annotations
 
-from . import mixing, token_counts
+from . import mixing, secrets, token_counts
 
 QUERIES = {
     "op2_token_counts": token_counts.op2_token_counts,
+    "op6_secrets": secrets.op6_secrets,
     "op9_mixing": mixing.op9_mixing,
 }
 
