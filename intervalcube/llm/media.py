@@ -18,6 +18,7 @@ import hashlib
 import struct
 import zlib
 from collections.abc import Iterator
+from functools import cached_property
 
 import numpy as np
 import pyarrow as pa
@@ -27,7 +28,7 @@ from .common import flat, steps
 
 #: Bytes of one MCU: four luma blocks and two chroma blocks of 64 coefficients. Half of it is the payload's unit.
 MCU, UNIT = 384, 192
-#: MCUs of one image at most: images are at most this many by their width of MCUs, wider payloads take more rows.
+#: MCUs in a row of an image at most.
 WIDTH = 64
 
 
@@ -76,8 +77,8 @@ def _blocks(mcus: np.ndarray, wide: int) -> list[np.ndarray]:
 def encode_payload(payload: np.ndarray) -> bytes:
     """A progressive 4:2:0 JPEG whose coefficients hold the payload (a positive multiple of 192 bytes)."""
     n = -(-len(payload) // MCU)
-    wide = min(n, WIDTH)
-    tall = -(-n // wide)
+    tall = -(-n // WIDTH)
+    wide = -(-n // tall)
     whole = np.full(wide * tall * MCU, 32, np.uint8)
     whole[: len(payload)] = payload
     mcus = whole.reshape(-1, 6, 64)
@@ -123,19 +124,23 @@ def _packed(bits: np.ndarray) -> np.ndarray:
 
 
 class _Codes:
-    """Huffman codes as a look-up by 16 bits: length and symbol."""
+    """Huffman codes as a look-up by 16 bits: length and symbol, made when first needed."""
 
     def __init__(self, counts: bytes, symbols: bytes):
-        self.length, self.symbol = np.zeros(1 << 16, np.uint8), np.zeros(1 << 16, np.uint8)
+        self.counts, self.symbols = counts, symbols
+        self.only = symbols[0] if sum(counts) == 1 and counts[0] == 1 else None
+
+    @cached_property
+    def looks(self) -> tuple[np.ndarray, np.ndarray]:
+        length, symbol = np.zeros(1 << 16, np.uint8), np.zeros(1 << 16, np.uint8)
         code, k = 0, 0
         for size in range(1, 17):
-            for _ in range(counts[size - 1]):
-                begin = code << (16 - size)
-                self.length[begin : begin + (1 << (16 - size))] = size
-                self.symbol[begin : begin + (1 << (16 - size))] = symbols[k]
+            for _ in range(self.counts[size - 1]):
+                here = slice(code << (16 - size), (code + 1) << (16 - size))
+                length[here], symbol[here] = size, self.symbols[k]
                 code, k = code + 1, k + 1
             code <<= 1
-        self.only = symbols[0] if sum(counts) == 1 and counts[0] == 1 else None
+        return length, symbol
 
 
 class _Bits:
@@ -153,11 +158,12 @@ class _Bits:
         return out
 
     def code(self, codes: _Codes) -> int:
+        length, symbol = codes.looks
         look = self.peek(16)
-        if not codes.length[look]:
+        if not length[look]:
             raise ValueError("no such code")
-        self.left -= int(codes.length[look])
-        return int(codes.symbol[look])
+        self.left -= int(length[look])
+        return int(symbol[look])
 
     def signed(self, n: int) -> int:
         if not n:

@@ -2,11 +2,12 @@
 
 from __future__ import annotations
 
-from . import mixing, secrets, token_counts
+from . import media, mixing, secrets, token_counts
 
 QUERIES = {
     "op2_token_counts": token_counts.op2_token_counts,
     "op6_secrets": secrets.op6_secrets,
+    "op8_media": media.op8_media,
     "op9_mixing": mixing.op9_mixing,
 }
 
