@@ -100,9 +100,10 @@ def dedup_lines(docs: DataFrame, min_words: int = MIN_WORDS, id_col: str = "doc_
     solid = F.filter(F.transform(_lines(text), lambda x, i: F.struct(i.alias("at"), _words(x).alias("w"))), lambda x: x["w"] > 0)
     gone = F.flatten(F.transform("__runs", lambda r: F.transform(F.slice(solid, r["a"] + 1, r["b"] - r["a"] + 1), lambda x: x["at"])))
     kept = F.array_join(F.transform(F.array_except(F.sequence(F.lit(0), F.size(_lines(text)) - 1), gone), lambda i: F.element_at(_lines(text), i + 1)), "\n")
+    n_deleted = F.coalesce(F.aggregate("__runs", F.lit(0), lambda n, r: n + r["b"] - r["a"] + 1), F.lit(0))
     names = [c for c in docs.columns if c != "n_deleted"]
     out = [F.when(F.col("__runs").isNull(), F.col(c)).otherwise(kept).alias(c) if c == text_col else F.col(c) for c in names]
-    return joined.select(*out, F.when(F.col("__runs").isNull(), 0).otherwise(F.size(gone)).cast("int").alias("n_deleted"))
+    return joined.select(*out, n_deleted.cast("int").alias("n_deleted"))
 
 
 def op7_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -111,9 +112,9 @@ def op7_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 ORACLE_SQL = r"""
 WITH doc AS (SELECT doc_id, coalesce(text, '') AS text, string_split(coalesce(text, ''), chr(10)) AS ls FROM documents),
-line AS (SELECT doc_id, unnest(ls) AS x, unnest(range(len(ls))) AS at FROM doc),
+line AS (SELECT doc_id, unnest(ls) AS x, unnest(range(len(ls))) AS pos FROM doc),
 worded AS (SELECT *, len(regexp_extract_all(x, '[^\x20\x09-\x0D]+')) AS w FROM line),
-solid AS (SELECT doc_id, at, x, w, row_number() OVER d - 1 AS i, sum(w) OVER (d ROWS UNBOUNDED PRECEDING) AS upto FROM worded WHERE w > 0 WINDOW d AS (PARTITION BY doc_id ORDER BY at)),
+solid AS (SELECT doc_id, pos, x, w, row_number() OVER (PARTITION BY doc_id ORDER BY pos) - 1 AS i, sum(w) OVER (PARTITION BY doc_id ORDER BY pos) AS upto FROM worded WHERE w > 0),
 win AS (SELECT e.doc_id, e.i AS b, max(s.i) AS a FROM solid e JOIN solid s ON s.doc_id = e.doc_id AND s.i <= e.i AND e.upto - s.upto + s.w >= 50 GROUP BY 1, 2),
 txt AS (SELECT v.doc_id, v.a, v.b, string_agg(s.x, chr(10) ORDER BY s.i) AS body FROM win v JOIN solid s ON s.doc_id = v.doc_id AND s.i BETWEEN v.a AND v.b GROUP BY 1, 2, 3),
 own AS (SELECT body, min(struct_pack(d := doc_id, a := a, b := b)) AS o FROM txt GROUP BY 1 HAVING count(*) > 1),
@@ -127,9 +128,9 @@ rgt AS (SELECT h.doc_id, h.a, h.b, m.i - h.b AS k, m.x = n.x AND (m.below - f.up
   FROM hit h JOIN ctx f ON f.doc_id = h.doc_id AND f.i = h.b JOIN ctx g ON g.doc_id = h.od AND g.i = h.ob
   JOIN ctx m ON m.doc_id = h.doc_id AND m.i > h.b JOIN ctx n ON n.doc_id = h.od AND n.i = h.ob + (m.i - h.b)),
 rrun AS (SELECT doc_id, a, b, coalesce(min(k) FILTER (NOT ok), max(k) + 1) - 1 AS r FROM rgt GROUP BY 1, 2, 3),
-gone AS (SELECT DISTINCT s.doc_id, s.at FROM hit h LEFT JOIN lrun USING (doc_id, a, b) LEFT JOIN rrun USING (doc_id, a, b)
+gone AS (SELECT DISTINCT s.doc_id, s.pos FROM hit h LEFT JOIN lrun USING (doc_id, a, b) LEFT JOIN rrun USING (doc_id, a, b)
   JOIN solid s ON s.doc_id = h.doc_id AND s.i BETWEEN h.a - coalesce(l, 0) AND h.b + coalesce(r, 0)),
-kept AS (SELECT l.doc_id, string_agg(x, chr(10) ORDER BY l.at) AS t FROM line l ANTI JOIN gone g ON g.doc_id = l.doc_id AND g.at = l.at GROUP BY 1)
+kept AS (SELECT l.doc_id, string_agg(x, chr(10) ORDER BY l.pos) AS t FROM line l ANTI JOIN gone g ON g.doc_id = l.doc_id AND g.pos = l.pos GROUP BY 1)
 SELECT d.doc_id, CASE WHEN n IS NULL THEN d.text ELSE coalesce(t, '') END AS text, coalesce(n, 0)::INTEGER AS n_deleted
 FROM documents d LEFT JOIN (SELECT doc_id, count(*) AS n FROM gone GROUP BY 1) USING (doc_id) LEFT JOIN kept USING (doc_id)
 """

@@ -2,13 +2,14 @@
 
 from __future__ import annotations
 
-from . import media, mixing, secrets, token_counts
+from . import line_dedup, media, mixing, secrets, token_counts
 
 QUERIES = {
     "op2_token_counts": token_counts.op2_token_counts,
     "op6_secrets": secrets.op6_secrets,
+    "op7_line_dedup": line_dedup.op7_line_dedup,
     "op8_media": media.op8_media,
     "op9_mixing": mixing.op9_mixing,
 }
 
-ORACLE = {"op9_mixing": mixing.ORACLE_SQL}
+ORACLE = {"op7_line_dedup": line_dedup.ORACLE_SQL, "op9_mixing": mixing.ORACLE_SQL}
