@@ -2,9 +2,10 @@
 
 from __future__ import annotations
 
-from . import line_dedup, media, mixing, secrets, token_counts
+from . import line_dedup, media, mixing, secrets, token_counts, topk
 
 QUERIES = {
+    "op1_topk": topk.op1_topk,
     "op2_token_counts": token_counts.op2_token_counts,
     "op6_secrets": secrets.op6_secrets,
     "op7_line_dedup": line_dedup.op7_line_dedup,
@@ -12,4 +13,4 @@ QUERIES = {
     "op9_mixing": mixing.op9_mixing,
 }
 
-ORACLE = {"op7_line_dedup": line_dedup.ORACLE_SQL, "op9_mixing": mixing.ORACLE_SQL}
+ORACLE = {"op1_topk": topk.ORACLE_SQL, "op7_line_dedup": line_dedup.ORACLE_SQL, "op9_mixing": mixing.ORACLE_SQL}
