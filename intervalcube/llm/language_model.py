@@ -266,7 +266,7 @@ def score(docs: DataFrame, folds: int = 7, held: int = 2, states: int = STATES,
                 pairs, n = np.unique(np.column_stack([row, raw.view(np.int64)]), axis=0, return_counts=True) if len(row) else (np.empty((0, 2), np.int64), np.empty(0, np.int64))
                 yield pa.RecordBatch.from_arrays([pa.array(pairs[:, 0].copy()), pa.array(pairs[:, 1].copy()), pa.array(n.astype(np.int64))], names=["row", "word", "n"])
 
-    rare = coded.select("row", "rare").mapInArrow(spread, "row long, word long, k long" .replace("k long", "n long"))
+    rare = coded.select("row", "rare").mapInArrow(spread, "row long, word long, n long")
     joined = rare.join(counts.select("word", F.col("n").alias("c")), "word")
     sums = joined.groupBy("row").agg(F.sum("n").alias("n_rare"), F.sum(F.col("n") * F.log10(F.col("c") + 1)).alias("log_rare"))
 

@@ -2,11 +2,12 @@
 
 from __future__ import annotations
 
-from . import line_dedup, media, mixing, secrets, token_counts, topk
+from . import language_model, line_dedup, media, mixing, secrets, token_counts, topk
 
 QUERIES = {
     "op1_topk": topk.op1_topk,
     "op2_token_counts": token_counts.op2_token_counts,
+    "op5_language_model": language_model.op5_language_model,
     "op6_secrets": secrets.op6_secrets,
     "op7_line_dedup": line_dedup.op7_line_dedup,
     "op8_media": media.op8_media,
