@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from . import language_model, line_dedup, media, mixing, secrets, token_counts, topk
+from . import language_id, language_model, line_dedup, media, mixing, secrets, token_counts, topk
 
 QUERIES = {
     "op1_topk": topk.op1_topk,
@@ -12,6 +12,9 @@ QUERIES = {
     "op7_line_dedup": line_dedup.op7_line_dedup,
     "op8_media": media.op8_media,
     "op9_mixing": mixing.op9_mixing,
+    "op10_language_id": language_id.op10_language_id,
 }
 
+QUERIES["language_of_pages"] = language_id.language_of_pages
+
 ORACLE = {"op1_topk": topk.ORACLE_SQL, "op7_line_dedup": line_dedup.ORACLE_SQL, "op9_mixing": mixing.ORACLE_SQL}
