@@ -31,7 +31,7 @@ from .common import flat, steps
 
 MARK = "▁"
 #: Entries of a task's table of what lies between two certain boundaries, and of neighbours' verdicts.
-TABLE_ENTRIES, VERDICTS = 300_000, 1_000_000
+TABLE_ENTRIES, VERDICTS = 500_000, 1_000_000
 #: Positions between two looks for a common boundary.
 LOOK_EVERY = 64
 
@@ -56,7 +56,14 @@ class Pieces:
         self.bytes = {int(p.piece[1:-1], 16): i for i, p in enumerate(spec.pieces) if p.type == kinds.BYTE}
         self.unknown = next(i for i, p in enumerate(spec.pieces) if p.type == kinds.UNKNOWN)
         self.longest = max(map(len, self.ids))
-        self.prefixes = {x[:k] for x in self.ids for k in range(1, len(x) + 1)}
+        self.trie: dict = {}  # by character; under "" the id of the piece that ends there
+        for x, i in self.ids.items():
+            node = self.trie
+            for c in x:
+                node = node.setdefault(c, {})
+            node[""] = i
+        self.strings = [p.piece for p in spec.pieces]
+        self.worth = [p.score for p in spec.pieces]
         self.least = min(self.scores.values()) - 10
         self.splits = not any(re.search(f"[^{MARK}]{MARK}", x) for x in self.ids)
         self.forms = [b""] * len(spec.pieces)  # what each id stands for in a text
@@ -68,95 +75,117 @@ class Pieces:
             elif p.type == kinds.UNKNOWN:
                 self.forms[i] = " ⁇ ".encode()
 
-    def of(self, piece: str) -> list[int]:
-        """Ids of a piece, or of the bytes of a character that is none."""
-        if piece in self.ids:
-            return [self.ids[piece]]
-        return [self.bytes[b] for b in piece.encode()] if self.bytes else [self.unknown]
+    def string(self, code: int) -> str:
+        """Codes are ids of pieces, and beyond them characters that are none."""
+        return self.strings[code] if code < len(self.strings) else chr(code - len(self.strings))
+
+    def of(self, codes: Iterable[int]) -> list[int]:
+        """Ids of codes: a character that is no piece becomes its bytes."""
+        n = len(self.strings)
+        out: list[int] = []
+        for c in codes:
+            if c < n:
+                out.append(c)
+            else:
+                out += [self.bytes[b] for b in chr(c - n).encode()] if self.bytes else [self.unknown]
+        return out
 
 
 class Stream:
-    """Encodes prepared text that comes in parts; `feed` and `finish` give the pieces that are decided."""
+    """Encodes prepared text that comes in parts; `feed` and `finish` give the codes of the pieces that are decided."""
 
     def __init__(self, pieces: Pieces, verdicts: dict | None = None):
         self.p, self.verdicts = pieces, {} if verdicts is None else verdicts
         self.text = ""  # from the last committed boundary on
-        self.back = [0]  # of each position in it: where the last piece begins
+        self.back, self.last = [0], [-1]  # of each position in it: where the last piece begins, and its code
         self.score = [0.0]
         self.widest = 0  # the most positions that were ever kept
 
-    def feed(self, part: str) -> list[str]:
-        out: list[str] = []
+    def feed(self, part: str) -> list[int]:
+        out: list[int] = []
         for begin in range(0, len(part), LOOK_EVERY):
             self.text += part[begin : begin + LOOK_EVERY]
             self._advance()
             out += self._commit()
         return out
 
-    def finish(self) -> list[str]:
-        cut, out = len(self.text), []
+    def finish(self) -> list[int]:
+        out = self._path(len(self.text))
+        self.text, self.back, self.last, self.score = "", [0], [-1], [0.0]
+        return out
+
+    def _path(self, cut: int) -> list[int]:
+        out, back, last = [], self.back, self.last
         while cut > 0:
-            out.append(self.text[self.back[cut] : cut])
-            cut = self.back[cut]
-        self.text, self.back, self.score = "", [0], [0.0]
+            out.append(last[cut])
+            cut = back[cut]
         return out[::-1]
 
     def _advance(self) -> None:
-        p, text, back, score = self.p, self.text, self.back, self.score
-        done, n = len(back) - 1, len(text)
+        p, text, back, last = self.p, self.text, self.back, self.last
+        done, n, root, beyond = len(back) - 1, len(text), p.trie, len(p.strings)
         self.widest = max(self.widest, n)
-        # where the candidates for the last piece of each new prefix begin, the longest piece first
-        begins: list[list[int]] = [[] for _ in range(n - done)]
+        # candidates for the last piece of each new prefix, as (begin, code), the longest piece first
+        options: list[list[tuple[int, int]]] = [[] for _ in range(n - done)]
         for j in range(max(0, done + 1 - p.longest), n):
-            last = min(n, j + p.longest)
-            for i in range(j + 1, last + 1):
-                x = text[j:i]
-                if x not in p.prefixes:
+            node = root
+            for i in range(j, n):
+                node = node.get(text[i])
+                if node is None:
                     break
-                if i > done and x in p.ids:
-                    begins[i - done - 1].append(j)
-        for i in range(done + 1, n + 1):
-            options = begins[i - done - 1]
-            if not options or options[-1] != i - 1:
-                options.append(i - 1)  # a character by itself, if need be as bytes
-            if p.byte_pair:
-                at = next(j for j in options if self._stands(text[back[j] : j] if j else "", text[j:i]))
-                value = 0.0
+                if i >= done and "" in node:
+                    options[i - done].append((j, node[""]))
+        verdicts, by_pair = self.verdicts, p.byte_pair
+        for i, found in enumerate(options, done):
+            if not found or found[-1][0] != i:
+                found.append((i, beyond + ord(text[i])))
+            if by_pair:
+                for j, code in found:
+                    key = (last[j] + 1) << 24 | code
+                    verdict = verdicts.get(key)
+                    if verdict is None:
+                        verdict = self._stands(key, last[j], code)
+                    if verdict:
+                        break
             else:
-                at, value = max(((j, score[j] + p.scores.get(text[j:i], p.least)) for j in options), key=lambda x: (x[1], x[0]))
-            back.append(at)
-            score.append(value)
-
-    def _stands(self, before: str, piece: str) -> bool:
-        """Byte-pair: do the two stay as they are next to each other?"""
-        verdict = self.verdicts.get((before, piece))
-        if verdict is None:
-            if len(self.verdicts) >= VERDICTS:
-                self.verdicts.clear()
-            want = [before, piece] if before else [piece]
-            verdict = self.verdicts[before, piece] = merged(before + piece, self.p.scores) == want
+                j, code, value = -1, -1, -np.inf
+                for begin, c in found:
+                    worth = self.score[begin] + (p.worth[c] if c < beyond else p.least)
+                    if worth >= value:
+                        j, code, value = begin, c, worth
+                self.score.append(value)
+            back.append(j)
+            last.append(code)
+
+    def _stands(self, key: int, before: int, code: int) -> bool:
+        """Byte-pair: do the two stay as they are next to each other? (A code of -1: nothing before.)"""
+        if len(self.verdicts) >= VERDICTS:
+            self.verdicts.clear()
+        want = [self.p.string(c) for c in (before, code) if c >= 0]
+        verdict = self.verdicts[key] = merged("".join(want), self.p.scores) == want
         return verdict
 
-    def _commit(self) -> list[str]:
+    def _commit(self) -> list[int]:
         """Give the pieces before the boundary where all surviving paths meet, and forget them."""
         n = len(self.text)
+        if n < self.p.longest:
+            return []
         alive = set(range(max(0, n - self.p.longest + 1), n + 1))
         while len(alive) > 1:
             far = max(alive)
             alive.remove(far)
             alive.add(self.back[far])
-        cut = keep = alive.pop()
-        out = []
-        while cut > 0:
-            out.append(self.text[self.back[cut] : cut])
-            cut = self.back[cut]
-        if keep:
-            # positions behind the boundary whose last piece begins before it belong to no surviving path
-            self.text = self.text[keep:]
-            self.back = [0] + [max(b - keep, 0) for b in self.back[keep + 1 :]]
-            base = self.score[keep]
-            self.score = [s - base for s in self.score[keep:]]
-        return out[::-1]
+        keep = alive.pop()
+        if not keep:
+            return []
+        out = self._path(keep)
+        # positions behind the boundary whose last piece begins before it belong to no surviving path
+        self.text = self.text[keep:]
+        self.back = [0] + [max(b - keep, 0) for b in self.back[keep + 1 :]]
+        if not self.p.byte_pair:
+            self.score = [s - self.score[keep] for s in self.score[keep:]]
+        self.last = [self.last[keep], *self.last[keep + 1 :]]
+        return out
 
 
 def merged(text: str, scores: dict[str, float]) -> list[str]:
@@ -176,14 +205,12 @@ class Encoder(dict):
     def __init__(self, pieces: Pieces):
         self.p, self.verdicts = pieces, {}
 
+    def _packed(self, text: str) -> bytes:
+        stream = Stream(self.p, self.verdicts)
+        return np.array(self.p.of(stream.feed(text) + stream.finish()), np.int32).tobytes()
+
     def __missing__(self, part: str) -> bytes:
-        whole = MARK + part
-        if whole in self.p.ids and self.p.byte_pair and Stream(self.p, self.verdicts)._stands("", whole):
-            found = [whole]
-        else:
-            stream = Stream(self.p, self.verdicts)
-            found = stream.feed(whole) + stream.finish()
-        ids = self[part] = np.array([i for x in found for i in self.p.of(x)], np.int32).tobytes()
+        ids = self[part] = self._packed(MARK + part)
         return ids
 
     def ids(self, text: str) -> bytes:
@@ -193,8 +220,7 @@ class Encoder(dict):
             self.clear()
         text = text.replace(" ", MARK)
         if not (self.p.splits and self.p.prefix):
-            stream = Stream(self.p, self.verdicts)
-            return np.array([i for x in [*stream.feed(self.p.prefix + text), *stream.finish()] for i in self.p.of(x)], np.int32).tobytes()
+            return self._packed(self.p.prefix + text)
         parts = text.split(MARK)
         if "" in parts:
             parts = [x[1:] for x in re.findall(f"{MARK}+[^{MARK}]*", MARK + text)]
