@@ -50,16 +50,19 @@ def hash_of(column: str) -> F.Column:
     return F.shiftright(F.conv(F.substring(F.md5(F.coalesce(F.col(column).cast("string"), F.lit(""))), 1, 8), 16, 10).cast("long"), 2)
 
 
-def mix(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", source_col: str = "source") -> DataFrame:
-    """One row per input row: id, source, size, source_size, target, copies, taken.
+def _key(source_col: str) -> F.Column:
+    return F.when(F.col(source_col).isNull(), "1").otherwise(F.concat(F.lit("0"), F.col(source_col).cast("string")))
 
-    Null texts have size 0; a null source is a source of its own, the last. Rows with equal ids share
-    their hash and so their fate. An empty table gives an empty result. A source whose documents are all
-    empty has target 0.
-    """
-    key = F.when(F.col(source_col).isNull(), "1").otherwise(F.concat(F.lit("0"), F.col(source_col).cast("string")))
+
+def _copies() -> F.Column:
+    """Full rounds of the source, and one more below its threshold."""
+    return F.least(F.lit(MOST_COPIES), F.col("full") + ((F.col("hash") < F.col("threshold")) & (F.col("rest") > 0)).cast("long"))
+
+
+def thresholds(docs: DataFrame, id_col: str, text_col: str, source_col: str) -> tuple[DataFrame, DataFrame]:
+    """The sized documents (id, source, source_key, size, hash), and of each source source_size, target, full, rest, threshold."""
     words = F.regexp_count(F.coalesce(F.col(text_col).cast("string"), F.lit("")), F.lit(WORD)).cast("long")
-    sized = stored(docs.select(F.col(id_col), F.col(source_col), key.alias("source_key"), words.alias("size"), hash_of(id_col).alias("hash")), "mixing-sizes")
+    sized = stored(docs.select(F.col(id_col), F.col(source_col), _key(source_col).alias("source_key"), words.alias("size"), hash_of(id_col).alias("hash")), "mixing-sizes")
     per_source = stored(targets(sized.groupBy("source_key").agg(F.sum("size").alias("source_size"))), "mixing-targets")
     n_sources = per_source.count()
     sent = F.broadcast if n_sources <= BROADCAST_SOURCES else lambda df: df
@@ -81,8 +84,28 @@ def mix(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", source_
         state = found.select("source_key", "rest", prefix.alias("prefix"), F.coalesce("end.spent", "spent").alias("spent"))
         state = stored(state, f"mixing-level{depth}")
     cut = per_source.join(state.select("source_key", F.col("prefix").alias("threshold")), "source_key")
-    copies = F.least(F.lit(MOST_COPIES), F.col("full") + ((F.col("hash") < F.col("threshold")) & (F.col("rest") > 0)).cast("long"))
-    return sized.join(sent(cut), "source_key").select(id_col, source_col, "size", "source_size", "target", copies.alias("copies"), (copies * F.col("size")).alias("taken"))
+    return sized, sent(stored(cut, "mixing-cut"))
+
+
+def mix(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", source_col: str = "source") -> DataFrame:
+    """One row per input row: id, source, size, source_size, target, copies, taken.
+
+    Null texts have size 0; a null source is a source of its own, the last. Rows with equal ids share
+    their hash and so their fate. An empty table gives an empty result. A source whose documents are all
+    empty has target 0.
+    """
+    sized, cut = thresholds(docs, id_col, text_col, source_col)
+    return sized.join(cut, "source_key").select(id_col, source_col, "size", "source_size", "target", _copies().alias("copies"), (_copies() * F.col("size")).alias("taken"))
+
+
+def take(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", source_col: str = "source") -> DataFrame:
+    """The mix itself: the rows and columns of `docs`, each as often as it is taken. Texts are not shuffled unless there are very many sources."""
+    _, cut = thresholds(docs, id_col, text_col, source_col)
+    own = docs.select("*", _key(source_col).alias("__key"), hash_of(id_col).alias("__hash"))
+    cut = cut.select(F.col("source_key").alias("__key"), F.struct("full", "threshold", "rest").alias("__cut"))
+    copies = F.least(F.lit(MOST_COPIES), F.col("__cut.full") + ((F.col("__hash") < F.col("__cut.threshold")) & (F.col("__cut.rest") > 0)).cast("long"))
+    taken = own.join(cut, "__key").withColumn("__copies", copies).where("__copies > 0")
+    return taken.withColumn("__copy", F.explode(F.sequence(F.lit(1).cast("long"), "__copies"))).select(*docs.columns)
 
 
 def op9_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:

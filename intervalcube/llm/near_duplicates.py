@@ -115,7 +115,7 @@ def frequencies(texts: DataFrame, text_col: str, bits: int) -> Frequent:
             for a, b in zip(first.tolist(), [*first[1:].tolist(), len(keys)], strict=True):
                 gaps = np.diff(keys[a:b])
                 small = not len(gaps) or gaps.max() < 1 << 16
-                packed.append(bytes([small]) + keys[a].tobytes() + gaps.astype(np.uint16 if small else np.uint32).tobytes())
+                packed.append(bytes([int(small)]) + keys[a].tobytes() + gaps.astype(np.uint16 if small else np.uint32).tobytes())
             yield pa.RecordBatch.from_arrays([pa.array(which.astype(np.int32)), pa.array(packed, pa.binary())], names=["shard", "packed"])
 
     per_shard = max(1, TABLE_ENTRIES >> bits)
@@ -307,7 +307,7 @@ def join(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> Dat
     stars = heavy.join(leaders, "shard").where("node <> leader").select(F.col("node").alias("x"), F.col("leader").alias("y")).distinct()
     groups = components(light.unionByName(stars), "x", "y", "nearby-groups")  # (node, component)
 
-    # blocks of each group, by hash; sets of unlike size need no look, so blocks go by size within a group
+    # blocks of each group, by hash
     sizes = found.groupBy("node").agg(F.min("id").alias("id"), F.min("n_shingles").alias("n_shingles"))
     member = groups.join(sizes, "node")
     many = member.groupBy("component").agg(F.count(F.lit(1)).alias("m"))

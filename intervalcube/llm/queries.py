@@ -2,11 +2,12 @@
 
 from __future__ import annotations
 
-from . import language_id, language_model, line_dedup, media, mixing, secrets, sentence_pieces, token_counts, topk
+from . import language_id, language_model, line_dedup, media, mixing, near_duplicates, secrets, sentence_pieces, token_counts, topk
 
 QUERIES = {
     "op1_topk": topk.op1_topk,
     "op2_token_counts": token_counts.op2_token_counts,
+    "op3_near_duplicates": near_duplicates.op3_near_duplicates,
     "op4_sentence_pieces": sentence_pieces.op4_sentence_pieces,
     "op5_language_model": language_model.op5_language_model,
     "op6_secrets": secrets.op6_secrets,
