@@ -14,8 +14,10 @@ Two kinds of model are told apart by the model file:
   own text gives the two pieces again. So the back pointer is found by comparing neighbours, and the ids
   are those of merging by rank.
 
-A boundary that no piece crosses (before a run of spaces) is one where all paths meet, so what lies
-between two of them has the same ids wherever it stands; a task remembers them (a bounded table).
+Where no piece holds two characters next to each other, no piece crosses the point between them and all
+paths meet there, as before each run of spaces. What lies between two such points has the same ids wherever it
+stands, so a task remembers it, and words that begin alike share the back pointers of their common
+beginning (both tables are bounded and only save time).
 """
 
 from __future__ import annotations
@@ -30,8 +32,10 @@ from pyspark.sql import DataFrame, SparkSession
 from .common import flat, steps
 
 MARK = "▁"
-#: Entries of a task's table of what lies between two certain boundaries, and of neighbours' verdicts.
-TABLE_ENTRIES, VERDICTS = 500_000, 1_000_000
+#: Entries of a task's tables: of words, of beginnings, and of neighbours' verdicts.
+WORDS, BEGINNINGS, VERDICTS = 300_000, 600_000, 500_000
+#: Longer stretches without a certain boundary go through a stream.
+LONGEST_WORD = 48
 #: Positions between two looks for a common boundary.
 LOOK_EVERY = 64
 
@@ -62,6 +66,13 @@ class Pieces:
             for c in x:
                 node = node.setdefault(c, {})
             node[""] = i
+        self.backward: dict = {}  # the same from the last character on
+        for x, i in self.ids.items():
+            node = self.backward
+            for c in reversed(x):
+                node = node.setdefault(c, {})
+            node[""] = i
+        self.pairs = {x[k : k + 2] for x in self.ids for k in range(len(x) - 1)}
         self.strings = [p.piece for p in spec.pieces]
         self.worth = [p.score for p in spec.pieces]
         self.least = min(self.scores.values()) - 10
@@ -91,11 +102,25 @@ class Pieces:
         return out
 
 
+class Neighbours(dict):
+    """Byte-pair: (code before + 1) << 24 | code -> do the two stay as they are next to each other? (0: nothing before.)"""
+
+    def __init__(self, pieces: Pieces):
+        self.p = pieces
+
+    def __missing__(self, key: int) -> bool:
+        if len(self) >= VERDICTS:
+            self.clear()
+        want = [self.p.string(c) for c in ((key >> 24) - 1, key & 0xFFFFFF) if c >= 0]
+        verdict = self[key] = merged("".join(want), self.p.scores) == want
+        return verdict
+
+
 class Stream:
     """Encodes prepared text that comes in parts; `feed` and `finish` give the codes of the pieces that are decided."""
 
-    def __init__(self, pieces: Pieces, verdicts: dict | None = None):
-        self.p, self.verdicts = pieces, {} if verdicts is None else verdicts
+    def __init__(self, pieces: Pieces, verdicts: Neighbours | None = None):
+        self.p, self.verdicts = pieces, Neighbours(pieces) if verdicts is None else verdicts
         self.text = ""  # from the last committed boundary on
         self.back, self.last = [0], [-1]  # of each position in it: where the last piece begins, and its code
         self.score = [0.0]
@@ -141,11 +166,7 @@ class Stream:
                 found.append((i, beyond + ord(text[i])))
             if by_pair:
                 for j, code in found:
-                    key = (last[j] + 1) << 24 | code
-                    verdict = verdicts.get(key)
-                    if verdict is None:
-                        verdict = self._stands(key, last[j], code)
-                    if verdict:
+                    if verdicts[(last[j] + 1) << 24 | code]:
                         break
             else:
                 j, code, value = -1, -1, -np.inf
@@ -157,14 +178,6 @@ class Stream:
             back.append(j)
             last.append(code)
 
-    def _stands(self, key: int, before: int, code: int) -> bool:
-        """Byte-pair: do the two stay as they are next to each other? (A code of -1: nothing before.)"""
-        if len(self.verdicts) >= VERDICTS:
-            self.verdicts.clear()
-        want = [self.p.string(c) for c in (before, code) if c >= 0]
-        verdict = self.verdicts[key] = merged("".join(want), self.p.scores) == want
-        return verdict
-
     def _commit(self) -> list[int]:
         """Give the pieces before the boundary where all surviving paths meet, and forget them."""
         n = len(self.text)
@@ -200,23 +213,63 @@ def merged(text: str, scores: dict[str, float]) -> list[str]:
 
 
 class Encoder(dict):
-    """Text -> ids as packed int32. As a dict: what lies between certain boundaries -> its ids."""
+    """Text -> ids as packed int32. As a dict: a word, without the mark before it -> its ids."""
 
     def __init__(self, pieces: Pieces):
-        self.p, self.verdicts = pieces, {}
+        self.p, self.verdicts = pieces, Neighbours(pieces)
+        self.ends: dict[str, int] = {}  # beginning of a word -> where its last piece begins << 24 | its code
 
     def _packed(self, text: str) -> bytes:
         stream = Stream(self.p, self.verdicts)
         return np.array(self.p.of(stream.feed(text) + stream.finish()), np.int32).tobytes()
 
-    def __missing__(self, part: str) -> bytes:
-        ids = self[part] = self._packed(MARK + part)
+    def __missing__(self, word: str) -> bytes:
+        whole, pairs = MARK + word, self.p.pairs
+        if not self.p.byte_pair:
+            ids = self[word] = self._packed(whole)
+            return ids
+        if len(self.ends) > BEGINNINGS:
+            self.ends.clear()
+        cuts = [k for k in range(1, len(whole)) if whole[k - 1 : k + 1] not in pairs]
+        codes: list[int] = []
+        for a, b in zip([0, *cuts], [*cuts, len(whole)], strict=True):
+            if b - a <= LONGEST_WORD:
+                codes += self._codes(whole[a:b])
+            else:
+                stream = Stream(self.p, self.verdicts)
+                codes += stream.feed(whole[a:b]) + stream.finish()
+        ids = self[word] = np.array(self.p.of(codes), np.int32).tobytes()
         return ids
 
+    def _codes(self, part: str) -> list[int]:
+        """Byte-pair codes of a part, continuing from its longest known beginning."""
+        ends, verdicts, root, beyond = self.ends, self.verdicts, self.p.backward, len(self.p.strings)
+        known = len(part)
+        while known and part[:known] not in ends:
+            known -= 1
+        for k in range(known, len(part)):
+            node, found, j = root, [(k, beyond + ord(part[k]))], k
+            while j >= 0 and (node := node.get(part[j])) is not None:
+                if "" in node:
+                    found.append((j, node[""]))
+                j -= 1
+            if len(found) > 1 and found[1][0] == k:
+                del found[0]
+            for j, code in reversed(found):
+                if verdicts[((ends[part[:j]] & 0xFFFFFF) + 1 if j else 0) << 24 | code]:
+                    break
+            ends[part[: k + 1]] = j << 24 | code
+        out, k = [], len(part)
+        while k:
+            end = ends[part[:k]]
+            out.append(end & 0xFFFFFF)
+            k = end >> 24
+        return out[::-1]
+
     def ids(self, text: str) -> bytes:
         if not text:
             return b""
-        if len(self) > TABLE_ENTRIES:
+        if len(self) > WORDS:
             self.clear()
         text = text.replace(" ", MARK)
         if not (self.p.splits and self.p.prefix):
@@ -227,6 +280,17 @@ class Encoder(dict):
         return b"".join([self[x] for x in parts])
 
 
+#: The tables of a Python worker live on from task to task; they hold nothing that depends on the task.
+_ENCODERS: dict[bytes, Encoder] = {}
+
+
+def encoder_of(model: bytes) -> Encoder:
+    if model not in _ENCODERS:
+        _ENCODERS.clear()
+        _ENCODERS[model] = Encoder(Pieces(model))
+    return _ENCODERS[model]
+
+
 def decode_ids(pieces: Pieces, ids: Iterable[int]) -> str:
     """The text of ids; bytes that are no UTF-8 become U+FFFD, ids out of range and control ids nothing."""
     forms, n = pieces.forms, len(pieces.forms)
@@ -246,7 +310,7 @@ def encode(docs: DataFrame, model: str, id_col: str = "doc_id", text_col: str =
     names = [id_col, *keep]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        encoder = Encoder(Pieces(blob))
+        encoder = encoder_of(blob)
         for batch in steps(batches, text_col):
             found = [encoder.ids(x) if x else b"" for x in batch.column(len(names)).to_pylist()]
             at = np.concatenate([[0], np.cumsum([len(x) // 4 for x in found])])
@@ -262,7 +326,7 @@ def decode(rows: DataFrame, model: str, ids_col: str = "ids", out_col: str = "te
     blob = open(model, "rb").read()
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        pieces = Pieces(blob)
+        pieces = encoder_of(blob).p
         for whole in batches:
             for begin in range(0, whole.num_rows, 512):
                 batch = whole.slice(begin, 512)
