@@ -8,7 +8,8 @@ many matches as the smaller of both k.
 
 1. Sets are made once per distinct text; documents with equal sets are one node.
 2. The global order is by document frequency, counted over all documents (rare first), then by hash. A bounded
-   table holds the most frequent shingles; all others are alike, ordered by hash. Any order is right.
+   table holds the most frequent shingles, a bitmap of fixed size tells which of the others are in several
+   documents. Any order is right, so what these bounds blur costs time only.
 3. Prefix entries meet by shingle. Rare shingles' lists are short, and give pairs with their matches. Shingles
    of the table would give pairs as the square of their list, so their entries give links to the list's leader instead.
 4. Pairs with enough matches, and links to leaders, are joined to *groups* that contain every similar pair. Groups are
@@ -39,7 +40,9 @@ TIMES, OF = 75, 100
 #: Entries of the frequency table (12 bytes each), and the frequency from which a shingle is held in it.
 TABLE_ENTRIES, FREQUENT = 1 << 18, 48
 #: How many more matches than one a prefix may ask for.
-STEPS_K = (1, 2, 4, 8)
+STEPS_K = (1, 2, 4, 8, 16)
+#: Bits of a shingle's hash that address the bitmap of shingles in several documents (8 MB).
+BITMAP_BITS = 26
 #: Shingles that a shard of the frequency count or of the prefix lists is made for.
 SHARD_ENTRIES = 1 << 20
 #: Documents of a block of a group.
@@ -87,19 +90,21 @@ def _short(values: np.ndarray, bits: int) -> np.ndarray:
 
 
 class Frequent:
-    """Hashes (32 bits of the first 32) and frequencies of the most frequent shingles."""
+    """Hashes (the first 32 bits) and frequencies of the most frequent shingles, and the bitmap of repeated ones."""
 
-    def __init__(self, hashes: np.ndarray, counts: np.ndarray):
+    def __init__(self, hashes: np.ndarray, counts: np.ndarray, several: np.ndarray):
         order = np.argsort(hashes)
-        self.hashes, self.counts = hashes[order], counts[order]
+        self.hashes, self.counts, self.several = hashes[order], counts[order], several
 
     def of(self, members: np.ndarray) -> np.ndarray:
-        """Frequency of each, 0 if it is not held."""
-        if not len(self.hashes):
-            return np.zeros(len(members), np.int64)
+        """Frequency of each as far as it is held: 1 alone, 2 repeated, FREQUENT or more from the table."""
         key = (members >> np.uint64(32)).astype(np.uint32)
-        at = np.minimum(np.searchsorted(self.hashes, key), len(self.hashes) - 1)
-        return np.where(self.hashes[at] == key, self.counts[at], 0).astype(np.int64)
+        place = key >> np.uint32(32 - BITMAP_BITS)
+        out = 1 + (self.several[place >> np.uint32(3)] >> (place & np.uint32(7)).astype(np.uint8) & 1).astype(np.int64)
+        if len(self.hashes):
+            at = np.minimum(np.searchsorted(self.hashes, key), len(self.hashes) - 1)
+            out = np.where(self.hashes[at] == key, self.counts[at], out)
+        return out
 
 
 def frequencies(texts: DataFrame, text_col: str, bits: int) -> Frequent:
@@ -129,10 +134,21 @@ def frequencies(texts: DataFrame, text_col: str, bits: int) -> Frequent:
         top = np.flatnonzero(n >= FREQUENT)
         if len(top) > per_shard:
             top = top[np.argpartition(-n[top], per_shard)[:per_shard]]
-        return pa.table({"key": pa.array(keys[top].astype(np.int64)), "n": pa.array(n[top].astype(np.int64))})
-
-    got = texts.select(text_col).mapInArrow(send, "shard int, packed binary").groupBy("shard").applyInArrow(count, "key long, n long").toArrow()  # TABLE_ENTRIES rows at most
-    return Frequent(got.column("key").to_numpy().astype(np.uint32), got.column("n").to_numpy())
+        # this shard's part of the bitmap, as one row with n = 0
+        size = 1 << max(0, BITMAP_BITS - bits)
+        mine = np.zeros(size, bool)
+        mine[((keys[n > 1] >> np.uint32(32 - BITMAP_BITS)).astype(np.int64)) & (size - 1)] = True
+        shard = part.column("shard")[0].as_py()
+        return pa.table({"key": pa.array([shard, *keys[top].tolist()], pa.int64()), "n": pa.array([0, *n[top].tolist()], pa.int64()), "bitmap": pa.array([np.packbits(mine, bitorder="little").tobytes(), *[None] * len(top)], pa.binary())})
+
+    sent = texts.select(text_col).mapInArrow(send, "shard int, packed binary")
+    got = sent.groupBy("shard").applyInArrow(count, "key long, n long, bitmap binary").toArrow()  # TABLE_ENTRIES rows and the bitmap at most
+    keys, n = got.column("key").to_numpy(), got.column("n").to_numpy()
+    several = np.zeros(1 << (BITMAP_BITS - 3), np.uint8)
+    for i in np.flatnonzero(n == 0).tolist():
+        part = np.frombuffer(got.column("bitmap")[i].as_py(), np.uint8)
+        several[int(keys[i]) * len(part) :][: len(part)] = part
+    return Frequent(keys[n > 0].astype(np.uint32), n[n > 0], several)
 
 
 def choose_prefix(members: np.ndarray, counts: np.ndarray) -> tuple[np.ndarray, int]:
@@ -172,11 +188,11 @@ def prefixes(texts: DataFrame, text_col: str, table: Frequent, bits: int) -> Dat
                     seen.add(name)
                     mine, often = members[a:b], counts[a:b]
                     chosen, k = choose_prefix(mine, often)
-                    frequent = often[chosen] > 0
+                    frequent = often[chosen] >= FREQUENT
                     rare.append(mine[chosen[~frequent]])
                     owner.append(np.full(len(rare[-1]), len(names), np.uint32))
                     # the leader of a list is the set with the smallest part of its own, so that most are near it
-                    rank = int((often == 0).sum() * 1000 // (b - a))
+                    rank = int((often < FREQUENT).sum() * 1000 // (b - a))
                     heavy.append((name, rank, (mine[chosen[frequent]] >> np.uint64(32)).astype(np.int64)))
                     names.append(name)
                     sizes.append(b - a)
@@ -295,7 +311,7 @@ def join(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> Dat
     every = stored(nodes(docs, id_col, text_col), "nearby-nodes")
     found = every.where("node is not null")
     total = found.agg(F.coalesce(F.sum("n_shingles"), F.lit(0)).alias("n")).first()["n"]
-    bits = max(4, min(24, int(total / SHARD_ENTRIES).bit_length()))
+    bits = max(4, min(20, int(total / SHARD_ENTRIES).bit_length()))
     texts = docs.select(docs[text_col].cast("string").alias(text_col))
     table = frequencies(texts, text_col, bits)
     lists = stored(prefixes(texts, text_col, table, bits), "nearby-prefixes", "kind")
