@@ -15,7 +15,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from ..functions.masks import BOUND, FIXED, IMPLIED, bit_of, has_bit, mask_subset
+from ..functions.masks import BOUND, FIXED, IMPLIED, bit_of, has_bit, mask_subset, zero
 from ..plans.leaves import build_leaves, constancy
 from ..sources.storage import cut
 from ..spec import N, CubeSpec
@@ -25,7 +25,6 @@ COMPRESSES = {
     "full": (False, False), "bottom_up": (False, False), "level_wise": (False, False), "prefix_tree": (True, False), "star_tree": (True, False),
     "condensed": (False, True), "quotient": (False, True), "coalesced_tree": (False, True), "implication": (True, True),
 }
-ZERO = F.lit(0).cast("long")
 
 
 def _cols(spec: CubeSpec) -> list[str]:
@@ -41,7 +40,7 @@ def _states(spec: CubeSpec) -> list[str]:
 
 
 def _grouping_mask(spec: CubeSpec) -> Column:
-    out = ZERO
+    out = zero()
     for i, x in enumerate(spec.dims):
         out = out.bitwiseOR(F.shiftleft((1 - F.grouping(x)).cast("long"), i))
     return out
@@ -93,8 +92,8 @@ def bottom_up_cube(df: DataFrame, spec: CubeSpec, collapse_duplicates: bool = Fa
     spec = spec.resolve(df)
     base = build_leaves(df, spec) if collapse_duplicates else df.select(*spec.dims, F.lit(1).cast("long").alias(N), *(c for c in _row_states(spec)))
     base = cut(base, "bottom-up")
-    frontier = base.select(ZERO.alias(BOUND), F.lit(-1).alias("last"), *spec.dims, *_states(spec))
-    out = [base.agg(*spec.merge_aggregates()).select(*(F.lit(None).cast(base.schema[x].dataType).alias(x) for x in spec.dims), ZERO.alias(BOUND), *_states(spec)).where(F.col(N) >= spec.min_support)]
+    frontier = base.select(zero().alias(BOUND), F.lit(-1).alias("last"), *spec.dims, *_states(spec))
+    out = [base.agg(*spec.merge_aggregates()).select(*(F.lit(None).cast(base.schema[x].dataType).alias(x) for x in spec.dims), zero().alias(BOUND), *_states(spec)).where(F.col(N) >= spec.min_support)]
     scanned = partitions = 0
     for depth in range(spec.n):
         lead = F.explode(F.array_compact(F.array(*(F.when(F.col("last") < i, F.lit(i)) for i in range(spec.n)))))
@@ -153,7 +152,7 @@ def level_wise_cube(df: DataFrame, spec: CubeSpec) -> DataFrame:
 def _candidates(frequent: DataFrame, rank: int, spec: CubeSpec) -> DataFrame:
     """Cells of `rank` dimensions all of whose parents are frequent."""
     n = spec.n
-    top = lambda m: reduce(lambda a, i: F.when(has_bit(m, i), F.lit(1 << i).cast("long")).otherwise(a), range(n), ZERO)
+    top = lambda m: reduce(lambda a, i: F.when(has_bit(m, i), F.lit(1 << i).cast("long")).otherwise(a), range(n), zero())
     shared = lambda c: F.struct(F.col(f"{c}.{BOUND}").bitwiseXOR(top(F.col(f"{c}.{BOUND}"))).alias("m"), *(F.when(has_bit(F.col(f"{c}.{BOUND}").bitwiseXOR(top(F.col(f"{c}.{BOUND}"))), i), F.col(f"{c}.v{i}")).alias(f"v{i}") for i in range(n)))
     f = frequent.select("cell").withColumn("shared", shared("cell")).withColumn("top", top(F.col(f"cell.{BOUND}")))
     a, b = f.select("shared", F.col("cell").alias("a"), F.col("top").alias("ta")), f.select("shared", F.col("cell").alias("b"), F.col("top").alias("tb"))
@@ -185,9 +184,9 @@ def prefix_tree_cube(df: DataFrame, spec: CubeSpec, local: bool = False) -> Data
         rows = leaves.withColumn("__one", F.lit(0)).groupBy("__one").applyInArrow(lambda part: _linked_tree(part, spec, schema.names), schema)
         return _final(rows, spec)
     # `open`: levels above the last bound one; a row is a node of the tree of its bound values
-    frontier = leaves.select(ZERO.alias(BOUND), F.lit(spec.n).alias("first"), *spec.dims, *_states(spec))
+    frontier = leaves.select(zero().alias(BOUND), F.lit(spec.n).alias("first"), *spec.dims, *_states(spec))
     apex = leaves.agg(*spec.merge_aggregates()).where(F.col(N) >= spec.min_support)
-    out = [apex.select(*(F.lit(None).cast(leaves.schema[x].dataType).alias(x) for x in spec.dims), ZERO.alias(BOUND), *_states(spec))]
+    out = [apex.select(*(F.lit(None).cast(leaves.schema[x].dataType).alias(x) for x in spec.dims), zero().alias(BOUND), *_states(spec))]
     for depth in range(spec.n):
         level = F.explode(F.array_compact(F.array(*(F.when(F.col("first") > i, F.lit(i)) for i in range(spec.n)))))
         rows = frontier.withColumn("level", level).withColumn(BOUND, F.col(BOUND).bitwiseOR(bit_of(F.col("level"))))
@@ -243,12 +242,12 @@ def star_reduce(df: DataFrame, spec: CubeSpec, least: int) -> DataFrame:
     """The leaf table with values of fewer than `least` tuples collapsed: null, and a bit in star_mask (null itself has no bit)."""
     spec = spec.resolve(df)
     leaves = cut(build_leaves(df, spec), "leaves")
-    out = leaves.withColumn("star_mask", ZERO)
+    out = leaves.withColumn("star_mask", zero())
     for i, x in enumerate(spec.dims):
         often = leaves.groupBy(x).agg(F.sum(N).alias("__n")).where(F.col("__n") >= least).select(F.col(x).alias("__v"), F.lit(True).alias("__often"))
         out = out.join(often, F.col(x).eqNullSafe(F.col("__v")), "left")  # sent to all tasks only if adaptive execution finds it small
         rare = F.col("__often").isNull()
-        out = out.withColumn("star_mask", F.col("star_mask").bitwiseOR(F.when(rare, F.lit(1 << i).cast("long")).otherwise(ZERO))).withColumn(x, F.when(~rare, F.col(x))).drop("__v", "__often")
+        out = out.withColumn("star_mask", F.col("star_mask").bitwiseOR(F.when(rare, F.lit(1 << i).cast("long")).otherwise(zero()))).withColumn(x, F.when(~rare, F.col(x))).drop("__v", "__often")
     return out.groupBy(*spec.dims, "star_mask").agg(*spec.merge_aggregates())
 
 
@@ -260,7 +259,7 @@ def star_tree_cube(df: DataFrame, spec: CubeSpec) -> DataFrame:
     spec = spec.resolve(df)
     reduced = cut(star_reduce(df, spec, spec.min_support), "stars")
     # dropped: levels that are gone; from: the first level that may still be dropped
-    trees = reduced.select(ZERO.alias("dropped"), F.lit(0).alias("from"), *spec.dims, "star_mask", *_states(spec))
+    trees = reduced.select(zero().alias("dropped"), F.lit(0).alias("from"), *spec.dims, "star_mask", *_states(spec))
     out, every = [], (1 << spec.n) - 1
     for depth in range(spec.n + 1):
         trees = cut(trees, f"trees{depth}")
@@ -287,8 +286,8 @@ def condensed_cube(df: DataFrame, spec: CubeSpec) -> DataFrame:
     """
     spec = spec.resolve(df)
     leaves = cut(build_leaves(df, spec), "leaves")
-    frontier = leaves.select(ZERO.alias(FIXED), F.lit(-1).alias("last"), *spec.dims, *_states(spec))
-    apex = leaves.agg(*spec.merge_aggregates()).select(*(F.lit(None).cast(leaves.schema[x].dataType).alias(x) for x in spec.dims), ZERO.alias(FIXED), ZERO.alias(IMPLIED), *_states(spec))
+    frontier = leaves.select(zero().alias(FIXED), F.lit(-1).alias("last"), *spec.dims, *_states(spec))
+    apex = leaves.agg(*spec.merge_aggregates()).select(*(F.lit(None).cast(leaves.schema[x].dataType).alias(x) for x in spec.dims), zero().alias(FIXED), zero().alias(IMPLIED), *_states(spec))
     out = [apex.where(F.col(N) >= 1)]
     for depth in range(spec.n):
         lead = F.explode(F.array_compact(F.array(*(F.when(F.col("last") < i, F.lit(i)) for i in range(spec.n)))))
@@ -298,7 +297,7 @@ def condensed_cube(df: DataFrame, spec: CubeSpec) -> DataFrame:
         cells = cut(rows.groupBy(key.alias("key")).agg(F.first("last").alias("last"), *(F.first(x).alias(x) for x in spec.dims), *spec.merge_aggregates()), f"condensed{depth}")
         single = F.col(N) == 1
         after = F.lit((1 << spec.n) - 1).cast("long").bitwiseAND(F.bitwise_not(F.call_function("shiftleft", F.lit(2).cast("long"), F.col("last")) - 1))
-        implied = F.when(single, after).otherwise(ZERO)
+        implied = F.when(single, after).otherwise(zero())
         kept = [F.when(has_bit(FIXED, i) | has_bit(IMPLIED, i), F.col(x)).alias(x) for i, x in enumerate(spec.dims)]
         out.append(cells.withColumn(FIXED, F.col(f"key.{FIXED}")).withColumn(IMPLIED, implied).select(*kept, FIXED, IMPLIED, *_states(spec)))
         frontier = rows.withColumn("key", key).join(cells.where(~single).select("key"), "key", "left_semi").drop("key").where(F.col("last") < spec.n - 1)
@@ -313,9 +312,9 @@ def closed_cells(df: DataFrame, spec: CubeSpec) -> DataFrame:
     source = replace(spec, dims=tuple(f"c{i}" for i in range(spec.n)))
     const = [c.alias(f"k{i}") for i, c in enumerate(constancy(source))]
     rows = copies.cube(*spec.dims).agg(_grouping_mask(spec).alias(BOUND), *const, *(F.min(f"c{i}").alias(f"m{i}") for i in range(spec.n)), *spec.merge_aggregates())
-    upper = ZERO
+    upper = zero()
     for i in range(spec.n):
-        upper = upper.bitwiseOR(F.when(F.col(f"k{i}"), F.lit(1 << i).cast("long")).otherwise(ZERO))
+        upper = upper.bitwiseOR(F.when(F.col(f"k{i}"), F.lit(1 << i).cast("long")).otherwise(zero()))
     ups = [F.when(F.col(f"k{i}"), F.col(f"m{i}")).alias(f"u{i}") for i in range(spec.n)]
     return rows.where(F.col(N) > 0).select(*spec.dims, BOUND, *ups, upper.alias("upper_mask"), *_states(spec))
 

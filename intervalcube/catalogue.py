@@ -1,17 +1,416 @@
-"""The library's queries by name."""
+"""The library's queries by name, each with SQL for DuckDB where SQL can express it.
+
+Dimensions come out as text (null: not bound, or null itself; the masks tell which), so that both engines' results compare.
+"""
 
 from __future__ import annotations
 
 from collections.abc import Callable
+from dataclasses import replace
+from functools import cache
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
-QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
+from . import metrics
+from .baselines import cubes as B
+from .functions import lattice
+from .functions.masks import BOUND, FIXED, IMPLIED
+from .operators import agg, join, sets, window
+from .plans import cubing, query, sqlgen, trie
+from .plans.leaves import build_leaves, reduction_chain
+from .sources import workloads as W
+from .sources.storage import load_table
+from .sources.workloads import Workload
+from .spec import N, CubeSpec
+from .streaming import live
 
+Query = Callable[[SparkSession, str], DataFrame]
+QUERIES: dict[str, Query] = {}
+_SQL: dict[str, Callable[[], str]] = {}
 
-def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
-    raise NotImplementedError
+
+def _add(name: str, run: Query, sql: Callable[[], str] | None = None) -> None:
+    QUERIES[name] = run
+    if sql is not None:
+        _SQL[name] = sql
 
 
 def oracle_sql() -> dict[str, str]:
-    return {}
+    return {name: make() for name, make in _SQL.items()}
+
+
+def as_text(df: DataFrame, dims: tuple[str, ...]) -> DataFrame:
+    return df.select(*(F.col(c).cast("string").alias(c) if c in dims else F.col(c) for c in df.columns))
+
+
+def sql_text(sql: str, dims: tuple[str, ...]) -> str:
+    return f"SELECT * REPLACE ({', '.join(f'CAST({x} AS VARCHAR) AS {x}' for x in dims)}) FROM ({sql}) q"
+
+
+def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
+    w = W.GEO
+    return query.IntervalCube.build(w.base(spark, sf_dir), w.spec()).render()
+
+
+SMALL_ZIPF = 5_000
+
+
+@cache
+def _zipf(n_dims: int, cardinality: int, theta: float) -> Workload:
+    return W.zipf(n_dims, cardinality, theta, SMALL_ZIPF)
+
+
+# ---------------------------------------------------------------- interval cubes
+
+
+def _interval(name: str, w: Workload, spec: CubeSpec, strategy: str = "hybrid", where: str = "", **options) -> None:
+    def run(spark: SparkSession, sf: str) -> DataFrame:
+        base = w.base(spark, sf)
+        base = base.where(where) if where else base
+        return as_text(cubing.interval_cube(base, spec, strategy, **options), spec.dims)
+
+    _add(name, run, lambda: sql_text(sqlgen.interval_cube(w, spec, where), spec.dims))
+
+
+_interval("interval_cube_geo_desc", W.GEO, W.GEO.spec())
+_interval("interval_cube_geo_asc", W.GEO, W.GEO.spec("asc"))
+_interval("interval_cube_geo_given", W.GEO, W.GEO.spec(("s_nationkey", "l_returnflag", "l_suppkey", "n_regionkey", "l_linestatus")))
+_interval("interval_cube_geo_relational", W.GEO, W.GEO.spec(), "relational")
+_interval("interval_cube_geo_local", W.GEO, W.GEO.spec(), "local")
+_interval("interval_cube_geo_hybrid", W.GEO, W.GEO.spec(), "hybrid", local_rows=50)
+_interval("interval_cube_geo_declarative", W.GEO, W.GEO.spec(), "declarative")
+_interval("interval_cube_parts", W.PARTS, W.PARTS.spec())
+_interval("interval_cube_orders", W.ORDERS, W.ORDERS.spec())
+_interval("interval_cube_events", W.EVENTS, W.EVENTS.spec())
+_interval("interval_cube_docs", W.DOCS, W.DOCS.spec())
+_interval("interval_cube_dense", W.DENSE, W.DENSE.spec())
+_interval("interval_cube_absorbed_root", W.GEO, W.GEO.spec(absorb_root=True), where="s_nationkey = 7 OR l_suppkey IN (1, 2)")
+_interval("interval_cube_one_nation", W.GEO, W.GEO.spec(absorb_root=True), where="n_regionkey = 1")
+_interval("interval_cube_max_dims", W.PARTS, W.PARTS.spec(max_dims=2))
+_interval("interval_cube_selected_cuboids", W.ORDERS, W.ORDERS.spec(cuboids=(("o_custkey", "o_orderstatus"), ("c_nationkey", "order_month"), ("c_mktsegment",))))
+_interval("iceberg_intervals_k8", W.ORDERS, W.ORDERS.spec(min_support=8))
+_interval("iceberg_sum", W.PARTS, W.PARTS.spec(having="sum_quantity >= 500", having_prunes=True))
+_interval("example_intervals", W.EXAMPLE, W.EXAMPLE.spec())
+for _k in (1, 2, 4, 8, 16):
+    _interval(f"iceberg_sweep_geo_k{_k}", W.GEO, W.GEO.spec(min_support=_k))
+for _name, _args in {"d2": (2, 100, 1.5), "d4": (4, 100, 1.5), "d6": (6, 100, 1.5), "skew0": (6, 100, 0.0), "skew3": (6, 100, 3.0), "card10": (6, 10, 1.5), "card1000": (6, 1000, 1.5)}.items():
+    _interval(f"interval_cube_zipf_{_name}", _zipf(*_args), _zipf(*_args).spec())
+for _t in ("conversations", "pages", "benchmark", "embeddings"):
+    _interval(f"interval_cube_{_t}", W.misc(_t), W.misc(_t).spec())
+
+
+# ---------------------------------------------------------------- full cubes and baselines
+
+
+def _full(name: str, w: Workload, make: Callable[[DataFrame, CubeSpec], DataFrame], spec: CubeSpec | None = None, having: str = "") -> None:
+    s = spec or w.spec()
+    _add(name, lambda spark, sf: as_text(make(w.base(spark, sf), s), s.dims), lambda: sql_text(sqlgen.full_cube(w, s, having=having), s.dims))
+
+
+for _w in (W.GEO, W.PARTS, W.ORDERS, W.EVENTS, W.DOCS):
+    _full(f"full_cube_{_w.name}", _w, B.full_cube)
+_full("example_cells", W.EXAMPLE, B.full_cube)
+_full("full_cube_lattice_geo", W.GEO, lambda df, s: B.full_cube(df, s, "lattice"))
+_full("bottom_up_geo", W.GEO, lambda df, s: B.bottom_up_cube(df, s, collapse_duplicates=True))
+_full("bottom_up_iceberg", W.ORDERS, B.bottom_up_cube, W.ORDERS.spec(min_support=8), "count(*) >= 8")
+_full("level_wise_iceberg", W.ORDERS, B.level_wise_cube, W.ORDERS.spec(min_support=8), "count(*) >= 8")
+_full("prefix_tree_cube", W.GEO, B.prefix_tree_cube, W.GEO.spec("asc"))
+_full("prefix_tree_cube_local", W.GEO, lambda df, s: B.prefix_tree_cube(df, s, local=True), W.GEO.spec("asc"))
+_full("prefix_tree_iceberg", W.ORDERS, B.prefix_tree_cube, W.ORDERS.spec("asc", min_support=8), "count(*) >= 8")
+_full("star_tree_iceberg", W.ORDERS, B.star_tree_cube, W.ORDERS.spec(min_support=8), "count(*) >= 8")
+_full("star_tree_full", W.GEO, B.star_tree_cube)
+_full("iceberg_cube_k8", W.EVENTS, lambda df, s: B.iceberg_cube(df, s, 8), None, "count(*) >= 8")
+_full("expand_geo", W.GEO, lambda df, s: query.IntervalCube.build(df, s).expand())
+_full("expand_docs", W.DOCS, lambda df, s: query.IntervalCube.build(df, s).expand())
+_full("expand_orders", W.ORDERS, lambda df, s: query.IntervalCube.build(df, s).expand())
+_full("expand_condensed_geo", W.GEO, lambda df, s: lattice.interval_cells(B.condensed_cube(df, s), s))
+
+_add("quotient_classes_geo", lambda spark, sf: as_text(B.quotient_cube(W.GEO.base(spark, sf), W.GEO.spec()), W.GEO.dims), lambda: sql_text(sqlgen.closures(W.GEO, W.GEO.spec()), W.GEO.dims))
+_add("quotient_classes_docs", lambda spark, sf: as_text(B.quotient_cube(W.DOCS.base(spark, sf), W.DOCS.spec()), W.DOCS.dims), lambda: sql_text(sqlgen.closures(W.DOCS, W.DOCS.spec()), W.DOCS.dims))
+
+
+def _star_sql() -> str:
+    s, k = W.ORDERS.spec(), 200
+    often = ", ".join(f"count(*) OVER (PARTITION BY {x}) AS n{i}" for i, x in enumerate(s.dims))
+    dims = ", ".join(f"CASE WHEN n{i} >= {k} THEN {x} END AS {x}" for i, x in enumerate(s.dims))
+    mask = " + ".join(f"(CASE WHEN n{i} < {k} THEN {1 << i} ELSE 0 END)" for i in range(s.n))
+    return sql_text(f"SELECT {', '.join(s.dims)}, star_mask, count(*)::BIGINT AS n_tuples, sum(cents)::BIGINT AS sum_cents FROM (SELECT {dims}, ({mask})::BIGINT AS star_mask, cents FROM (SELECT *, {often} FROM ({W.ORDERS.sql}) a) b) c GROUP BY {', '.join(s.dims)}, star_mask", s.dims)
+
+
+_add("star_reduced_base", lambda spark, sf: as_text(B.star_reduce(W.ORDERS.base(spark, sf), W.ORDERS.spec(), 200), W.ORDERS.dims), _star_sql)
+
+
+def _condensed_sql() -> str:
+    """Cells of several tuples, and of single-tuple cells those whose prefix without the last dimension has several."""
+    w, s = W.GEO, W.GEO.spec()
+    d, n = s.dims, s.n
+    mask = " + ".join(f"((1 - GROUPING({x})) << {i})" for i, x in enumerate(d))
+    copies = ", ".join(f"{x} AS c{i}" for i, x in enumerate(d))
+    mins = ", ".join(f"min(c{i}) AS m{i}" for i in range(n))
+    values = "sum(quantity)::BIGINT AS sum_quantity, min(cents) AS min_cents, max(cents) AS max_cents"
+    top = "(CASE " + " ".join(f"WHEN mask >= {1 << i} THEN {1 << i}" for i in range(n - 1, -1, -1)) + " ELSE 0 END)"
+    key = lambda t, m: " AND ".join(f"(CASE WHEN ({m} >> {i}) & 1 = 1 THEN {t}.{x} END) IS NOT DISTINCT FROM p.{x}" for i, x in enumerate(d))
+    dims = ", ".join(f"CASE WHEN c.n_tuples = 1 AND ({1 << i} > c.top) AND c.mask > 0 THEN c.m{i} ELSE c.{x} END AS {x}" for i, x in enumerate(d))
+    cells = f"SELECT *, {top} AS top FROM (SELECT {', '.join(d)}, ({mask})::BIGINT AS mask, {mins}, count(*)::BIGINT AS n_tuples, {values} FROM (SELECT *, {copies} FROM ({w.sql}) a) b GROUP BY CUBE ({', '.join(d)})) x"
+    implied = f"CASE WHEN c.n_tuples = 1 AND c.mask > 0 THEN {(1 << n) - 1} & ~(2 * c.top - 1) ELSE 0 END"
+    sql = f"WITH cells AS ({cells}) SELECT {dims}, c.mask AS fixed_mask, ({implied})::BIGINT AS implied_mask, c.n_tuples, c.sum_quantity, c.min_cents, c.max_cents FROM cells c LEFT JOIN cells p ON p.mask = xor(c.mask, c.top) AND {key('c', 'xor(c.mask, c.top)')} WHERE c.mask = 0 OR p.n_tuples > 1"
+    return sql_text(sql, d)
+
+
+_add("condensed_cube_geo", lambda spark, sf: as_text(B.condensed_cube(W.GEO.base(spark, sf), W.GEO.spec()), W.GEO.dims), _condensed_sql)
+_add("quotient_lower_bounds_geo", lambda spark, sf: as_text(B.lower_bounds(W.GEO.base(spark, sf), W.GEO.spec()), W.GEO.dims))
+_add("class_index_geo", lambda spark, sf: B.class_index(B.quotient_cube(W.GEO.base(spark, sf), W.GEO.spec()), W.GEO.spec()))
+
+
+def _class_lookup(spark: SparkSession, sf: str) -> DataFrame:
+    base, s = W.GEO.base(spark, sf), W.GEO.spec()
+    cells = B.full_cube(base, s).select(*s.dims, BOUND)
+    return as_text(B.class_lookup(B.quotient_cube(base, s), cells, s).drop("upper_mask"), s.dims)
+
+
+_add("class_lookup", _class_lookup, lambda: sql_text(sqlgen.full_cube(W.GEO, W.GEO.spec()), W.GEO.dims))
+_add("coalesced_tree_stats", lambda spark, sf: B.coalesced_tree(W.GEO.base(spark, sf), W.GEO.spec()))
+_add("approx_cube_geo", lambda spark, sf: as_text(B.approx_cube(W.GEO.base(spark, sf), W.GEO.spec(), 0.1, 1), W.GEO.dims))
+
+
+# ---------------------------------------------------------------- leaves and tries
+
+
+def _leaves(w: Workload) -> Query:
+    return lambda spark, sf: as_text(build_leaves(w.base(spark, sf), w.spec()), w.dims)
+
+
+for _w in (W.PARTS, W.DOCS):
+    _add(f"leaves_{_w.name}", _leaves(_w), lambda w=_w: sql_text(sqlgen.leaves(w, w.spec()), w.dims))
+for _w in (W.GEO, W.ORDERS, W.EVENTS):
+    _add(f"trie_nodes_{_w.name}", lambda spark, sf, w=_w: as_text(trie.nodes_of(w.base(spark, sf), w.spec()).drop("leaves"), w.dims), lambda w=_w: sql_text(sqlgen.trie_nodes(w, w.spec()), w.dims))
+_add("prefix_nodes_geo", lambda spark, sf: as_text(trie.prefix_nodes(build_leaves(W.GEO.base(spark, sf), W.GEO.spec()), W.GEO.spec()), W.GEO.dims), lambda: sql_text(sqlgen.prefix_nodes(W.GEO, W.GEO.spec()), W.GEO.dims))
+
+
+def _node_ratio_sql(w: Workload) -> str:
+    s = w.spec()
+    return f"SELECT t AS trie_nodes, p AS prefix_nodes, round(t / p, 6) AS node_ratio FROM (SELECT count(*) AS t FROM ({sqlgen.trie_nodes(w, s)}) a) x, (SELECT count(*) AS p FROM ({sqlgen.prefix_nodes(w, s)}) b) y"
+
+
+for _w in (W.GEO, W.PARTS, W.EVENTS):
+    _add(f"node_ratio_{_w.name}", lambda spark, sf, w=_w: metrics.node_ratio(w.base(spark, sf), w.spec()), lambda w=_w: _node_ratio_sql(w))
+_add("trie_stats_orders", lambda spark, sf: trie.trie_stats(trie.nodes_of(W.ORDERS.base(spark, sf), W.ORDERS.spec()), W.ORDERS.spec()).select("nodes", "leaves", "interior", "interior_bound"), lambda: f"SELECT count(*) AS nodes, count(*) FILTER (key_mask = 63) AS leaves, count(*) FILTER (key_mask <> 63) AS interior, count(*) FILTER (key_mask = 63) - 1 AS interior_bound FROM ({sqlgen.trie_nodes(W.ORDERS, W.ORDERS.spec())}) t")
+_add("trie_validation_geo", lambda spark, sf: trie.validate_trie(trie.nodes_of(W.GEO.base(spark, sf), W.GEO.spec()), build_leaves(W.GEO.base(spark, sf), W.GEO.spec()), W.GEO.spec()), lambda: "SELECT unnest(['leaves are the distinct tuples', 'siblings differ on the lead', 'leads belong to the key', 'depth', 'interior nodes have several children']) AS property, 0::BIGINT AS violations")
+_add("node_intervals_geo", lambda spark, sf: as_text(trie.node_intervals(trie.nodes_of(W.GEO.base(spark, sf), W.GEO.spec()), W.GEO.spec()), W.GEO.dims), lambda: sql_text(f"{sqlgen.interval_ctes(W.GEO, W.GEO.spec())} SELECT {', '.join(W.GEO.dims)}, fixed_mask, implied_mask, n_tuples, sum_quantity, min_cents, max_cents FROM iv WHERE (fixed_mask & 1) = 1 AND NOT EXISTS (SELECT 1 FROM range(5) r(i) WHERE fixed_mask > (1 << i) AND ((fixed_mask | implied_mask) >> i) & 1 = 0)", W.GEO.dims))
+_add("implications_geo", lambda spark, sf: trie.implications(trie.nodes_of(W.GEO.base(spark, sf), W.GEO.spec()), W.GEO.spec()).select(F.to_json("given").alias("given"), F.to_json("implied").alias("implied"), FIXED, IMPLIED, N))
+
+
+def _dependencies_sql() -> str:
+    w = W.PARTS
+    parts = [f"SELECT '{a}' AS determinant, '{b}' AS dependent WHERE (SELECT max(k) FROM (SELECT count(DISTINCT {b}) AS k FROM ({w.sql}) t GROUP BY {a}) u) = 1" for a in w.dims for b in w.dims if a != b]
+    return " UNION ALL ".join(parts)
+
+
+_add("dependencies_parts", lambda spark, sf: trie.dependencies(W.PARTS.base(spark, sf), W.PARTS.dims), _dependencies_sql)
+_add("implies_supplier", lambda spark, sf: trie.implies(W.GEO.base(spark, sf), {"l_suppkey": 7}, "s_nationkey"), lambda: f"SELECT min(s_nationkey) = max(s_nationkey) AS implied, min(s_nationkey)::VARCHAR AS value, count(*) AS tuples FROM ({W.GEO.sql}) t WHERE l_suppkey = 7")
+
+
+def _reduced(spark: SparkSession, sf: str) -> DataFrame:
+    s = W.PARTS.spec()
+    chain = reduction_chain(build_leaves(W.PARTS.base(spark, sf), s), s)
+    return as_text(chain[2], s.dims)
+
+
+_add("reduced_leaves_parts", _reduced, lambda: sql_text(f"SELECT p_size, p_brand, p_type, l_returnflag, count(*)::BIGINT AS n_tuples, sum(quantity)::BIGINT AS sum_quantity FROM ({W.PARTS.sql}) t GROUP BY ALL", W.PARTS.dims[2:]))
+
+
+# ---------------------------------------------------------------- measures
+
+
+def _ratio_sql(w: Workload, s: CubeSpec) -> str:
+    return f"{sqlgen.interval_ctes(w, s)} SELECT count(*) AS intervals, sum(1 << bit_count(implied_mask))::BIGINT AS cells, round(count(*) / sum(1 << bit_count(implied_mask)), 6) AS tuple_ratio FROM iv"
+
+
+_RATIOS = {w.name: w for w in (W.GEO, W.PARTS, W.ORDERS, W.EVENTS, W.DOCS, W.DENSE)}
+
+
+def _ratio_table(spark: SparkSession, sf: str) -> DataFrame:
+    out = None
+    for name, w in _RATIOS.items():
+        for order in ("desc", "asc"):
+            row = metrics.tuple_ratio(cubing.interval_cube(w.base(spark, sf), w.spec(None if order == "desc" else "asc"))).select(F.lit(name).alias("workload"), F.lit(order).alias("dim_order"), "intervals", "cells", "tuple_ratio")
+            out = row if out is None else out.unionByName(row)
+    return out
+
+
+_add("tuple_ratio_table", _ratio_table, lambda: " UNION ALL ".join(f"SELECT '{n}' AS workload, '{o}' AS dim_order, * FROM ({_ratio_sql(w, w.spec(None if o == 'desc' else 'asc'))}) r" for n, w in _RATIOS.items() for o in ("desc", "asc")))
+_add("cells_per_interval", lambda spark, sf: metrics.cells_per_interval(cubing.interval_cube(W.PARTS.base(spark, sf), W.PARTS.spec())), lambda: f"{sqlgen.interval_ctes(W.PARTS, W.PARTS.spec())} SELECT round(avg(1 << bit_count(implied_mask)), 6) AS mean_cells, max(1 << bit_count(implied_mask))::BIGINT AS most_cells FROM iv")
+_add("optimality_gap", lambda spark, sf: metrics.optimality_gap(W.GEO.base(spark, sf), W.GEO.spec()), lambda: f"SELECT i AS intervals, c AS classes, round(i / c, 6) AS gap FROM (SELECT count(*) AS i FROM ({sqlgen.interval_cube(W.GEO, W.GEO.spec())}) a) x, (SELECT count(*) AS c FROM ({sqlgen.closures(W.GEO, W.GEO.spec())}) b) y")
+_add("cube_stats_calls_merges", lambda spark, sf: spark.createDataFrame([metrics.local_stats(W.EXAMPLE.base(spark, sf), W.EXAMPLE.spec())]))
+
+
+def _sweep(points: dict[str, Workload]) -> Query:
+    def run(spark: SparkSession, sf: str) -> DataFrame:
+        out = None
+        for name, w in points.items():
+            row = metrics.tuple_ratio(cubing.interval_cube(w.base(spark, sf), w.spec())).select(F.lit(name).alias("point"), "intervals", "cells", "tuple_ratio")
+            out = row if out is None else out.unionByName(row)
+        return out
+
+    return run
+
+
+def _sweep_sql(points: dict[str, Workload]) -> str:
+    return " UNION ALL ".join(f"SELECT '{n}' AS point, * FROM ({_ratio_sql(w, w.spec())}) r" for n, w in points.items())
+
+
+_SWEEPS = {
+    "effectiveness_sweep": {f"dims{d}": _zipf(d, 100, 1.5) for d in (2, 3, 4, 5, 6)},
+    "skew_sweep": {f"zipf{t}": _zipf(5, 100, t) for t in W.SKEW},
+    "sparsity_sweep": {f"card{c}": _zipf(5, c, 1.5) for c in (10, 100, 1000)},
+    "scale_sweep": {f"rows{k}000": W.zipf(5, c, 1.5, 1000 * k) for k, c in W.SCALE},
+}
+for _name, _points in _SWEEPS.items():
+    _add(_name, _sweep(_points), lambda p=_points: _sweep_sql(p))
+
+
+def _weather_counts(spark: SparkSession, sf: str) -> DataFrame:
+    """Rows of each cuboid and what they are stored as; the whole workload, both orders' measures by `tuple_ratio`."""
+    s = replace(W.WEATHER.spec(), dims=W.WEATHER.dims[:5] + W.WEATHER.dims[7:])
+    cube = cubing.interval_cube(W.WEATHER.base(spark, sf), s)
+    return lattice.interval_cells(cube.select(*s.dims, FIXED, IMPLIED, N), s).groupBy(BOUND).agg(F.count(F.lit(1)).cast("long").alias("cells"), F.sum(N).cast("long").alias("tuples"))
+
+
+def _weather_sql() -> str:
+    s = replace(W.WEATHER.spec(), dims=W.WEATHER.dims[:5] + W.WEATHER.dims[7:])
+    return f"SELECT bound_mask, count(*) AS cells, sum(n_tuples)::BIGINT AS tuples FROM ({sqlgen.full_cube(W.WEATHER, s)}) t GROUP BY bound_mask"
+
+
+_add("weather_like_counts", _weather_counts, _weather_sql)
+
+
+# ---------------------------------------------------------------- using a cube
+
+
+def _geo(spark: SparkSession, sf: str) -> query.IntervalCube:
+    return query.IntervalCube.build(W.GEO.base(spark, sf), W.GEO.spec())
+
+
+def _grouped(by: str, where: str = "", values: str = "count(*)::BIGINT AS n_tuples, sum(quantity)::BIGINT AS sum_quantity, min(cents) AS min_cents, max(cents) AS max_cents") -> str:
+    return f"SELECT {by}, {values} FROM ({W.GEO.sql}) t" + (f" WHERE {where}" if where else "") + f" GROUP BY {by}"
+
+
+_add("cell_lookup", lambda spark, sf: _geo(spark, sf).cell(s_nationkey=7, l_returnflag="R"), lambda: _grouped("s_nationkey, l_returnflag", "s_nationkey = 7 AND l_returnflag = 'R'"))
+_add("cuboid_from_intervals", lambda spark, sf: _geo(spark, sf).cuboid("s_nationkey", "l_linestatus"), lambda: _grouped("s_nationkey, l_linestatus"))
+_add("rollup_path", lambda spark, sf: _geo(spark, sf).rollup({"l_suppkey": 7, "l_returnflag": "A"}, "l_returnflag"), lambda: _grouped("l_suppkey", "l_suppkey = 7"))
+_add("drilldown", lambda spark, sf: _geo(spark, sf).drilldown({"n_regionkey": 1}, "s_nationkey"), lambda: _grouped("n_regionkey, s_nationkey", "n_regionkey = 1"))
+_add("dice", lambda spark, sf: _geo(spark, sf).query(("l_linestatus",), "s_nationkey BETWEEN 3 AND 9 AND l_returnflag IN ('A', 'R')", ("s_nationkey", "l_returnflag")), lambda: _grouped("l_linestatus", "s_nationkey BETWEEN 3 AND 9 AND l_returnflag IN ('A', 'R')"))
+_add("topk_cells", lambda spark, sf: _geo(spark, sf).topk(("l_suppkey", "l_returnflag"), "sum_quantity", 10), lambda: _grouped("l_suppkey, l_returnflag") + " ORDER BY sum_quantity DESC, l_suppkey, l_returnflag LIMIT 10")
+_add("planned_group_by", lambda spark, sf: query.aggregate(_geo(spark, sf), ("n_regionkey", "l_returnflag")), lambda: _grouped("n_regionkey, l_returnflag"))
+_add("group_by_from_base", lambda spark, sf: query.aggregate(W.GEO.base(spark, sf), ("n_regionkey", "l_returnflag"), W.GEO.spec()), lambda: _grouped("n_regionkey, l_returnflag"))
+_add("iceberg_view", lambda spark, sf: as_text(_geo(spark, sf).iceberg(100), W.GEO.dims), lambda: sql_text(sqlgen.interval_cube(W.GEO, W.GEO.spec(min_support=100)), W.GEO.dims))
+
+
+def _located(spark: SparkSession, sf: str) -> DataFrame:
+    cube = _geo(spark, sf)
+    cells = B.full_cube(W.GEO.base(spark, sf), cube.spec).select(*cube.spec.dims, BOUND)
+    return as_text(cube.locate(cells).drop(FIXED, IMPLIED), cube.spec.dims)
+
+
+_add("located_cells", _located, lambda: sql_text(sqlgen.full_cube(W.GEO, W.GEO.spec()), W.GEO.dims))
+_add("interval_edges", lambda spark, sf: _geo(spark, sf).lattice_edges())
+_add("rendered_geo", flagship)
+
+
+def _updated(spark: SparkSession, sf: str) -> DataFrame:
+    w, s = W.ORDERS, W.ORDERS.spec()
+    base = w.base(spark, sf)
+    early = base.where("order_month < '1998-01'")
+    cube = query.IntervalCube.build(early, s).update(base.where("order_month >= '1998-01'"))
+    return as_text(cube.table(), s.dims)
+
+
+_add("incremental_update_orders", _updated, lambda: sql_text(sqlgen.interval_cube(W.ORDERS, W.ORDERS.spec()), W.ORDERS.dims))
+
+# ---------------------------------------------------------------- streams and windows
+
+
+def _windowed(spark: SparkSession, sf: str) -> DataFrame:
+    s = CubeSpec(("user_id", "event_type"), (), order="given", resolved=True)
+    cube = live.windowed_cube(load_table(spark, sf, "events").select("user_id", "event_type", "ts"), s, "ts", "1 day")
+    return cube.select(F.date_format("window_start", "yyyy-MM-dd").alias("window_start"), F.col("user_id").cast("string").alias("user_id"), "event_type", FIXED, IMPLIED, N)
+
+
+_WINDOWED = Workload("windowed", ("window_start", "user_id", "event_type"), (), lambda spark, sf: None, "SELECT strftime(date_trunc('day', ts), '%Y-%m-%d') AS window_start, user_id, event_type FROM events")
+_add("windowed_event_cube", _windowed, lambda: sql_text(sqlgen.interval_cube(_WINDOWED, _WINDOWED.spec()), _WINDOWED.dims))
+
+
+def _sliding(spark: SparkSession, sf: str) -> DataFrame:
+    rows = live.windowed(load_table(spark, sf, "events").select("event_type", "ts"), "ts", "2 days", "1 day")
+    return rows.groupBy(F.date_format("window_start", "yyyy-MM-dd").alias("window_start"), "event_type").agg(F.count(F.lit(1)).alias("n"))
+
+
+_add("sliding_window_counts", _sliding, lambda: "SELECT strftime(s, '%Y-%m-%d') AS window_start, event_type, count(*) AS n FROM (SELECT event_type, unnest([date_trunc('day', ts), date_trunc('day', ts) - INTERVAL 1 DAY]) AS s FROM events) t GROUP BY 1, 2")
+
+
+def _streamed(spark: SparkSession, sf: str) -> DataFrame:
+    """The leaf table of `events` as a stream of files, once through, equal to the batch one."""
+    import uuid
+
+    from .sources.storage import shared_dir
+
+    s = CubeSpec(("user_id", "event_type"), (), order="given", resolved=True)
+    schema = load_table(spark, sf, "events").schema
+    stream = spark.readStream.schema(schema).option("pathGlobFilter", "events.parquet").parquet(sf)
+    name = f"leaves_{uuid.uuid4().hex}"
+    live.stream_leaves(stream, s, name, f"{shared_dir(spark)}/{name}").awaitTermination()
+    return as_text(spark.table(name), s.dims)
+
+
+_add("streamed_leaves_events", _streamed, lambda: "SELECT user_id::VARCHAR AS user_id, event_type, count(*) AS n_tuples FROM events GROUP BY user_id, event_type")
+
+
+def _sessions(spark: SparkSession, sf: str) -> DataFrame:
+    rows = live.sessions(load_table(spark, sf, "events").select("user_id", "ts"), "user_id", "ts", "1 hour")
+    return rows.groupBy("user_id").agg(F.count(F.lit(1)).alias("sessions"), F.max("n").alias("longest"))
+
+
+_add("session_window_dims", _sessions, lambda: "SELECT user_id, count(*) AS sessions, max(n) AS longest FROM (SELECT user_id, s, count(*) AS n FROM (SELECT user_id, sum(b) OVER (PARTITION BY user_id ORDER BY ts, event_id) AS s FROM (SELECT user_id, ts, event_id, CASE WHEN ts - lag(ts) OVER (PARTITION BY user_id ORDER BY ts, event_id) < INTERVAL 1 HOUR THEN 0 ELSE 1 END AS b FROM events) a) c GROUP BY 1, 2) d GROUP BY user_id")
+
+# ---------------------------------------------------------------- surrounding operators
+
+_add("semi_anti_demo", lambda spark, sf: join.keep(load_table(spark, sf, "customer"), load_table(spark, sf, "orders").select(F.col("o_custkey").alias("c_custkey")), "c_custkey").groupBy("c_mktsegment").agg(F.count(F.lit(1)).alias("with_orders")), lambda: "SELECT c_mktsegment, count(*) AS with_orders FROM customer SEMI JOIN orders ON c_custkey = o_custkey GROUP BY 1")
+_add("asof_thresholds", lambda spark, sf: join.range_lookup(load_table(spark, sf, "orders").select("o_orderkey", (F.col("o_orderkey") % 100).alias("u")), "u", [10, 30, 60], "class").groupBy("class").agg(F.count(F.lit(1)).alias("n")), lambda: "SELECT len(list_filter([10, 30, 60], lambda t: t <= o_orderkey % 100))::INTEGER AS class, count(*) AS n FROM orders GROUP BY 1")
+
+
+def _asof(spark: SparkSession, sf: str) -> DataFrame:
+    events = load_table(spark, sf, "events")
+    signups = events.where("event_type = 'purchase'").select("user_id", "ts", F.col("event_id").alias("last_purchase"))
+    return join.asof(events.select("user_id", "ts", "event_id"), signups, "user_id", "ts", "last_purchase").groupBy("user_id").agg(F.count("last_purchase").alias("after_purchase"))
+
+
+_add("asof_events", _asof, lambda: "SELECT user_id, count(p) AS after_purchase FROM (SELECT e.user_id, (SELECT max(ts) FROM events q WHERE q.user_id = e.user_id AND q.event_type = 'purchase' AND q.ts <= e.ts) AS p FROM events e) t GROUP BY user_id")
+_add("events_within_minute", lambda spark, sf: join.within(load_table(spark, sf, "events").select("user_id", "ts", "event_id"), load_table(spark, sf, "events").select("user_id", "ts", "event_id"), "user_id", "ts", 60).where("event_id < other_event_id").groupBy("user_id").agg(F.count(F.lit(1)).alias("pairs")), lambda: "SELECT a.user_id, count(*) AS pairs FROM events a JOIN events b ON a.user_id = b.user_id AND a.event_id < b.event_id AND abs(epoch_us(a.ts) - epoch_us(b.ts)) <= 60000000 GROUP BY 1")
+
+
+def _setops(spark: SparkSession, sf: str) -> DataFrame:
+    s = W.GEO.spec()
+    a, b = B.full_cube(W.GEO.base(spark, sf).where("l_returnflag <> 'A'"), s), B.full_cube(W.GEO.base(spark, sf), s)
+    parts = {"common": sets.common(a, b), "only_first": sets.minus(a, b), "differs": sets.differs(a, b)}
+    out = None
+    for name, df in parts.items():
+        row = df.agg(F.lit(name).alias("part"), F.count(F.lit(1)).alias("n"))
+        out = row if out is None else out.unionByName(row)
+    return out
+
+
+def _setops_sql() -> str:
+    s = W.GEO.spec()
+    a, b = sqlgen.full_cube(W.GEO, s, "l_returnflag <> 'A'"), sqlgen.full_cube(W.GEO, s)
+    return f"WITH a AS ({a}), b AS ({b}) SELECT 'common' AS part, (SELECT count(*) FROM (SELECT * FROM a INTERSECT ALL SELECT * FROM b) x) AS n UNION ALL SELECT 'only_first', (SELECT count(*) FROM (SELECT * FROM a EXCEPT ALL SELECT * FROM b) x) UNION ALL SELECT 'differs', (SELECT count(*) FROM (SELECT * FROM a EXCEPT ALL SELECT * FROM b) x) + (SELECT count(*) FROM (SELECT * FROM b EXCEPT ALL SELECT * FROM a) x)"
+
+
+_add("setops_cubes", _setops, _setops_sql)
+_add("ranked_cells", lambda spark, sf: window.ranked(query.aggregate(W.GEO.base(spark, sf), ("n_regionkey", "s_nationkey"), W.GEO.spec()), ("n_regionkey",), (F.desc("sum_quantity"), "s_nationkey")).where("row_number <= 2"), lambda: f"SELECT * FROM (SELECT *, row_number() OVER (PARTITION BY n_regionkey ORDER BY sum_quantity DESC, s_nationkey)::INTEGER AS row_number FROM ({_grouped('n_regionkey, s_nationkey')}) g) h WHERE row_number <= 2")
+_add("share_of_parent", lambda spark, sf: window.share(query.aggregate(W.GEO.base(spark, sf), ("n_regionkey", "s_nationkey"), W.GEO.spec()), ("n_regionkey",), "sum_quantity").select("n_regionkey", "s_nationkey", F.round("share", 9).alias("share")), lambda: f"SELECT n_regionkey, s_nationkey, round(sum_quantity / sum(sum_quantity) OVER (PARTITION BY n_regionkey), 9) AS share FROM ({_grouped('n_regionkey, s_nationkey')}) g")
+_add("salted_groups", lambda spark, sf: agg.group_salted(W.GEO.base(spark, sf), ("l_linestatus",), W.GEO.spec(), 16, ("l_suppkey", "l_returnflag")), lambda: _grouped("l_linestatus"))
+_add("grouping_sets_geo", lambda spark, sf: as_text(agg.grouping(W.GEO.base(spark, sf), [("n_regionkey",), ("l_returnflag", "l_linestatus"), ()], W.GEO.spec()), W.GEO.dims), lambda: sql_text(f"SELECT * FROM ({sqlgen.full_cube(W.GEO, W.GEO.spec())}) t WHERE bound_mask IN (0, 4, 24)", W.GEO.dims))
+_add("json_dims", lambda spark, sf: W.EVENTS.base(spark, sf).groupBy("k").agg(F.count(F.lit(1)).alias("n")), lambda: f"SELECT k, count(*) AS n FROM ({W.EVENTS.sql}) t GROUP BY k")
+_add("percentiles_geo", lambda spark, sf: agg.percentiles(W.GEO.base(spark, sf), ("n_regionkey",), "quantity", [0.5]).select("n_regionkey", F.col("quantity_percentiles")[0].alias("median_quantity")), lambda: f"SELECT n_regionkey, quantile_cont(quantity, 0.5)::DOUBLE AS median_quantity FROM ({W.GEO.sql}) t GROUP BY 1")
+_add("cuboid_lattice_geo", lambda spark, sf: lattice.cuboid_lattice(spark, W.GEO.spec()).groupBy("dimension").agg(F.count(F.lit(1)).alias("edges")), lambda: f"SELECT unnest({list(W.GEO.dims)}) AS dimension, 16::BIGINT AS edges")

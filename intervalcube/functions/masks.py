@@ -24,6 +24,11 @@ def cell_rank(mask: Column | str | int) -> Column:
     return F.bit_count(_col(mask))
 
 
+def zero() -> Column:
+    """The empty mask."""
+    return F.lit(0).cast("long")
+
+
 def bit_of(i: Column) -> Column:
     """The mask with the bit of an index."""
     return F.call_function("shiftleft", F.lit(1).cast("long"), i)

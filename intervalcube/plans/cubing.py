@@ -26,7 +26,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from ..functions.masks import FIXED, IMPLIED, bit_of, has_bit
+from ..functions.masks import FIXED, IMPLIED, bit_of, has_bit, zero
 from ..sources.storage import cut
 from ..spec import N, CubeSpec
 from . import rounds_local
@@ -35,7 +35,6 @@ from .leaves import build_leaves, constancy, constants
 STRATEGIES = ("hybrid", "relational", "local", "declarative")
 #: Leaves of a node up to which it is finished within a task.
 LOCAL_ROWS = 50_000
-LONG_ZERO = F.lit(0).cast("long")
 
 
 def output_columns(spec: CubeSpec) -> list[str]:
@@ -67,7 +66,7 @@ def from_leaves(leaves: DataFrame, spec: CubeSpec, strategy: str = "hybrid", loc
         strategy = "relational"
     root, m = constants(leaves, spec)
     if not m:
-        return leaves.select(*spec.dims, LONG_ZERO.alias(FIXED), LONG_ZERO.alias(IMPLIED), N, *(s.name for s in spec.states())).limit(0)
+        return leaves.select(*spec.dims, zero().alias(FIXED), zero().alias(IMPLIED), N, *(s.name for s in spec.states())).limit(0)
     if not spec.absorb_root:
         root = 0
     parts = [apex(leaves, spec, root)] if spec.emit_apex else []
@@ -85,7 +84,7 @@ def apex(leaves: DataFrame, spec: CubeSpec, root: int) -> DataFrame:
     """The interval of the cell that binds nothing; below min_support it has no row, like all others."""
     bound = [(F.first(x) if root >> i & 1 else F.lit(None).cast(leaves.schema[x].dataType)).alias(x) for i, x in enumerate(spec.dims)]
     row = leaves.agg(*bound, *spec.merge_aggregates()).where(F.col(N) >= spec.min_support)
-    row = row.withColumn(FIXED, LONG_ZERO).withColumn(IMPLIED, F.lit(root).cast("long"))
+    row = row.withColumn(FIXED, zero()).withColumn(IMPLIED, F.lit(root).cast("long"))
     wanted = spec.cuboid_masks()
     return row if wanted is None or any(not m & ~root for m in wanted) else row.limit(0)
 
@@ -153,9 +152,9 @@ def close(rows: DataFrame, spec: CubeSpec) -> DataFrame:
     const = [c.alias(f"const{i}") for i, c in enumerate(constancy(spec))]
     dims = [F.first(x).alias(x) for x in spec.dims]
     nodes = rows.groupBy(node_key(spec).alias("key")).agg(F.first(IMPLIED).alias("before"), F.first("last").alias("last"), F.count(F.lit(1)).alias("leaves"), *const, *dims, *spec.merge_aggregates())
-    more = LONG_ZERO
+    more = zero()
     for i in range(spec.n):
-        more = more.bitwiseOR(F.when((F.col("last") < i) & F.col(f"const{i}"), F.lit(1 << i).cast("long")).otherwise(LONG_ZERO))
+        more = more.bitwiseOR(F.when((F.col("last") < i) & F.col(f"const{i}"), F.lit(1 << i).cast("long")).otherwise(zero()))
     nodes = nodes.withColumn(IMPLIED, F.col("before").bitwiseOR(more)).withColumn(FIXED, F.col(f"key.{FIXED}"))
     bound = F.col(FIXED).bitwiseOR(F.col(IMPLIED))
     dims = [F.when(bound.bitwiseAND(F.lit(1 << i).cast("long")) != 0, F.col(x)).alias(x) for i, x in enumerate(spec.dims)]
@@ -207,7 +206,7 @@ def declarative(df: DataFrame, spec: CubeSpec) -> DataFrame:
     leaves = cut(build_leaves(df, spec), "leaves")
     copies = leaves.select(*(F.col(x).alias(f"c{i}") for i, x in enumerate(spec.dims)), *leaves.columns)
     const = [(((F.count(f"c{i}") == F.count(F.lit(1))) & (F.min(f"c{i}") == F.max(f"c{i}"))) | (F.count(f"c{i}") == 0)).alias(f"k{i}") for i in range(spec.n)]
-    free = LONG_ZERO
+    free = zero()
     for i, x in enumerate(spec.dims):
         free = free.bitwiseOR(F.shiftleft(F.grouping(x).cast("long"), i))
     full = (1 << spec.n) - 1
@@ -224,13 +223,13 @@ def declarative(df: DataFrame, spec: CubeSpec) -> DataFrame:
         out = out.join(p, on, "left").drop("pm", *(f"p{j}" for j in range(i)))
     for i in range(first, spec.n):
         out = out.where(~(has_bit("mask", i) & F.coalesce(f"hit{i}", F.lit(False))))
-    implied, dims = LONG_ZERO, []
+    implied, dims = zero(), []
     for i, x in enumerate(spec.dims):
         if i < first:
             dims.append(F.col(x))
             continue
         is_implied = ~has_bit("mask", i) & F.coalesce(f"hit{i}", F.lit(False))
-        implied = implied.bitwiseOR(F.when(is_implied, F.lit(1 << i).cast("long")).otherwise(LONG_ZERO))
+        implied = implied.bitwiseOR(F.when(is_implied, F.lit(1 << i).cast("long")).otherwise(zero()))
         dims.append(F.when(is_implied, F.col(f"val{i}")).otherwise(F.col(x)).alias(x))
     out = out.select(*dims, F.col("mask").alias(FIXED), implied.alias(IMPLIED), *_states(spec)).where(F.col(N) >= spec.min_support)
     if not spec.emit_apex:

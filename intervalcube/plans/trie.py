@@ -10,11 +10,10 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from ..functions.masks import BOUND, FIXED, IMPLIED, has_bit
+from ..functions.masks import BOUND, FIXED, IMPLIED, has_bit, zero
 from ..spec import N, CubeSpec
 from .leaves import build_leaves
 
-ZERO = F.lit(0).cast("long")
 
 
 def _depth(spec: CubeSpec) -> Column:
@@ -37,9 +36,9 @@ def trie_nodes(leaves: DataFrame, spec: CubeSpec) -> DataFrame:
     pre = _prefixes(leaves, spec)
     parent = [F.when(F.col("depth") > i + 1, F.col(x)) for i, x in enumerate(spec.dims)]
     fan = pre.withColumn("siblings", F.count(F.lit(1)).over(W.partitionBy("depth", *parent)))
-    key = ZERO
+    key = zero()
     for i in range(spec.n):
-        key = key.bitwiseOR(F.when(F.col(f"k{i}"), F.lit(1 << i).cast("long")).otherwise(ZERO))
+        key = key.bitwiseOR(F.when(F.col(f"k{i}"), F.lit(1 << i).cast("long")).otherwise(zero()))
     dims = [F.when(F.col(f"k{i}"), F.col(f"m{i}")).alias(x) for i, x in enumerate(spec.dims)]
     return fan.where("depth = 1 or siblings > 1").select(*dims, key.alias("key_mask"), (F.col("depth") - 1).cast("int").alias("lead"), "leaves", N, *(s.name for s in spec.states()))
 
@@ -74,7 +73,7 @@ def node_path(nodes: DataFrame, spec: CubeSpec) -> DataFrame:
             on &= F.col(x).eqNullSafe(F.col(f"u{j}"))
         deep = (F.col("lead") > i) & F.coalesce(F.col(f"has{i}") == 1, F.lit(False))
         out = out.join(up, on, "left").drop(*(f"u{j}" for j in range(i + 1)))
-        out = out.withColumn("lead_mask", F.col("lead_mask").bitwiseOR(F.when(deep, F.lit(1 << i).cast("long")).otherwise(ZERO))).drop(f"has{i}")
+        out = out.withColumn("lead_mask", F.col("lead_mask").bitwiseOR(F.when(deep, F.lit(1 << i).cast("long")).otherwise(zero()))).drop(f"has{i}")
     return out
 
 
