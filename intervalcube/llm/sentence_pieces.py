@@ -23,7 +23,9 @@ beginning (both tables are bounded and only save time).
 from __future__ import annotations
 
 import re
+from array import array
 from collections.abc import Iterable, Iterator
+from contextlib import contextmanager
 
 import numpy as np
 import pyarrow as pa
@@ -33,8 +35,8 @@ from .common import flat, steps
 
 MARK = "▁"
 #: Entries of a task's tables: of words, of beginnings, and of neighbours' verdicts.
-WORDS, BEGINNINGS, VERDICTS = 300_000, 600_000, 500_000
-#: Longer stretches without a certain boundary go through a stream.
+WORDS, BEGINNINGS, VERDICTS = 250_000, 700_000, 600_000
+#: Longer words go through a stream.
 LONGEST_WORD = 48
 #: Positions between two looks for a common boundary.
 LOOK_EVERY = 64
@@ -72,7 +74,10 @@ class Pieces:
             for c in reversed(x):
                 node = node.setdefault(c, {})
             node[""] = i
-        self.pairs = {x[k : k + 2] for x in self.ids for k in range(len(x) - 1)}
+        self.follow: dict[str, set[str]] = {}  # what stands behind a character in some piece
+        for x in self.ids:
+            for a, b in zip(x, x[1:], strict=False):
+                self.follow.setdefault(a, set()).add(b)
         self.strings = [p.piece for p in spec.pieces]
         self.worth = [p.score for p in spec.pieces]
         self.least = min(self.scores.values()) - 10
@@ -203,13 +208,18 @@ class Stream:
 
 def merged(text: str, scores: dict[str, float]) -> list[str]:
     """Byte-pair merging of a short text: always the pair with the best score, the left one of equals."""
-    parts = list(text)
-    while len(parts) > 1:
-        best = max(range(len(parts) - 1), key=lambda k: (scores.get(parts[k] + parts[k + 1], -np.inf), -k))
-        if parts[best] + parts[best + 1] not in scores:
-            break
-        parts[best : best + 2] = [parts[best] + parts[best + 1]]
-    return parts
+    parts, score_of = list(text), scores.get
+    while True:
+        best, at, left = None, 0, parts[0]
+        for k in range(1, len(parts)):
+            right = parts[k]
+            score = score_of(left + right)
+            if score is not None and (best is None or score > best):
+                best, at = score, k
+            left = right
+        if not at:
+            return parts
+        parts[at - 1 : at + 1] = [parts[at - 1] + parts[at]]
 
 
 class Encoder(dict):
@@ -217,54 +227,58 @@ class Encoder(dict):
 
     def __init__(self, pieces: Pieces):
         self.p, self.verdicts = pieces, Neighbours(pieces)
-        self.ends: dict[str, int] = {}  # beginning of a word -> where its last piece begins << 24 | its code
+        #: Beginnings of words by character; under "" where the last piece begins << 24 | its code.
+        self.beginnings: dict = {}
+        self.held = 0
+
+    def forget(self) -> None:
+        self.clear()
+        self.beginnings, self.held = {}, 0
 
     def _packed(self, text: str) -> bytes:
         stream = Stream(self.p, self.verdicts)
         return np.array(self.p.of(stream.feed(text) + stream.finish()), np.int32).tobytes()
 
     def __missing__(self, word: str) -> bytes:
-        whole, pairs = MARK + word, self.p.pairs
-        if not self.p.byte_pair:
-            ids = self[word] = self._packed(whole)
+        whole = MARK + word
+        if not self.p.byte_pair or len(whole) > LONGEST_WORD:
+            ids = self._packed(whole)
+            if len(whole) <= LONGEST_WORD:
+                self[word] = ids
             return ids
-        if len(self.ends) > BEGINNINGS:
-            self.ends.clear()
-        cuts = [k for k in range(1, len(whole)) if whole[k - 1 : k + 1] not in pairs]
-        codes: list[int] = []
-        for a, b in zip([0, *cuts], [*cuts, len(whole)], strict=True):
-            if b - a <= LONGEST_WORD:
-                codes += self._codes(whole[a:b])
-            else:
-                stream = Stream(self.p, self.verdicts)
-                codes += stream.feed(whole[a:b]) + stream.finish()
-        ids = self[word] = np.array(self.p.of(codes), np.int32).tobytes()
+        if self.held > BEGINNINGS:
+            self.beginnings, self.held = {}, 0
+        follow, none, before, codes = self.p.follow, (), self.held, []
+        node, path, begin, after = self.beginnings, [0], 0, None
+        for k, c in enumerate(whole):
+            if after is not None and c not in after:  # no piece crosses this point
+                codes += _codes(path)
+                node, path, begin = self.beginnings, [0], k
+            child = node.get(c)
+            if child is None:
+                child = node[c] = {"": self._last(whole, begin, k, path)}
+                self.held += 1
+            path.append(child[""])
+            node, after = child, follow.get(c, none)
+        codes += _codes(path)
+        ids = array("i", codes if max(codes) < len(self.p.strings) else self.p.of(codes)).tobytes()
+        if self.held == before:  # seen before: most words of a text never come again
+            self[word] = ids
         return ids
 
-    def _codes(self, part: str) -> list[int]:
-        """Byte-pair codes of a part, continuing from its longest known beginning."""
-        ends, verdicts, root, beyond = self.ends, self.verdicts, self.p.backward, len(self.p.strings)
-        known = len(part)
-        while known and part[:known] not in ends:
-            known -= 1
-        for k in range(known, len(part)):
-            node, found, j = root, [(k, beyond + ord(part[k]))], k
-            while j >= 0 and (node := node.get(part[j])) is not None:
-                if "" in node:
-                    found.append((j, node[""]))
-                j -= 1
-            if len(found) > 1 and found[1][0] == k:
-                del found[0]
-            for j, code in reversed(found):
-                if verdicts[((ends[part[:j]] & 0xFFFFFF) + 1 if j else 0) << 24 | code]:
-                    break
-            ends[part[: k + 1]] = j << 24 | code
-        out, k = [], len(part)
-        while k:
-            end = ends[part[:k]]
-            out.append(end & 0xFFFFFF)
-            k = end >> 24
-        return out[::-1]
+    def _last(self, whole: str, begin: int, k: int, path: list[int]) -> int:
+        """Where the last piece of whole[begin : k + 1] begins (from `begin` on), and its code.
+
+        Of the candidates only one stands next to what is before it, so they may be asked in any order.
+        """
+        verdicts, lone = self.verdicts, len(self.p.strings) + ord(whole[k])
+        node, j = self.p.backward.get(whole[k]), k - begin
+        code = lone if node is None else node.get("", lone)
+        while code is None or not verdicts[((path[j] & 0xFFFFFF) + 1 if j else 0) << 24 | code]:
+            j -= 1
+            node = node[whole[begin + j]]
+            code = node.get("")
+        return j << 24 | code
 
     def ids(self, text: str) -> bytes:
         if not text:
@@ -280,15 +294,28 @@ class Encoder(dict):
         return b"".join([self[x] for x in parts])
 
 
-#: The tables of a Python worker live on from task to task; they hold nothing that depends on the task.
+def _codes(path: list[int]) -> list[int]:
+    out, k = [], len(path) - 1
+    while k:
+        out.append(path[k] & 0xFFFFFF)
+        k = path[k] >> 24
+    return out[::-1]
+
+
+#: A Python worker keeps the vocabulary and the neighbours' verdicts from task to task; words are forgotten after each.
 _ENCODERS: dict[bytes, Encoder] = {}
 
 
-def encoder_of(model: bytes) -> Encoder:
+@contextmanager
+def encoder_of(model: bytes) -> Iterator[Encoder]:
     if model not in _ENCODERS:
         _ENCODERS.clear()
         _ENCODERS[model] = Encoder(Pieces(model))
-    return _ENCODERS[model]
+    encoder = _ENCODERS[model]
+    try:
+        yield encoder
+    finally:
+        encoder.forget()
 
 
 def decode_ids(pieces: Pieces, ids: Iterable[int]) -> str:
@@ -310,12 +337,12 @@ def encode(docs: DataFrame, model: str, id_col: str = "doc_id", text_col: str =
     names = [id_col, *keep]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        encoder = encoder_of(blob)
-        for batch in steps(batches, text_col):
-            found = [encoder.ids(x) if x else b"" for x in batch.column(len(names)).to_pylist()]
-            at = np.concatenate([[0], np.cumsum([len(x) // 4 for x in found])])
-            lists = pa.ListArray.from_arrays(pa.array(at, pa.int32()), pa.array(np.frombuffer(b"".join(found), np.int32)))
-            yield pa.RecordBatch.from_arrays([*(batch.column(k) for k in range(len(names))), lists, pa.array(np.diff(at), pa.int64())], names=[*names, "ids", "n_tokens"])
+        with encoder_of(blob) as encoder:
+            for batch in steps(batches, text_col):
+                found = [encoder.ids(x) if x else b"" for x in batch.column(len(names)).to_pylist()]
+                at = np.concatenate([[0], np.cumsum([len(x) // 4 for x in found])])
+                lists = pa.ListArray.from_arrays(pa.array(at, pa.int32()), pa.array(np.frombuffer(b"".join(found), np.int32)))
+                yield pa.RecordBatch.from_arrays([*(batch.column(k) for k in range(len(names))), lists, pa.array(np.diff(at), pa.int64())], names=[*names, "ids", "n_tokens"])
 
     kinds = ", ".join(f"`{c}` {docs.schema[c].dataType.simpleString()}" for c in names)
     return docs.select(*names, docs[text_col].cast("string").alias(text_col)).mapInArrow(run, f"{kinds}, ids array<int>, n_tokens long")
@@ -326,13 +353,13 @@ def decode(rows: DataFrame, model: str, ids_col: str = "ids", out_col: str = "te
     blob = open(model, "rb").read()
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        pieces = encoder_of(blob).p
-        for whole in batches:
-            for begin in range(0, whole.num_rows, 512):
-                batch = whole.slice(begin, 512)
-                lists = batch.column(batch.schema.names.index(ids_col))
-                texts = [decode_ids(pieces, x.values.to_numpy(zero_copy_only=False).tolist()) if x.is_valid else "" for x in lists]
-                yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(texts, pa.string())], names=[*batch.schema.names, out_col])
+        with encoder_of(blob) as encoder:
+            for whole in batches:
+                for begin in range(0, whole.num_rows, 512):
+                    batch = whole.slice(begin, 512)
+                    lists = batch.column(batch.schema.names.index(ids_col))
+                    texts = [decode_ids(encoder.p, x.values.to_numpy(zero_copy_only=False).tolist()) if x.is_valid else "" for x in lists]
+                    yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(texts, pa.string())], names=[*batch.schema.names, out_col])
 
     kinds = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in rows.schema)
     return rows.mapInArrow(run, f"{kinds}, `{out_col}` string")
