@@ -145,7 +145,7 @@ def brute_force(text: str | None, base_only: bool = False) -> list[tuple[str, in
 
     out = []
     for k, rule in enumerate(BASE if base_only else RULES):
-        for m in re.finditer(rule.pattern, text or ""):
+        for m in re.finditer(rule.pattern, text or "", re.ASCII):
             if _length(rule, m[0].encode()) >= rule.least:
                 out.append((m.start(), k, m.end()))
     return [(RULES[k].kind, s, e) for s, k, e in sorted(out)]
