@@ -8,12 +8,13 @@ import pandas as pd
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from ..plans.trie_local import ImplicationTrie, state_merge
 from ..spec import N, CubeSpec
 
 
-@F.udtf(returnType="bound_mask bigint")
+@F.udtf(returnType=T.StructType([T.StructField("bound_mask", T.LongType())]))
 class IntervalMasks:
     """Masks of the cells of an interval: SELECT ... FROM cube, LATERAL interval_masks(fixed_mask, implied_mask)."""
 
@@ -30,7 +31,7 @@ def register(spark: SparkSession) -> None:
     spark.udtf.register("interval_masks", IntervalMasks)
 
 
-@F.pandas_udf("double")
+@F.pandas_udf(T.DoubleType())
 def geometric_mean(v: pd.Series) -> float:
     """An example of a user's grouped measure over base rows."""
     import numpy as np
@@ -38,7 +39,7 @@ def geometric_mean(v: pd.Series) -> float:
     return float(np.exp(np.log(v[v > 0]).mean())) if (v > 0).any() else float("nan")
 
 
-@F.pandas_udf("string")
+@F.pandas_udf(T.StringType())
 def render_dim(value: pd.Series, fixed: pd.Series, implied: pd.Series) -> pd.Series:
     """A dimension's text as `IntervalCube.render` gives it, for columns that are not in a cube."""
     text = value.fillna("\\N").astype(str)
