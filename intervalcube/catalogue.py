@@ -5,6 +5,7 @@ Dimensions come out as text (null: not bound, or null itself; the masks tell whi
 
 from __future__ import annotations
 
+import uuid
 from collections.abc import Callable
 from dataclasses import replace
 from functools import cache
@@ -17,10 +18,11 @@ from .baselines import cubes as B
 from .functions import lattice
 from .functions.masks import BOUND, FIXED, IMPLIED
 from .operators import agg, join, sets, window
-from .plans import cubing, query, sqlgen, trie
+from .plans import cubing, estimate, query, sqlgen, trie
 from .plans.leaves import build_leaves, reduction_chain
 from .sources import workloads as W
-from .sources.storage import load_table
+from .sources.served import register as register_source
+from .sources.storage import load_table, shared_dir
 from .sources.workloads import Workload
 from .spec import N, CubeSpec
 from .streaming import live
@@ -79,6 +81,7 @@ _interval("interval_cube_geo_given", W.GEO, W.GEO.spec(("s_nationkey", "l_return
 _interval("interval_cube_geo_relational", W.GEO, W.GEO.spec(), "relational")
 _interval("interval_cube_geo_local", W.GEO, W.GEO.spec(), "local")
 _interval("interval_cube_geo_hybrid", W.GEO, W.GEO.spec(), "hybrid", local_rows=50)
+_interval("interval_cube_geo_waves", W.GEO, W.GEO.spec(), "hybrid", local_rows=50, waves=True)
 _interval("interval_cube_geo_declarative", W.GEO, W.GEO.spec(), "declarative")
 _interval("interval_cube_parts", W.PARTS, W.PARTS.spec())
 _interval("interval_cube_orders", W.ORDERS, W.ORDERS.spec())
@@ -240,6 +243,7 @@ def _ratio_table(spark: SparkSession, sf: str) -> DataFrame:
 
 
 _add("tuple_ratio_table", _ratio_table, lambda: " UNION ALL ".join(f"SELECT '{n}' AS workload, '{o}' AS dim_order, * FROM ({_ratio_sql(w, w.spec(None if o == 'desc' else 'asc'))}) r" for n, w in _RATIOS.items() for o in ("desc", "asc")))
+_add("estimate_orders", lambda spark, sf: estimate.intervals(W.ORDERS.base(spark, sf), W.ORDERS.spec(), fractions=(0.2, 0.4)))
 _add("cells_per_interval", lambda spark, sf: metrics.cells_per_interval(cubing.interval_cube(W.PARTS.base(spark, sf), W.PARTS.spec())), lambda: f"{sqlgen.interval_ctes(W.PARTS, W.PARTS.spec())} SELECT round(avg(1 << bit_count(implied_mask)), 6) AS mean_cells, max(1 << bit_count(implied_mask))::BIGINT AS most_cells FROM iv")
 _add("optimality_gap", lambda spark, sf: metrics.optimality_gap(W.GEO.base(spark, sf), W.GEO.spec()), lambda: f"SELECT i AS intervals, c AS classes, round(i / c, 6) AS gap FROM (SELECT count(*) AS i FROM ({sqlgen.interval_cube(W.GEO, W.GEO.spec())}) a) x, (SELECT count(*) AS c FROM ({sqlgen.closures(W.GEO, W.GEO.spec())}) b) y")
 _add("cube_stats_calls_merges", lambda spark, sf: spark.createDataFrame([metrics.local_stats(W.EXAMPLE.base(spark, sf), W.EXAMPLE.spec())]))
@@ -328,6 +332,19 @@ def _updated(spark: SparkSession, sf: str) -> DataFrame:
 
 _add("incremental_update_orders", _updated, lambda: sql_text(sqlgen.interval_cube(W.ORDERS, W.ORDERS.spec()), W.ORDERS.dims))
 
+
+
+def _served(spark: SparkSession, sf: str) -> DataFrame:
+    """A cuboid read through the data source of saved cubes."""
+    cube = _geo(spark, sf)
+    path = f"{shared_dir(spark)}/served-{uuid.uuid4().hex}"
+    cube.save(path)
+    register_source(spark)
+    return spark.read.format("interval_cube").options(path=path, dims=",".join(cube.spec.dims), cuboid="s_nationkey,l_linestatus").load().select("s_nationkey", "l_linestatus", N)
+
+
+_add("served_cuboid", _served, lambda: _grouped("s_nationkey, l_linestatus", values="count(*)::BIGINT AS n_tuples"))
+
 # ---------------------------------------------------------------- streams and windows
 
 
@@ -351,10 +368,6 @@ _add("sliding_window_counts", _sliding, lambda: "SELECT strftime(s, '%Y-%m-%d')
 
 def _streamed(spark: SparkSession, sf: str) -> DataFrame:
     """The leaf table of `events` as a stream of files, once through, equal to the batch one."""
-    import uuid
-
-    from .sources.storage import shared_dir
-
     s = CubeSpec(("user_id", "event_type"), (), order="given", resolved=True)
     schema = load_table(spark, sf, "events").schema
     stream = spark.readStream.schema(schema).option("pathGlobFilter", "events.parquet").parquet(sf)

@@ -30,7 +30,7 @@ from ..functions.masks import FIXED, IMPLIED, bit_of, has_bit, zero
 from ..sources.storage import cut
 from ..spec import N, CubeSpec
 from . import rounds_local
-from .leaves import build_leaves, constancy, constants
+from .leaves import build_leaves, constancy, constants, reduction_chain
 
 STRATEGIES = ("hybrid", "relational", "local", "declarative")
 #: Leaves of a node up to which it is finished within a task.
@@ -41,9 +41,11 @@ def output_columns(spec: CubeSpec) -> list[str]:
     return [*spec.dims, FIXED, IMPLIED, N, *(s.name for s in spec.states())]
 
 
-def interval_cube(df: DataFrame, spec: CubeSpec, strategy: str = "hybrid", local_rows: int = LOCAL_ROWS, states: bool = False) -> DataFrame:
+def interval_cube(df: DataFrame, spec: CubeSpec, strategy: str = "hybrid", local_rows: int = LOCAL_ROWS, states: bool = False, waves: bool = False) -> DataFrame:
     """The interval cube: dimensions, fixed_mask, implied_mask, n_tuples and measures (or their states).
 
+    waves: one first dimension after the other, each on leaves reduced by those before. A wave's shuffle is one copy of its
+    leaves and it can be repeated alone; without waves the first round's shuffle is a copy for each dimension.
     An empty table has an empty cube.
     """
     if strategy not in STRATEGIES:
@@ -52,7 +54,7 @@ def interval_cube(df: DataFrame, spec: CubeSpec, strategy: str = "hybrid", local
     if strategy == "declarative":
         cube = declarative(df, spec)
     else:
-        cube = from_leaves(cut(build_leaves(df, spec), "leaves"), spec, strategy, local_rows)
+        cube = from_leaves(cut(build_leaves(df, spec), "leaves"), spec, strategy, local_rows, waves)
     cube = cube if spec.having is None else cube.where(spec.having)
     return cube if states else finished(cube, spec)
 
@@ -61,7 +63,7 @@ def finished(cube: DataFrame, spec: CubeSpec) -> DataFrame:
     return cube.select(*spec.dims, FIXED, IMPLIED, N, *spec.finals())
 
 
-def from_leaves(leaves: DataFrame, spec: CubeSpec, strategy: str = "hybrid", local_rows: int = LOCAL_ROWS) -> DataFrame:
+def from_leaves(leaves: DataFrame, spec: CubeSpec, strategy: str = "hybrid", local_rows: int = LOCAL_ROWS, waves: bool = False) -> DataFrame:
     if strategy != "relational" and not rounds_local.supports(leaves, spec):
         strategy = "relational"
     root, m = constants(leaves, spec)
@@ -72,6 +74,10 @@ def from_leaves(leaves: DataFrame, spec: CubeSpec, strategy: str = "hybrid", loc
     parts = [apex(leaves, spec, root)] if spec.emit_apex else []
     if strategy == "local":
         parts.append(_in_one_task(leaves, spec, root))
+    elif waves and not root:
+        for i, part in enumerate(reduction_chain(leaves, spec, "wave")):
+            blank = [F.lit(None).cast(leaves.schema[x].dataType).alias(x) for x in spec.dims[:i]]
+            parts += rounds(part.select(*blank, *spec.dims[i:], *_states(spec)), spec, root, m, local_rows if strategy == "hybrid" else 0, first=i)
     else:
         parts += rounds(leaves, spec, root, m, local_rows if strategy == "hybrid" else 0)
     out = parts[0] if parts else leaves.limit(0)
@@ -93,16 +99,21 @@ def _states(spec: CubeSpec) -> list[str]:
     return [N, *(s.name for s in spec.states())]
 
 
-def rounds(leaves: DataFrame, spec: CubeSpec, root: int, m: int, local_rows: int) -> list[DataFrame]:
-    """Emitted intervals, as one DataFrame for each round (and one for each round's nodes finished in tasks)."""
+def rounds(leaves: DataFrame, spec: CubeSpec, root: int, m: int, local_rows: int, first: int | None = None) -> list[DataFrame]:
+    """Emitted intervals, as one DataFrame for each round (and one for each round's nodes finished in tasks).
+
+    first: only intervals whose first FIXED dimension is this one.
+    """
     out = []
     frontier = leaves.select(F.lit(0).cast("long").alias(FIXED), F.lit(root).cast("long").alias(IMPLIED), F.lit(-1).alias("last"), *spec.dims, *_states(spec))
-    if m <= local_rows:
+    if m <= local_rows and first is None:
         return [_in_buckets(frontier.withColumn("node", F.lit(0).cast("long")), spec, m, local_rows)]
     for depth in range(spec.n):
         if spec.max_dims is not None and depth >= spec.max_dims:
             break
-        rows = cut(collapse(expand(frontier, spec), spec), f"round{depth}")
+        wider = expand(frontier, spec)
+        wider = wider.where(F.col("last") == first) if first is not None and not depth else wider
+        rows = cut(collapse(wider, spec), f"round{depth}")
         nodes = cut(close(rows, spec), f"nodes{depth}")
         out.append(emit(nodes, spec))
         facts = nodes.agg(F.count_if((F.col("leaves") > 1) & (F.col("leaves") > local_rows)).alias("large"), F.coalesce(F.sum(F.when((F.col("leaves") > 1) & (F.col("leaves") <= local_rows), F.col("leaves"))), F.lit(0)).alias("small")).first()
