@@ -21,6 +21,7 @@ from pyspark.sql import SparkSession  # noqa: E402
 from intervalcube import catalogue, metrics  # noqa: E402
 from intervalcube.baselines import cubes as B  # noqa: E402
 from intervalcube.plans import cubing, query  # noqa: E402
+from intervalcube.sources import storage  # noqa: E402
 from intervalcube.sources import workloads as W  # noqa: E402
 
 
@@ -62,7 +63,7 @@ def main() -> None:
             seconds[name] = round(metrics.timed_noop(make), 3)
         except Exception as e:  # a failing query must not hide the others' times
             print(f"{name}: {str(e)[:300]}", file=sys.stderr)
-        spark.catalog.clearCache()
+        storage.discard(spark)
         print(name, seconds.get(name), file=sys.stderr, flush=True)
     total = round(sum(seconds.values()), 3)
     print(json.dumps({"metric": "total_seconds", "value": total, "unit": "sec", "queries": seconds, "sf": sf_dir.rstrip("/").rpartition("sf")[2]}), flush=True)

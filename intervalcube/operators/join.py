@@ -12,7 +12,7 @@ BROADCAST_BYTES = 32 << 20
 
 def size_estimate(df: DataFrame) -> int:
     """The optimiser's estimate of a plan's size in bytes."""
-    return int(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes().toString())
+    return int(str(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes()))
 
 
 def small(df: DataFrame) -> DataFrame:

@@ -46,14 +46,29 @@ def shared_dir(spark: SparkSession) -> str:
     return path.rstrip("/")
 
 
+#: Intermediate tables of this driver.
+_MADE: list[str] = []
+
+
 def cut(df: DataFrame, name: str) -> DataFrame:
     """Write to the shared folder and read again: later steps neither recompute nor depend on one executor."""
     spark = df.sparkSession
     path = f"{shared_dir(spark)}/{name}-{uuid.uuid4().hex}"
+    _MADE.append(path)
     df.write.option("compression", "zstd").parquet(path)
     return spark.read.schema(df.schema).parquet(path)
 
 
+def discard(spark: SparkSession) -> int:
+    """Delete this driver's intermediate tables. Results that were not written or collected yet can't be read afterwards."""
+    jvm, conf = spark._jvm, spark.sparkContext._jsc.hadoopConfiguration()
+    n = len(_MADE)
+    while _MADE:
+        where = jvm.org.apache.hadoop.fs.Path(_MADE.pop())
+        where.getFileSystem(conf).delete(where, True)
+    return n
+
+
 def sorted_by_mask(df: DataFrame, mask: str, dims: tuple[str, ...]) -> DataFrame:
     """One range of rows for each file and few files for each mask: row groups then have narrow statistics."""
     return df.repartitionByRange(mask, *dims).sortWithinPartitions(mask, *dims)
