@@ -44,6 +44,8 @@ def test_sources_and_aggregates(spark, tmp_path):
         assert storage.load_file(spark, f"file://{tmp_path}/{fmt}", fmt, base.schema).count() == 6
     assert storage.output_bytes(spark, f"file://{tmp_path}/orc") > 0
     storage.write(base, fmt="noop")
+    kept = storage.cut(base, "kept")
+    assert kept.count() == 6 and storage.discard(spark) > 0 and storage.discard(spark) == 0
     assert agg.grouping(base, [("store",), ("city", "date")], spec).count() == 3 + 5
     assert agg.header(base, "store", "city").count() == 3 and agg.pivot(agg.group(base, ("store", "date"), spec), "store", "date", "n_tuples").count() == 3
     assert agg.group_salted(base, ("city",), spec, 4, ("store",)).count() == 3
