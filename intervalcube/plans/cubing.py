@@ -193,14 +193,17 @@ def _in_buckets(frontier: DataFrame, spec: CubeSpec, total: int, local_rows: int
     n = max(1, math.ceil(total / local_rows), min(total // 500, frontier.sparkSession.sparkContext.defaultParallelism))
     schema = T.StructType([*(frontier.schema[x] for x in spec.dims), T.StructField(FIXED, T.LongType()), T.StructField(IMPLIED, T.LongType()), *(frontier.schema[x] for x in _states(spec))])
 
-    def finish(part: pa.Table) -> pa.Table:
-        return rounds_local.finish(part, spec)
+    expanded = "leaves" not in frontier.columns and total <= local_rows and n > 1
 
-    if "leaves" not in frontier.columns and total <= local_rows and n > 1:
+    def finish(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for part in rounds_local.finish(pa.Table.from_batches(list(batches)), spec, expanded):
+            yield from part.to_batches()
+
+    if expanded:
         # one small table: its units, a first FIXED dimension and value each, are independent of one another
         rows = collapse(expand(frontier.drop("node"), spec), spec)
         bucket = F.pmod(F.xxhash64(node_key(spec)), F.lit(n))
-        return rows.withColumn("bucket", bucket).groupBy("bucket").applyInArrow(lambda part: rounds_local.finish(part, spec, expanded=True), schema)
+        return rows.withColumn("bucket", bucket).groupBy("bucket").applyInArrow(finish, schema)
     return frontier.withColumn("bucket", F.pmod(F.col("node"), F.lit(n))).groupBy("bucket").applyInArrow(finish, schema)
 
 

@@ -6,6 +6,8 @@ kept as words of mixed radix; one sort for each round brings equal rows and the
 
 from __future__ import annotations
 
+from collections.abc import Iterator
+
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
@@ -14,8 +16,8 @@ from pyspark.sql import types as T
 from ..functions.masks import FIXED, IMPLIED
 from ..spec import N, CubeSpec
 
-#: Rows that one expansion may make; a larger frontier is worked off in parts, node by node.
-PART_ROWS = 2_000_000
+#: Rows that one expansion may make; a larger frontier is worked off in parts, whole nodes at a time.
+PART_ROWS = 600_000
 NUMBERS = (T.ByteType, T.ShortType, T.IntegerType, T.LongType, T.FloatType, T.DoubleType)
 
 
@@ -38,8 +40,11 @@ class _Merge:
         self.op = {"sum": np.add, "min": np.minimum, "max": np.maximum}[how]
 
 
-def finish(part: pa.Table, spec: CubeSpec, expanded: bool = False) -> pa.Table:
-    """All intervals below the nodes of a bucket. `expanded`: the rows are expanded and collapsed already."""
+def finish(part: pa.Table, spec: CubeSpec, expanded: bool = False) -> Iterator[pa.Table]:
+    """All intervals below the nodes of a bucket, part by part as they are found: memory holds the frontier, not the result.
+
+    expanded: the rows are expanded and collapsed already.
+    """
     n = spec.n
     columns = [part.column(x).combine_chunks().dictionary_encode() for x in spec.dims]
     words = [c.dictionary for c in columns]
@@ -50,7 +55,6 @@ def finish(part: pa.Table, spec: CubeSpec, expanded: bool = False) -> pa.Table:
     fixed, implied, last = (part.column(x).combine_chunks().to_numpy().astype(np.int64) for x in (FIXED, IMPLIED, "last"))
     values, known = [m.values for m in merges], [m.known for m in merges]
 
-    out: list[tuple] = []
     todo = [(fixed, implied, last, codes, values, known, expanded)]
     while todo:
         fixed, implied, last, codes, values, known, done = todo.pop()
@@ -67,10 +71,10 @@ def finish(part: pa.Table, spec: CubeSpec, expanded: bool = False) -> pa.Table:
         if not len(fixed):
             continue
         nodes, rest = _round(fixed, implied, last, codes, values, known, radix, merges, spec)
-        out.append(nodes)
+        if len(nodes[0]):
+            yield _table(nodes, spec, words, merges, names)
         if len(rest[0]):
             todo.append((*rest, False))
-    return _table(out, spec, words, radix, merges, names)
 
 
 def _take(rows, fixed, implied, last, codes, values, known):
@@ -164,15 +168,13 @@ def _round(fixed, implied, last, codes, values, known, radix, merges, spec):
     return nodes, rest
 
 
-def _table(out, spec, words, radix, merges, names) -> pa.Table:
-    if not out:
-        out = [(np.empty(0, np.int64), np.empty(0, np.int64), np.empty((0, spec.n), np.int64), [np.empty(0, np.int64)] * len(merges), [np.empty(0, bool)] * len(merges))]
+def _table(nodes, spec, words, merges, names) -> pa.Table:
+    fixed, implied, codes, totals, valid = nodes
     columns = {}
-    codes = np.concatenate([o[2] for o in out])
     for i, x in enumerate(spec.dims):
         c = codes[:, i]
         columns[x] = words[i].take(pa.array(np.where(c < len(words[i]), c, 0), mask=c >= len(words[i]))) if len(words[i]) else pa.nulls(len(c), words[i].type)
-    columns[FIXED], columns[IMPLIED] = (pa.array(np.concatenate([o[k] for o in out]), pa.int64()) for k in (0, 1))
-    for k, (name, m) in enumerate(zip(names, merges, strict=True)):
-        columns[name] = pa.array(np.concatenate([o[3][k] for o in out]), mask=~np.concatenate([o[4][k] for o in out])).cast(m.type)
+    columns[FIXED], columns[IMPLIED] = pa.array(fixed, pa.int64()), pa.array(implied, pa.int64())
+    for name, m, t, k in zip(names, merges, totals, valid, strict=True):
+        columns[name] = pa.array(t, mask=~k).cast(m.type)
     return pa.table(columns)
