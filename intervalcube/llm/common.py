@@ -4,13 +4,12 @@ from __future__ import annotations
 
 import tempfile
 import uuid
-from collections.abc import Callable, Iterator
+from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
 from pyspark.sql import DataFrame, SparkSession
-from pyspark.sql import functions as F
 
 #: A word is a run of bytes outside this set; all members are single bytes in UTF-8.
 WORD = r"[^\x20\x09-\x0D]+"
@@ -70,14 +69,12 @@ def steps(batches: Iterator[pa.RecordBatch], column: str = "text", most: int = S
             begin = end
 
 
-def over_texts(docs: DataFrame, work: Callable[[pa.RecordBatch], pa.RecordBatch], schema: str, *keep: str, text: str = "text", most: int = STEP_BYTES) -> DataFrame:
-    """Apply `work` to bounded steps of the kept columns and the text."""
-
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in steps(batches, text, most):
-            yield work(batch)
-
-    return docs.select(*keep, text).mapInArrow(run, schema)
+def given_back(rows: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """The same batches; at the task's end memory that Arrow keeps for reuse goes back to the system, as workers live on."""
+    try:
+        yield from rows
+    finally:
+        pa.default_memory_pool().release_unused()
 
 
 def mixed(x: np.ndarray) -> np.ndarray:
@@ -162,7 +159,3 @@ def distinct_rows(values: np.ndarray, at: np.ndarray) -> tuple[np.ndarray, np.nd
     parts = [np.unique(values[a:b]) for a, b in zip(at[:-1], at[1:], strict=True)]
     return (np.concatenate(parts) if parts else values[:0]), np.concatenate([[0], np.cumsum([len(p) for p in parts])]).astype(np.int64)
 
-
-def text_or_null(column) -> "F.Column":
-    """The text as a string column, whatever type it came with."""
-    return F.col(column).cast("string").alias(column)

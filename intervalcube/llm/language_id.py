@@ -19,7 +19,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import LOWER, flat, steps, stored, word_spans
+from .common import LOWER, flat, given_back, steps, stored, word_spans
 
 #: Labelled rows that the trigram tables are fitted on, as expected by hash (fewer if there are fewer), in equal shares for each language.
 SAMPLE_ROWS = 8_000
@@ -80,7 +80,7 @@ class TrigramModel:
             which, bucket = np.nonzero(table)
             yield pa.RecordBatch.from_arrays([pa.array(which.astype(np.int32)), pa.array(bucket.astype(np.int32)), pa.array(table[which, bucket])], names=["which", "bucket", "n"])
 
-        rows = drawn.mapInArrow(count, "which int, bucket int, n long").groupBy("which", "bucket").agg(F.sum("n").alias("n")).toArrow()  # languages x buckets at most
+        rows = drawn.mapInArrow(lambda b: given_back(count(b)), "which int, bucket int, n long").groupBy("which", "bucket").agg(F.sum("n").alias("n")).toArrow()  # languages x buckets at most
         table = np.zeros((1 << BUCKET_BITS, len(languages)))
         table[rows.column("bucket").to_numpy(), rows.column("which").to_numpy()] = rows.column("n").to_numpy()
         chance = (table + SMOOTHING) / (table + SMOOTHING).sum(0)
@@ -125,7 +125,7 @@ def identify(rows: DataFrame, model: TrigramModel, id_col: str, text: Column, de
             yield pa.RecordBatch.from_arrays([*(batch.column(k) for k in range(6)), lists, pa.array(best.astype(np.int32))], names=[id_col, "digest", "declared", "suffix", "host", "letters", "loglik", "best"])
 
     kind = rows.schema[id_col].dataType.simpleString()
-    seen = stored(source.mapInArrow(run, f"`{id_col}` {kind}, digest long, declared string, suffix string, host string, letters boolean, loglik array<double>, best int"), "language-evidence")
+    seen = stored(source.mapInArrow(lambda b: given_back(run(b)), f"`{id_col}` {kind}, digest long, declared string, suffix string, host string, letters boolean, loglik array<double>, best int"), "language-evidence")
     known = seen.where(F.col("best") < n_lang)
     votes = F.array(*(F.count_if(F.col("best") == k).cast("double") for k in range(n_lang))) if n_lang else F.array().cast("array<double>")
 

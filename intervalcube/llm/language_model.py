@@ -20,7 +20,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import LOWER, flat, steps, stored, word_hashes, word_spans
+from .common import LOWER, flat, given_back, steps, stored, word_hashes, word_spans
 
 #: Words whose counts all tasks hold (16 bytes each), those that are symbols, and classes of other words.
 TABLE_WORDS, SYMBOL_WORDS, CLASSES = 1 << 18, 1 << 14, 512
@@ -57,7 +57,7 @@ def word_counts(docs: DataFrame, text_col: str = "text") -> DataFrame:
             words, first, n = np.unique(hashes, return_index=True, return_counts=True)
             yield pa.RecordBatch.from_arrays([pa.array(words.view(np.int64)), pa.array(classes[first].astype(np.int32)), pa.array(n.astype(np.int64))], names=["word", "class", "n"])
 
-    parts = docs.select(F.col(text_col).cast("string").alias(text_col)).mapInArrow(run, "word long, class int, n long")
+    parts = docs.select(F.col(text_col).cast("string").alias(text_col)).mapInArrow(lambda b: given_back(run(b)), "word long, class int, n long")
     return parts.groupBy("word").agg(F.min("class").alias("class"), F.sum("n").alias("n"))
 
 
@@ -211,7 +211,7 @@ def train(coded: DataFrame, words: Words, states: int = STATES, rounds: int = RO
             used = np.flatnonzero(table.any(1))
             yield pa.RecordBatch.from_arrays([pa.array(used, pa.int64()), *(pa.array(table[used, s]) for s in range(states))], names=["symbol", *names])
 
-        counted = coded.select("symbols").mapInArrow(expect, "symbol long, " + ", ".join(f"{x} double" for x in names))
+        counted = coded.select("symbols").mapInArrow(lambda b: given_back(expect(b)), "symbol long, " + ", ".join(f"{x} double" for x in names))
         rows = counted.groupBy("symbol").agg(*(F.sum(x).alias(x) for x in names)).toArrow()  # one row a symbol
         table = np.zeros((size + states + 1, states))
         table[rows.column("symbol").to_numpy()] = np.column_stack([rows.column(x).to_numpy() for x in names])
@@ -254,7 +254,7 @@ def score(docs: DataFrame, folds: int = 7, held: int = 2, states: int = STATES,
             )
 
     kind = docs.schema[id_col].dataType.simpleString()
-    coded = rows.mapInArrow(code, f"`{id_col}` {kind}, held_out boolean, n_tokens long, n_found long, log_found double, log_class double, symbols binary, rare binary")
+    coded = rows.mapInArrow(lambda b: given_back(code(b)), f"`{id_col}` {kind}, held_out boolean, n_tokens long, n_found long, log_found double, log_class double, symbols binary, rare binary")
     coded = stored(coded.withColumn("row", F.monotonically_increasing_id()), "coded")
     model = train(coded.where(~F.col("held_out")), words, states, rounds)
 
@@ -266,7 +266,7 @@ def score(docs: DataFrame, folds: int = 7, held: int = 2, states: int = STATES,
                 pairs, n = np.unique(np.column_stack([row, raw.view(np.int64)]), axis=0, return_counts=True) if len(row) else (np.empty((0, 2), np.int64), np.empty(0, np.int64))
                 yield pa.RecordBatch.from_arrays([pa.array(pairs[:, 0].copy()), pa.array(pairs[:, 1].copy()), pa.array(n.astype(np.int64))], names=["row", "word", "n"])
 
-    rare = coded.select("row", "rare").mapInArrow(spread, "row long, word long, n long")
+    rare = coded.select("row", "rare").mapInArrow(lambda b: given_back(spread(b)), "row long, word long, n long")
     joined = rare.join(counts.select("word", F.col("n").alias("c")), "word")
     sums = joined.groupBy("row").agg(F.sum("n").alias("n_rare"), F.sum(F.col("n") * F.log10(F.col("c") + 1)).alias("log_rare"))
 
@@ -275,7 +275,7 @@ def score(docs: DataFrame, folds: int = 7, held: int = 2, states: int = STATES,
             got = log10_likelihood(model, symbols, begin, sizes)
             yield pa.RecordBatch.from_arrays([*(batch.column(k) for k in range(5)), batch.column(6), batch.column(7), pa.array(got)], names=["row", id_col, "held_out", "n_tokens", "n_found", "log_found", "log_class", "log_states"])
 
-    scored = coded.select("row", id_col, "held_out", "n_tokens", "n_found", "symbols", "log_found", "log_class").mapInArrow(follow, f"row long, `{id_col}` {kind}, held_out boolean, n_tokens long, n_found long, log_found double, log_class double, log_states double")
+    scored = coded.select("row", id_col, "held_out", "n_tokens", "n_found", "symbols", "log_found", "log_class").mapInArrow(lambda b: given_back(follow(b)), f"row long, `{id_col}` {kind}, held_out boolean, n_tokens long, n_found long, log_found double, log_class double, log_states double")
     got = scored.join(sums, "row", "left")
     log_rare = F.coalesce("log_rare", F.lit(0.0))
     return got.select(

@@ -24,7 +24,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 
-from .common import flat, steps
+from .common import flat, given_back, steps
 
 #: Bytes of one MCU: four luma blocks and two chroma blocks of 64 coefficients. Half of it is the payload's unit.
 MCU, UNIT = 384, 192
@@ -461,7 +461,7 @@ def store(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> Da
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(np.diff(at), pa.int64()), pa.array(files, pa.list_(pa.binary()))], names=[id_col, "n_bytes", "media"])
 
     kind = docs.schema[id_col].dataType.simpleString()
-    return docs.select(id_col, docs[text_col].cast("string").alias(text_col)).mapInArrow(run, f"`{id_col}` {kind}, n_bytes long, media array<binary>")
+    return docs.select(id_col, docs[text_col].cast("string").alias(text_col)).mapInArrow(lambda b: given_back(run(b)), f"`{id_col}` {kind}, n_bytes long, media array<binary>")
 
 
 def tensors(media: DataFrame, id_col: str = "doc_id", media_col: str = "media") -> DataFrame:
@@ -475,7 +475,7 @@ def tensors(media: DataFrame, id_col: str = "doc_id", media_col: str = "media")
                     yield pa.RecordBatch.from_arrays([pa.array([key.as_py()], key.type), pa.array([k], pa.int32()), pa.array([rgb.shape[0]], pa.int32()), pa.array([rgb.shape[1]], pa.int32()), pa.array([rgb.tobytes()], pa.binary())], names=[id_col, "image", "height", "width", "rgb"])
 
     kind = media.schema[id_col].dataType.simpleString()
-    return media.select(id_col, media_col).mapInArrow(run, f"`{id_col}` {kind}, image int, height int, width int, rgb binary")
+    return media.select(id_col, media_col).mapInArrow(lambda b: given_back(run(b)), f"`{id_col}` {kind}, image int, height int, width int, rgb binary")
 
 
 def summaries(media: DataFrame, id_col: str = "doc_id", media_col: str = "media") -> DataFrame:
@@ -508,7 +508,7 @@ def summaries(media: DataFrame, id_col: str = "doc_id", media_col: str = "media"
                 yield pa.RecordBatch.from_arrays([part.column(0), part.column(2), *(pa.array(c, t) for c, t in zip(cols, (pa.int64(), pa.string(), pa.int64(), pa.int64(), pa.string(), pa.string()), strict=True))], names=[id_col, "n_bytes", "payload_bytes", "payload_sha256", "tail_crc32", "media_bytes", "media_sha256", "feature"])
 
     kind = media.schema[id_col].dataType.simpleString()
-    return media.select(id_col, media_col, "n_bytes").mapInArrow(run, f"`{id_col}` {kind}, n_bytes long, payload_bytes long, payload_sha256 string, tail_crc32 long, media_bytes long, media_sha256 string, feature string")
+    return media.select(id_col, media_col, "n_bytes").mapInArrow(lambda b: given_back(run(b)), f"`{id_col}` {kind}, n_bytes long, payload_bytes long, payload_sha256 string, tail_crc32 long, media_bytes long, media_sha256 string, feature string")
 
 
 def op8_media(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -16,7 +16,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 
 from .automaton import Automaton, compile_rules, states_along
-from .common import flat, steps
+from .common import flat, given_back, steps
 
 
 @dataclass(frozen=True)
@@ -126,7 +126,7 @@ def scan(docs: DataFrame, rules: tuple[Rule, ...] = RULES, id_col: str = "doc_id
 
     assert len(order) == len(rules), "kinds must differ"
     kind = docs.schema[id_col].dataType.simpleString()
-    return docs.select(id_col, docs[text_col].cast("string").alias(text_col)).mapInArrow(run, f"`{id_col}` {kind}, found array<struct<kind:string,start:bigint,end:bigint>>")
+    return docs.select(id_col, docs[text_col].cast("string").alias(text_col)).mapInArrow(lambda b: given_back(run(b)), f"`{id_col}` {kind}, found array<struct<kind:string,start:bigint,end:bigint>>")
 
 
 def op6_secrets(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -31,7 +31,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 
-from .common import flat, steps
+from .common import flat, given_back, steps
 
 MARK = "▁"
 #: Entries of a task's tables: of words, of beginnings, and of neighbours' verdicts.
@@ -345,7 +345,7 @@ def encode(docs: DataFrame, model: str, id_col: str = "doc_id", text_col: str =
                 yield pa.RecordBatch.from_arrays([*(batch.column(k) for k in range(len(names))), lists, pa.array(np.diff(at), pa.int64())], names=[*names, "ids", "n_tokens"])
 
     kinds = ", ".join(f"`{c}` {docs.schema[c].dataType.simpleString()}" for c in names)
-    return docs.select(*names, docs[text_col].cast("string").alias(text_col)).mapInArrow(run, f"{kinds}, ids array<int>, n_tokens long")
+    return docs.select(*names, docs[text_col].cast("string").alias(text_col)).mapInArrow(lambda b: given_back(run(b)), f"{kinds}, ids array<int>, n_tokens long")
 
 
 def decode(rows: DataFrame, model: str, ids_col: str = "ids", out_col: str = "text") -> DataFrame:
@@ -362,7 +362,7 @@ def decode(rows: DataFrame, model: str, ids_col: str = "ids", out_col: str = "te
                     yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(texts, pa.string())], names=[*batch.schema.names, out_col])
 
     kinds = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in rows.schema)
-    return rows.mapInArrow(run, f"{kinds}, `{out_col}` string")
+    return rows.mapInArrow(lambda b: given_back(run(b)), f"{kinds}, `{out_col}` string")
 
 
 def op4_sentence_pieces(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -17,7 +17,7 @@ from collections.abc import Iterator
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 
-from .common import flat, steps
+from .common import flat, given_back, steps
 
 MARK = "▁"
 #: Entries of a task's table of pre-tokens; when it is full, the table starts anew.
@@ -75,7 +75,7 @@ def count_tokens(docs: DataFrame, model: str, limit: int = 4096, id_col: str = "
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(sizes[1:] - sizes[:-1], pa.int64()), pa.array(counts, pa.int64()), pa.array([n > limit for n in counts], pa.bool_())], names=[id_col, "n_bytes", "n_tokens", "over_limit"])
 
     kind = docs.schema[id_col].dataType.simpleString()
-    return docs.select(id_col, docs[text_col].cast("string").alias(text_col)).mapInArrow(run, f"`{id_col}` {kind}, n_bytes long, n_tokens long, over_limit boolean")
+    return docs.select(id_col, docs[text_col].cast("string").alias(text_col)).mapInArrow(lambda b: given_back(run(b)), f"`{id_col}` {kind}, n_bytes long, n_tokens long, over_limit boolean")
 
 
 def op2_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -21,7 +21,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from .common import flat, stored
+from .common import flat, given_back, stored
 
 #: Pivots are chosen far apart among this many rows; the floors come from the same rows.
 SAMPLE_ROWS, PIVOTS = 1024, 24
@@ -97,7 +97,7 @@ def top_k(rows: DataFrame, k: int = 5, every: int = 50, scale: int = 256, id_col
                         floors[asks] = np.partition(scores, scores.shape[1] - k, axis=1)[:, scores.shape[1] - k]
             yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(2), pa.array(vectors, pa.binary()), pa.array(far, pa.binary()), pa.array(floors, pa.int64())], names=["id", "dim", "v", "far", "floor"])
 
-    table = points.select("id", "v", "dim").mapInArrow(describe, "id long, dim int, v binary, far binary, floor long")
+    table = points.select("id", "v", "dim").mapInArrow(lambda b: given_back(describe(b)), "id long, dim int, v binary, far binary, floor long")
     n_blocks = max(1, -(-sum(counted.values()) // CANDIDATES))
     n_asks = max(1, -(-points.where(F.col("id") % every == 0).count() // QUERIES))
     block = lambda n, salt: F.pmod(F.xxhash64("id", F.lit(salt)), F.lit(n)).cast("int")
