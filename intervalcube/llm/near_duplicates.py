@@ -31,7 +31,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import LOWER, distinct_rows, flat, shingles, steps, stored, word_hashes, word_spans
+from .common import LOWER, distinct_rows, flat, given_back, shingles, steps, stored, word_hashes, word_spans
 from .components import components
 
 WIDTH = 5
@@ -45,8 +45,8 @@ STEPS_K = (1, 2, 4, 8, 16)
 BITMAP_BITS = 26
 #: Shingles that a shard of the frequency count or of the prefix lists is made for.
 SHARD_ENTRIES = 1 << 20
-#: Documents of a block of a group.
-BLOCK = 256
+#: Documents of a block of a group, and about how many shingles they have together (8 bytes each).
+BLOCK, BLOCK_SHINGLES = 256, 400_000
 
 
 def _sets(batch: pa.RecordBatch, column: int) -> tuple[np.ndarray, np.ndarray]:
@@ -77,7 +77,7 @@ def nodes(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(np.diff(at), pa.int64()), pa.array(names, pa.int64())], names=["id", "n_shingles", "node"])
 
     kind = docs.schema[id_col].dataType.simpleString()
-    return docs.select(id_col, docs[text_col].cast("string").alias(text_col)).mapInArrow(run, f"id {kind}, n_shingles long, node long")
+    return docs.select(id_col, docs[text_col].cast("string").alias(text_col)).mapInArrow(lambda b: given_back(run(b)), f"id {kind}, n_shingles long, node long")
 
 
 def _shards(values: np.ndarray, bits: int) -> np.ndarray:
@@ -141,7 +141,7 @@ def frequencies(texts: DataFrame, text_col: str, bits: int) -> Frequent:
         shard = part.column("shard")[0].as_py()
         return pa.table({"key": pa.array([shard, *keys[top].tolist()], pa.int64()), "n": pa.array([0, *n[top].tolist()], pa.int64()), "bitmap": pa.array([np.packbits(mine, bitorder="little").tobytes(), *[None] * len(top)], pa.binary())})
 
-    sent = texts.select(text_col).mapInArrow(send, "shard int, packed binary")
+    sent = texts.select(text_col).mapInArrow(lambda b: given_back(send(b)), "shard int, packed binary")
     got = sent.groupBy("shard").applyInArrow(count, "key long, n long, bitmap binary").toArrow()  # TABLE_ENTRIES rows and the bitmap at most
     keys, n = got.column("key").to_numpy(), got.column("n").to_numpy()
     several = np.zeros(1 << (BITMAP_BITS - 3), np.uint8)
@@ -214,7 +214,7 @@ def prefixes(texts: DataFrame, text_col: str, table: Frequent, bits: int) -> Dat
             if sum(n):
                 yield pa.RecordBatch.from_arrays([pa.array(np.ones(sum(n), np.int32)), pa.array(np.concatenate([h for *_, h in heavy])), pa.nulls(sum(n), pa.binary()), pa.nulls(sum(n), pa.binary()), pa.nulls(sum(n), pa.binary()), pa.array(np.repeat([h[0] for h in heavy], n), pa.int64()), pa.array(np.repeat([h[1] for h in heavy], n), pa.int32())], names=list(rows))
 
-    return texts.select(text_col).mapInArrow(run, "kind int, shard long, keys binary, owner binary, nodes binary, node long, rank int")
+    return texts.select(text_col).mapInArrow(lambda b: given_back(run(b)), "kind int, shard long, keys binary, owner binary, nodes binary, node long, rank int")
 
 
 def _list_pairs(part: pa.Table) -> pa.Table:
@@ -326,8 +326,8 @@ def join(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> Dat
     # blocks of each group, by hash
     sizes = found.groupBy("node").agg(F.min("id").alias("id"), F.min("n_shingles").alias("n_shingles"))
     member = groups.join(sizes, "node")
-    many = member.groupBy("component").agg(F.count(F.lit(1)).alias("m"))
-    blocks = F.ceil(F.col("m") / BLOCK).cast("int")
+    many = member.groupBy("component").agg(F.count(F.lit(1)).alias("m"), F.sum("n_shingles").alias("s"))
+    blocks = F.least(F.col("m"), F.greatest(F.ceil(F.col("m") / BLOCK), F.ceil(F.col("s") / BLOCK_SHINGLES))).cast("int")
     member = stored(member.join(many, "component").select("component", "node", "id", blocks.alias("blocks"), F.pmod(F.xxhash64("node"), blocks).cast("int").alias("block")), "nearby-members")
 
     wanted = member.select(F.col("id").alias("wanted")).distinct()
@@ -339,7 +339,7 @@ def join(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> Dat
             blobs = [members[a:b].tobytes() for a, b in zip(at[:-1].tolist(), at[1:].tolist(), strict=True)]
             yield pa.RecordBatch.from_arrays([pa.array([_node(members[a:b]) for a, b in zip(at[:-1].tolist(), at[1:].tolist(), strict=True)], pa.int64()), pa.array(blobs, pa.binary())], names=["node", "members"])
 
-    sets = chosen.select(text_col).mapInArrow(show, "node long, members binary").join(member, "node")
+    sets = chosen.select(text_col).mapInArrow(lambda b: given_back(show(b)), "node long, members binary").join(member, "node")
     # a block meets each later block of its group, and itself
     at = F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)).alias("other")
     meets = sets.select("component", "node", "members", "block", at)
