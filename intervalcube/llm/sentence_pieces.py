@@ -35,7 +35,7 @@ from .common import flat, given_back, steps
 
 MARK = "▁"
 #: Entries of a task's tables: of words, of beginnings, and of neighbours' verdicts.
-WORDS, BEGINNINGS, VERDICTS = 200_000, 400_000, 300_000
+WORDS, BEGINNINGS, VERDICTS = 200_000, 400_000, 600_000
 #: Longer words go through a stream.
 LONGEST_WORD = 48
 #: Positions between two looks for a common boundary.
