@@ -55,6 +55,7 @@ def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
     return query.IntervalCube.build(w.base(spark, sf_dir), w.spec()).render()
 
 
+#: Rows of the synthetic workloads of fixed size, for SQL at any size of the tables; those named `_whole` read all rows.
 SMALL_ZIPF = 5_000
 
 
@@ -99,6 +100,7 @@ for _k in (1, 2, 4, 8, 16):
     _interval(f"iceberg_sweep_geo_k{_k}", W.GEO, W.GEO.spec(min_support=_k))
 for _name, _args in {"d2": (2, 100, 1.5), "d4": (4, 100, 1.5), "d6": (6, 100, 1.5), "skew0": (6, 100, 0.0), "skew3": (6, 100, 3.0), "card10": (6, 10, 1.5), "card1000": (6, 1000, 1.5)}.items():
     _interval(f"interval_cube_zipf_{_name}", _zipf(*_args), _zipf(*_args).spec())
+    _interval(f"interval_cube_zipf_{_name}_whole", W.zipf(*_args), W.zipf(*_args).spec())
 for _t in ("conversations", "pages", "benchmark", "embeddings"):
     _interval(f"interval_cube_{_t}", W.misc(_t), W.misc(_t).spec())
 
@@ -273,6 +275,16 @@ _SWEEPS = {
 for _name, _points in _SWEEPS.items():
     _add(_name, _sweep(_points), lambda p=_points: _sweep_sql(p))
 
+#: The experiments' own parameters over all rows; SQL only where DuckDB needs seconds.
+_WHOLE_SWEEPS = {
+    "effectiveness_sweep_whole": {f"dims{d}": W.zipf(d, 100, 1.5) for d in W.EFFECTIVENESS},
+    "skew_sweep_whole": {f"zipf{t}": W.zipf(6, 100, t) for t in W.SKEW},
+    "sparsity_sweep_whole": {f"card{c}": W.zipf(6, c, 1.5) for c in W.SPARSITY},
+    "scale_sweep_whole": {f"share{k}of{W.SHARES}": W.zipf(10, c, 1.5, share=k) for k, c in W.SCALE},
+}
+for _name, _points in _WHOLE_SWEEPS.items():
+    _add(_name, _sweep(_points), (lambda p=_points: _sweep_sql(p)) if _name.startswith("skew") else None)
+
 
 def _weather_counts(spark: SparkSession, sf: str) -> DataFrame:
     """Rows of each cuboid and what they are stored as; the whole workload, both orders' measures by `tuple_ratio`."""
