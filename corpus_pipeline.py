@@ -26,12 +26,15 @@ def lines(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Of each component of similar documents the one with the least id stays; equal ids are one document."""
-    found = near_duplicates.join(docs)
-    gone = found.where(~F.col("doc_id").eqNullSafe(F.col("component_id"))).select(F.col("doc_id").alias("__id")).distinct()
-    kept = docs.join(gone, F.col("doc_id").eqNullSafe(F.col("__id")), "left_anti").select(*docs.columns)
+    """Of each component of similar documents the row with the least id stays; equal ids with equal texts are one document."""
+    found = near_duplicates.linked_rows(docs)
+    first = F.col("doc_id").eqNullSafe(F.col("first.id")) & (F.col("digest") == F.col("first.digest"))
+    gone = found.where(~first).select(F.col("doc_id").alias("__id"), F.col("digest").alias("__digest")).distinct()
+    own = docs.withColumn("__own", F.xxhash64("text"))
+    kept = own.join(gone, F.col("doc_id").eqNullSafe(F.col("__id")) & (F.col("__own") == F.col("__digest")), "left_anti")
+    # where no id repeats there is nothing to drop, and texts need no shuffle
     repeats = not docs.groupBy("doc_id").count().where("count > 1").isEmpty()
-    return kept.dropDuplicates(["doc_id"]) if repeats else kept
+    return (kept.dropDuplicates(["doc_id", "__own"]) if repeats else kept).select(*docs.columns)
 
 
 def sources(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

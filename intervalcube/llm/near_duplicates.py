@@ -68,16 +68,17 @@ def _required(n: np.ndarray) -> np.ndarray:
 
 
 def nodes(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
-    """(id, n_shingles, node): the node is a hash of the set, null if it is empty."""
+    """(id, digest, n_shingles, node): the digest is the text's, the node is a hash of the set, null if it is empty."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in steps(batches, text_col):
-            members, at = _sets(batch, 1)
+            members, at = _sets(batch, 2)
             names = [_node(members[a:b]) if b > a else None for a, b in zip(at[:-1].tolist(), at[1:].tolist(), strict=True)]
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(np.diff(at), pa.int64()), pa.array(names, pa.int64())], names=["id", "n_shingles", "node"])
+            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(np.diff(at), pa.int64()), pa.array(names, pa.int64())], names=["id", "digest", "n_shingles", "node"])
 
     kind = docs.schema[id_col].dataType.simpleString()
-    return docs.select(id_col, docs[text_col].cast("string").alias(text_col)).mapInArrow(lambda b: given_back(run(b)), f"id {kind}, n_shingles long, node long")
+    text = docs[text_col].cast("string")
+    return docs.select(id_col, F.xxhash64(text).alias("digest"), text.alias(text_col)).mapInArrow(lambda b: given_back(run(b)), f"id {kind}, digest long, n_shingles long, node long")
 
 
 def _shards(values: np.ndarray, bits: int) -> np.ndarray:
@@ -300,10 +301,10 @@ def _verify(part: pa.Table) -> pa.Table:
     return pa.table({"x": pa.array(x, pa.int64()), "y": pa.array(y, pa.int64())})
 
 
-def join(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """One row per input row: id, n_shingles, component_id.
+def linked_rows(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """One row per input row: id, digest (of the text), n_shingles, first.
 
-    component_id is the least id that links reach, the row's own included; ids that are null are never the
+    first is the (id, digest) of the component's row with the least id, then digest, by which its rows can be told apart where ids repeat. Its id is the least id that links reach, the row's own included; ids that are null are never the
     least unless a component has no other. Rows whose text is null or has no words have 0 shingles and
     are linked with nothing: their component is their own id. Rows may repeat. Further columns are not
     read. An empty table gives an empty result.
@@ -348,12 +349,18 @@ def join(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> Dat
     links = meets.groupBy("component", "low", "high").applyInArrow(_verify, "x long, y long")
     linked = components(links, "x", "y", "nearby-links").select("node", F.col("component").alias("group"))
 
-    least = found.join(linked, "node").groupBy("group").agg(F.min("id").alias("least"))
+    row = F.struct(F.col("id").isNull().alias("last"), "id", "digest")
+    least = found.join(linked, "node").groupBy("group").agg(F.min(row).alias("least"))
     by_node = linked.join(least, "group").select("node", "least")
-    alone = found.groupBy("node").agg(F.min("id").alias("own"))
-    named = alone.join(by_node, "node", "left").select("node", F.coalesce("least", "own").alias("component_id"))
+    alone = found.groupBy("node").agg(F.min(row).alias("own"))
+    named = alone.join(by_node, "node", "left").select("node", F.coalesce("least", "own").alias("first"))
     out = every.join(named, "node", "left")
-    return out.select(F.col("id").alias(id_col), "n_shingles", F.when(F.col("node").isNull(), F.col("id")).otherwise(F.col("component_id")).alias("component_id"))
+    return out.select(F.col("id").alias(id_col), "digest", "n_shingles", F.when(F.col("node").isNull(), row).otherwise(F.col("first")).alias("first"))
+
+
+def join(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """One row per input row: id, n_shingles, component_id, the id of `linked_rows`' first."""
+    return linked_rows(docs, id_col, text_col).select(id_col, "n_shingles", F.col("first.id").alias("component_id"))
 
 
 def op3_near_duplicates(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -71,3 +71,16 @@ def test_stages(spark, sf):
 
 def test_run(spark, sf):
     assert C.run(spark, sf).count() > 0 and [n for n, _ in C.STAGES] == ["language_id", "line_dedup", "near_duplicates", "mixing", "sentence_pieces"]
+
+
+def test_near_copies_where_ids_repeat(spark, sf):
+    words = lambda a: " ".join(f"w{a}x{k}" for k in range(60))
+    one, two, other = words(1), words(2), words(3)
+    near = two + " more"
+    # (id, text): a clean text of an id whose other text has a copy, null ids, near texts of one id, identical rows
+    rows = [(9, one), (9, two), (5, near), (None, other), (None, near), (None, words(4)), (7, words(5)), (7, words(5) + " more"), (8, words(6)), (8, words(6)), (8, None), (8, None)]
+    docs = spark.createDataFrame([(i, t, "en", "s", 1) for i, t in rows], "doc_id long, text string, lang string, source string, n_chars long")
+    got = sorted(((r.doc_id, r.text) for r in C.near_copies(spark, docs, sf).collect()), key=str)
+    seven = [x for x in got if x[0] == 7]
+    assert len(seven) == 1 and seven[0] in rows
+    assert sorted((x for x in got if x[0] != 7), key=str) == sorted([(9, one), (5, near), (None, other), (None, words(4)), (8, words(6)), (8, None)], key=str)
