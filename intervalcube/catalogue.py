@@ -287,7 +287,7 @@ for _name, _points in _WHOLE_SWEEPS.items():
 
 
 def _weather_counts(spark: SparkSession, sf: str) -> DataFrame:
-    """Rows of each cuboid and what they are stored as; the whole workload, both orders' measures by `tuple_ratio`."""
+    """Rows of each cuboid over seven of the nine dimensions, in one order, for SQL; `interval_cube_weather_*` have all nine."""
     s = replace(W.WEATHER.spec(), dims=W.WEATHER.dims[:5] + W.WEATHER.dims[7:])
     cube = cubing.interval_cube(W.WEATHER.base(spark, sf), s)
     return lattice.interval_cells(cube.select(*s.dims, FIXED, IMPLIED, N), s).groupBy(BOUND).agg(F.count(F.lit(1)).cast("long").alias("cells"), F.sum(N).cast("long").alias("tuples"))
@@ -300,6 +300,21 @@ def _weather_sql() -> str:
 
 _add("weather_like_counts", _weather_counts, _weather_sql)
 
+# all nine dimensions; no SQL, as DuckDB would join millions of cells nine times
+for _order in ("desc", "asc"):
+    _add(f"interval_cube_weather_{_order}", lambda spark, sf, o=_order: as_text(cubing.interval_cube(W.WEATHER.base(spark, sf), W.WEATHER.spec(None if o == "desc" else o)), W.WEATHER.dims))
+
+
+def _weather_ratio(spark: SparkSession, sf: str) -> DataFrame:
+    out = None
+    for order in ("desc", "asc"):
+        row = metrics.tuple_ratio(cubing.interval_cube(W.WEATHER.base(spark, sf), W.WEATHER.spec(None if order == "desc" else order))).select(F.lit("weather_like").alias("workload"), F.lit(order).alias("dim_order"), "intervals", "cells", "tuple_ratio")
+        out = row if out is None else out.unionByName(row)
+    return out
+
+
+_add("tuple_ratio_weather", _weather_ratio)
+
 
 # ---------------------------------------------------------------- using a cube
 

@@ -33,3 +33,14 @@ def test_sweeps_have_all_points(spark, far):
     assert all(len(w.dims) == 10 for w in catalogue._WHOLE_SWEEPS["scale_sweep_whole"].values())
     assert [w.base(spark, path).count() for w in catalogue._WHOLE_SWEEPS["scale_sweep_whole"].values()] == [20, 40, 60, 80, 100]
     assert all(con.sql(f"SELECT count(*) FROM ({w.sql}) t").fetchall() == [(20 * k,)] for k, w in enumerate(catalogue._WHOLE_SWEEPS["scale_sweep_whole"].values(), 1))
+
+
+def test_weather_has_nine_dimensions_in_both_orders(spark, sf, duck):
+    """Intervals against those that DuckDB gives for `sqlgen.interval_ctes` (25 s an order at sf0.001), cells against its full cube."""
+    got = {r.dim_order: r for r in catalogue.QUERIES["tuple_ratio_weather"](spark, sf).collect()}
+    (cells,) = duck.sql(f"SELECT count(*) FROM (SELECT 1 FROM ({W.WEATHER.sql}) t GROUP BY CUBE ({', '.join(W.WEATHER.dims)})) c").fetchall()[0]
+    assert got["desc"].cells == got["asc"].cells == cells
+    assert got["desc"].intervals == 161_224 and got["asc"].intervals == 641_674
+    for order in ("desc", "asc"):
+        cube = catalogue.QUERIES[f"interval_cube_weather_{order}"](spark, sf)
+        assert set(W.WEATHER.dims) <= set(cube.columns) and cube.count() == got[order].intervals
