@@ -28,8 +28,8 @@ BUCKET_BITS, SMOOTHING = 15, 0.02
 MOST_TRIGRAMS = 300
 #: Pseudo-rows by which a parent's prior weighs in its children's.
 PARENT_WEIGHT = 20.0
-#: Languages at most (the commonest labels), and hosts whose priors are sent to all tasks (else a join).
-MOST_LANGUAGES, BROADCAST_HOSTS = 64, 50_000
+#: Numbers (hosts by languages) up to which hosts' priors are sent to all tasks (else a join).
+BROADCAST_PRIORS = 3_200_000
 UNKNOWN = "und"
 
 
@@ -62,25 +62,24 @@ class TrigramModel:
 
     @classmethod
     def fit(cls, labelled: DataFrame, text_col: str, label_col: str, id_col: str) -> TrigramModel:
-        sizes = labelled.where(F.col(label_col).isNotNull()).groupBy(label_col).count().orderBy(F.desc("count"), label_col).limit(MOST_LANGUAGES).collect()
-        languages = sorted(str(r[label_col]) for r in sizes)
+        named = labelled.select(primary(F.col(label_col)).alias("label"), F.col(text_col).cast("string").alias("text"), F.col(id_col).alias("id")).where("label is not null")
+        sizes = named.groupBy("label").count().collect()  # one row a language
+        languages = sorted(r["label"] for r in sizes)
         if not languages:
             return cls([], np.zeros((1 << BUCKET_BITS, 1)))
-        share = {str(r[label_col]): min(1.0, SAMPLE_ROWS / len(languages) / r["count"]) for r in sizes}
-        limit = F.element_at(F.create_map(*(x for k, v in share.items() for x in (F.lit(k), F.lit(v)))), F.col(label_col).cast("string"))
-        drawn = labelled.where(F.pmod(F.xxhash64(id_col, F.lit(17)), F.lit(1 << 20)) < limit * (1 << 20)).select(F.col(label_col).cast("string").alias("label"), F.col(text_col).cast("string").alias("text"))
+        share = {r["label"]: min(1.0, SAMPLE_ROWS / len(languages) / r["count"]) for r in sizes}
+        limit = F.element_at(F.create_map(*(x for k, v in share.items() for x in (F.lit(k), F.lit(v)))), F.col("label"))
+        drawn = named.where(F.pmod(F.xxhash64("id", F.lit(17)), F.lit(1 << 20)) < limit * (1 << 20)).select("label", "text")
         place = {x: k for k, x in enumerate(languages)}
 
         def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-            table = np.zeros((len(languages), 1 << BUCKET_BITS), np.int64)
             for batch in steps(batches):
                 buckets, offsets = _buckets(*flat(batch.column(1)))
-                owner = np.repeat([place[x] for x in batch.column(0).to_pylist()], np.diff(offsets))
-                table += np.bincount(owner * (1 << BUCKET_BITS) + buckets, minlength=table.size).reshape(table.shape)
-            which, bucket = np.nonzero(table)
-            yield pa.RecordBatch.from_arrays([pa.array(which.astype(np.int32)), pa.array(bucket.astype(np.int32)), pa.array(table[which, bucket])], names=["which", "bucket", "n"])
+                owner = np.repeat(np.array([place[x] for x in batch.column(0).to_pylist()], np.int64), np.diff(offsets))
+                keys, n = np.unique(owner << BUCKET_BITS | buckets, return_counts=True)
+                yield pa.RecordBatch.from_arrays([pa.array((keys >> BUCKET_BITS).astype(np.int32)), pa.array((keys & ((1 << BUCKET_BITS) - 1)).astype(np.int32)), pa.array(n.astype(np.int64))], names=["which", "bucket", "n"])
 
-        rows = drawn.mapInArrow(lambda b: given_back(count(b)), "which int, bucket int, n long").groupBy("which", "bucket").agg(F.sum("n").alias("n")).toArrow()  # languages x buckets at most
+        rows = drawn.mapInArrow(lambda b: given_back(count(b)), "which int, bucket int, n long").groupBy("which", "bucket").agg(F.sum("n").alias("n")).toArrow()  # trigrams of the sample at most
         table = np.zeros((1 << BUCKET_BITS, len(languages)))
         table[rows.column("bucket").to_numpy(), rows.column("which").to_numpy()] = rows.column("n").to_numpy()
         chance = (table + SMOOTHING) / (table + SMOOTHING).sum(0)
@@ -127,41 +126,48 @@ def identify(rows: DataFrame, model: TrigramModel, id_col: str, text: Column, de
     kind = rows.schema[id_col].dataType.simpleString()
     seen = stored(source.mapInArrow(lambda b: given_back(run(b)), f"`{id_col}` {kind}, digest long, declared string, suffix string, host string, letters boolean, loglik array<double>, best int"), "language-evidence")
     known = seen.where(F.col("best") < n_lang)
-    votes = F.array(*(F.count_if(F.col("best") == k).cast("double") for k in range(n_lang))) if n_lang else F.array().cast("array<double>")
+    # (best, n) pairs of a group as the votes of all languages: tables are grouped by language, expressions do not grow with their number
+    pairs = F.map_from_entries(F.collect_list(F.struct("best", F.col("n").cast("double"))))
+    votes = F.transform(F.sequence(F.lit(0), F.lit(max(n_lang - 1, 0))), lambda k: F.coalesce(F.element_at(F.col("pairs"), k), F.lit(0.0)))
+    counted = lambda df, *by: df.groupBy(*by, "best").agg(F.sum("n").alias("n"))
 
     # how each language is declared, and which suffixes it has: bounded tables of the values that name languages, others together
     named = lambda c: F.when(F.col(c).isin(*languages), F.col(c)).otherwise(F.when(F.col(c).isNotNull(), "*")) if n_lang else null
     trust = {}
     for c in ("declared", "suffix"):
-        got = known.where(F.col(c).isNotNull()).groupBy(named(c).alias("v")).agg(votes.alias("n")).collect()
-        table = {r["v"]: np.array(r["n"]) for r in got}
-        total = sum(table.values(), np.zeros(n_lang))
+        got = known.where(F.col(c).isNotNull()).groupBy(named(c).alias("v"), "best").count().collect()  # languages by languages at most
+        counts = {v: np.zeros(n_lang) for v in [*languages, "*"]}
+        for r in got:
+            counts[r["v"]][r["best"]] = r["count"]
+        total = sum(counts.values(), np.zeros(n_lang))
         # pseudo-rows: a value that names a language is its own four times in five
         guess = lambda v: np.array([0.8 if v == x else 0.2 / max(1, n_lang) for x in languages])
-        trust[c] = {v: np.log((table.get(v, np.zeros(n_lang)) + 10 * guess(v)) / (total + 10)).tolist() for v in [*languages, "*"]}
+        trust[c] = {v: np.log((n + 10 * guess(v)) / (total + 10)).tolist() for v, n in counts.items()}
 
     # priors: all rows, then domains (the last two parts of a host), then hosts
-    total = np.array(known.agg(votes.alias("n")).first()["n"] or [0.0] * n_lang)
+    total = np.zeros(n_lang)
+    for r in known.groupBy("best").count().collect():
+        total[r["best"]] = r["count"]
     root = ((total + 1) / (total.sum() + n_lang)).tolist() if n_lang else []
     domain = F.when(F.col("host").isNotNull(), F.substring_index("host", ".", -2))
-    by_host = known.where(F.col("host").isNotNull()).groupBy("host").agg(votes.alias("n"))
-    by_domain = by_host.groupBy(domain.alias("domain")).agg(*(F.sum(F.col("n")[k]).alias(f"d{k}") for k in range(n_lang))) if n_lang else None
+    by_host = known.where(F.col("host").isNotNull()).groupBy("host", "best").agg(F.count(F.lit(1)).alias("n")).withColumn("domain", domain)
     smooth = lambda n, parent: F.zip_with(n, parent, lambda a, p: (a + PARENT_WEIGHT * p) / (F.aggregate(n, F.lit(0.0), lambda s, x: s + x) + PARENT_WEIGHT))
-    above = F.array(*map(F.lit, root))
+    above = F.lit(root) if n_lang else F.array().cast("array<double>")
     if n_lang:
-        domains = by_domain.select("domain", smooth(F.array(*(F.col(f"d{k}") for k in range(n_lang))), above).alias("parent"))
-        hosts = stored(by_host.withColumn("domain", domain).join(domains, "domain").select("host", smooth(F.col("n"), F.col("parent")).alias("prior")), "language-hosts")
-        few = hosts.count() <= BROADCAST_HOSTS
+        domains = counted(by_host, "domain").groupBy("domain").agg(pairs.alias("pairs")).select("domain", smooth(votes, above).alias("parent"))
+        each = by_host.groupBy("host", "domain").agg(pairs.alias("pairs")).select("host", "domain", votes.alias("n"))
+        hosts = stored(each.join(domains, "domain").select("host", smooth(F.col("n"), F.col("parent")).alias("prior")), "language-hosts")
+        few = hosts.count() * n_lang <= BROADCAST_PRIORS
         seen = seen.join(F.broadcast(hosts) if few else hosts, "host", "left")
     else:
         seen = seen.withColumn("prior", F.lit(None).cast("array<double>"))
 
     def table(c: str) -> Column:
-        if not n_lang:
-            return F.array().cast("array<double>")
-        picks = [F.when(named(c) == v, F.array(*map(F.lit, trust[c][v]))) for v in [*languages, "*"]]
-        return F.coalesce(*picks, F.array(*[F.lit(0.0)] * n_lang))
+        return F.coalesce(F.col(f"{c}_trust"), F.array_repeat(F.lit(0.0), n_lang))
 
+    for c in ("declared", "suffix"):
+        facts = rows.sparkSession.createDataFrame(list(trust[c].items()), f"{c}_value string, {c}_trust array<double>")  # languages by languages
+        seen = seen.join(F.broadcast(facts), named(c) == F.col(f"{c}_value"), "left")
     said = F.zip_with(F.zip_with(table("declared"), table("suffix"), lambda a, b: a + b), F.transform(F.coalesce("prior", above), lambda p: F.log(p)), lambda a, b: a + b)
     # a row of no known language is declared at random and as rare as one row in a hundred
     none = F.lit(math.log(0.01)) + F.when(F.col("declared").isNotNull(), math.log(1 / (n_lang + 1))).otherwise(0.0) + F.when(F.col("suffix").isNotNull(), math.log(1 / (n_lang + 1))).otherwise(0.0)

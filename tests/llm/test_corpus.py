@@ -178,3 +178,18 @@ def test_language_id(spark, sf):
     assert len(found) == 6 and sum(r.keep for r in found) == 2 and {r.language for r in found if not r.keep} == {"und"}
     assert language_id.documents_language(spark, docs.limit(0)).count() == 0
     assert language_id.language_of_pages(spark, sf).where("keep").count() > 0
+
+
+def test_more_languages_than_a_fixed_limit(spark):
+    rng = random.Random(5)
+    names = [a + b for a in "abcdefgh" for b in "pqrstuvwx"][:70]
+    words = {x: ["".join(rng.choice("abcdefghijklmnopqrstuvwxyz") for _ in range(6)) for _ in range(12)] for x in names}
+    # labels in several forms, the last languages rarer than the others
+    forms = lambda x, k: (x, x.upper(), f"{x}-US")[k % 3]
+    rows = [(100 * i + k, " ".join(rng.choice(words[x]) for _ in range(60)), forms(x, k), f"host{k}") for i, x in enumerate(names) for k in range(6 if i < 60 else 3)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, lang string, source string")
+    model = language_id.TrigramModel.fit(docs, "text", "lang", "doc_id")
+    assert model.languages == sorted(names)
+    got = language_id.documents_language(spark, docs).collect()
+    want = {i: x.lower()[:2] for i, _, x, _ in rows}
+    assert len(got) == len(rows) and all(r.language == want[r.doc_id] and r.keep for r in got)
