@@ -219,7 +219,11 @@ def prefixes(texts: DataFrame, text_col: str, table: Frequent, bits: int) -> Dat
 
 
 def _list_pairs(part: pa.Table) -> pa.Table:
-    """Pairs of one shard's lists with how many matches they have here and how many they need."""
+    """Pairs of one shard's lists with how many matches they have here and how many they need.
+
+    A list of more than FREQUENT sets is one that the table had no room for: each of its sets is paired with the smallest only,
+    as matched as it needs to be, so that the group has them all and rows stay in proportion to entries.
+    """
     keys, who, facts, base = [], [], [], 0
     for k, o, f in zip(part.column("keys").to_pylist(), part.column("owner").to_pylist(), part.column("nodes").to_pylist(), strict=True):
         keys.append(np.frombuffer(k, np.uint32))
@@ -234,7 +238,14 @@ def _list_pairs(part: pa.Table) -> pa.Table:
     key, node = entries >> np.uint64(32), (entries & np.uint64(0xFFFFFFFF)).astype(np.int64)
     edges = np.flatnonzero(np.concatenate([[True], key[1:] != key[:-1]])) if len(key) else np.empty(0, np.int64)
     length = np.diff(np.concatenate([edges, [len(key)]]))
-    keep = length > 1
+    long = length > FREQUENT
+    owner = np.repeat(np.arange(len(length)), length)
+    by_size = np.lexsort((node, size[node], owner)) if long.any() else np.empty(0, np.int64)
+    leader = node[by_size[edges[long]]] if long.any() else np.empty(0, np.int64)
+    inside = long[owner]
+    star_x, star_y = node[inside], np.repeat(leader, length[long])
+    stars = np.unique(np.column_stack([star_x, star_y])[star_x != star_y], axis=0)
+    keep = (length > 1) & ~long
     begin, length = edges[keep], length[keep]
     found = []
     # entry i of a list with entry i + gap, for all lists at once
@@ -248,7 +259,10 @@ def _list_pairs(part: pa.Table) -> pa.Table:
         found.append(a[near].astype(np.uint64) << np.uint64(32) | b[near].astype(np.uint64))
     pairs, n = np.unique(np.concatenate(found), return_counts=True) if found else (np.empty(0, np.uint64), np.empty(0, np.int64))
     a, b = (pairs >> np.uint64(32)).astype(np.int64), (pairs & np.uint64(0xFFFFFFFF)).astype(np.int64)
-    return pa.table({"x": pa.array(names[a]), "y": pa.array(names[b]), "n": pa.array(n.astype(np.int64)), "need": pa.array(np.minimum(need[a], need[b]))})
+    enough = np.minimum(need[stars[:, 0]], need[stars[:, 1]])
+    a, b = np.concatenate([a, stars[:, 0]]), np.concatenate([b, stars[:, 1]])
+    n, least = np.concatenate([n.astype(np.int64), enough]), np.concatenate([np.minimum(need[a[: len(n)]], need[b[: len(n)]]), enough])
+    return pa.table({"x": pa.array(names[a]), "y": pa.array(names[b]), "n": pa.array(n), "need": pa.array(least)})
 
 
 def _verify(part: pa.Table) -> pa.Table:

@@ -193,3 +193,19 @@ def test_more_languages_than_a_fixed_limit(spark):
     got = language_id.documents_language(spark, docs).collect()
     want = {i: x.lower()[:2] for i, _, x, _ in rows}
     assert len(got) == len(rows) and all(r.language == want[r.doc_id] and r.keep for r in got)
+
+
+def test_long_lists_beyond_the_table(spark, monkeypatch):
+    import numpy as np
+    import pyarrow as pa
+
+    # one shingle in 500 sets and one in 3: links to a leader, and pairs
+    key, owner = np.array([7] * 500 + [9] * 3, np.uint32), np.array([*range(500), 10, 11, 12], np.uint16)
+    facts = np.column_stack([np.arange(500) + 1000, np.full(500, 60), np.full(500, 2)]).astype(np.int64)
+    got = near_duplicates._list_pairs(pa.table({"keys": [key.tobytes()], "owner": [owner.tobytes()], "nodes": [facts.tobytes()]})).to_pylist()
+    links = [r for r in got if r["n"] >= r["need"]]
+    assert len(got) <= 499 + 3 and len({r["x"] for r in links} | {r["y"] for r in links}) == 500
+    monkeypatch.setattr(near_duplicates, "TABLE_ENTRIES", 16)
+    rows = near_rows(2, 300, 0.12)
+    got = {r.doc_id: (r.n_shingles, r.component_id) for r in near_duplicates.join(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    assert got == brute_components(rows)
