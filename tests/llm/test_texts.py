@@ -6,6 +6,7 @@ import zlib
 
 import numpy as np
 from intervalcube import _tokenizer_assets
+import pyarrow as pa
 import pytest
 import sentencepiece
 
@@ -57,6 +58,49 @@ def test_streaming_window_is_bounded():
         assert pieces.of(codes) == library.encode(text) and stream.widest < 300
 
 
+def test_windows_side_by_side(monkeypatch):
+    """Long and short texts together: windows commit, go on, and give what the library gives; so do lone ones."""
+    model = open(MODEL, "rb").read()
+    library = sentencepiece.SentencePieceProcessor(model_proto=model)
+    rng = random.Random(8)
+    texts = ["".join(rng.choice("abcdefghijklmnopqrstuvwxyzABC0123") for _ in range(rng.choice([1, 5, 63, 64, 65, 128, 700]))) for _ in range(150)] + ["é" * 200, "a" * 1000, "日本" * 90, "the " * 300, "  x  ", "", None]
+    for few in (32, 0):
+        monkeypatch.setattr(sentence_pieces, "FEW", few)
+        encoder = sentence_pieces.Encoder(sentence_pieces.Pieces(model))
+        ids, at = encoder.batch(pa.array(texts, pa.string()))
+        assert [ids[a:b].tolist() for a, b in zip(at[:-1], at[1:], strict=True)] == [library.encode(x or "") for x in texts]
+    monkeypatch.setattr(sentence_pieces, "VERDICTS", 50)
+    small = sentence_pieces.Encoder(sentence_pieces.Pieces(model))
+    assert (small.batch(pa.array(texts, pa.string()))[0] == ids).all()
+
+
+def test_unigram_side_by_side_is_as_good_as_alone():
+    pieces = sentence_pieces.Pieces(open(MODEL, "rb").read())
+    pieces.byte_pair = False
+    rng = random.Random(6)
+    texts = ["▁" + "".join(rng.choice(["th", "e", "ing", "r", "tion", "日", "q"]) for _ in range(rng.randint(1, 90))) for _ in range(60)]
+    encoder = sentence_pieces.Encoder(pieces)
+    codes, of = encoder.search(np.concatenate([sentence_pieces._code_points(x) for x in texts]), np.cumsum([0, *map(len, texts)]))
+    worth = lambda cs: sum(pieces.worth[c] if c < len(pieces.worth) else pieces.least for c in cs)
+    for i, text in enumerate(texts):
+        stream = sentence_pieces.Stream(pieces)
+        alone = stream.feed(text) + stream.finish()
+        mine = codes[of[i] : of[i + 1]].tolist()
+        assert "".join(pieces.string(c) for c in mine) == text and abs(worth(mine) - worth(alone)) < 1e-6
+
+
+def test_sentence_pieces_columns(spark, texts):
+    df = table(spark, texts)  # null and repeated ids
+    rows = sentence_pieces.encode(df.withColumn("text2", df["text"]), MODEL, text_col="text2", keep=("text",))
+    back = sentence_pieces.decode(rows, MODEL)  # its own text replaces the column of that name
+    assert back.columns == ["doc_id", "ids", "n_tokens", "text"] and back.count() == len(texts) + 1
+    assert sorted(r.text for r in back.collect()) == sorted((x or "").replace("▁", " ") for x in [*texts, texts[1]])
+    with pytest.raises(ValueError):
+        sentence_pieces.encode(df, MODEL, keep=("n_tokens",))
+    odd = spark.createDataFrame([(1, [230, None, 10**6, -4]), (2, None), (3, [])], "doc_id long, ids array<int>")
+    assert {r.doc_id: r.text for r in sentence_pieces.decode(odd, MODEL).collect()} == {1: "\ufffd" if sentence_pieces.Pieces(open(MODEL, "rb").read()).forms[230] >= b"\x80" else sentence_pieces.Pieces(open(MODEL, "rb").read()).forms[230].decode().removeprefix(" "), 2: "", 3: ""}
+
+
 def test_unigram_viterbi_is_optimal():
     pieces = sentence_pieces.Pieces(open(MODEL, "rb").read())
     pieces.byte_pair = False
