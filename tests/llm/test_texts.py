@@ -37,6 +37,29 @@ def test_token_counts(spark, texts):
     assert token_counts.count_tokens(df.limit(0), MODEL).count() == 0
 
 
+def test_pre_tokens_are_counted_once(spark, texts, monkeypatch):
+    """A shard has every bundle's entries of its pre-tokens, and the library is asked once for each distinct one."""
+    monkeypatch.setattr(token_counts, "BUNDLE_BYTES", 2000)
+    df = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string").repartition(3)
+    blob = open(MODEL, "rb").read()
+    sent = token_counts.bundled(df, blob, "doc_id", "text", 4).cache()
+    words = []
+    for r in sent.where("kind = 1").collect():
+        lengths, data = token_counts._spread(r.words, r["size"], r.n)
+        ends = np.cumsum(lengths).tolist()
+        words += [(r.shard, data[a:b].tobytes(), r.bundle) for a, b in zip([0, *ends[:-1]], ends, strict=True)]
+    assert len({b for *_, b in words}) > 5 and len({w for _, w, _ in words}) < len(words)
+    assert len({(s, w) for s, w, _ in words}) == len({w for _, w, _ in words}) and len(set(words)) == len(words)
+    assert sent.where("kind = 0").count() == len(texts)
+    library = sentencepiece.SentencePieceProcessor(model_file=MODEL)
+    for r in token_counts.count_tokens(df, MODEL).collect():
+        assert r.n_tokens == len(library.encode(texts[r.doc_id] or ""))
+    whole, at = token_counts.split(pa.array(["a b", None, "", "c "]), False)
+    assert whole.to_pylist() == ["a b", "c "] and at.tolist() == [0, 1, 1, 1, 2]
+    parts, at = token_counts.split(pa.array(["a  b", " ", None, "c "]), True)
+    assert parts.to_pylist() == [" a", "  b", "  ", " c", " "] and at.tolist() == [0, 2, 3, 3, 5]
+
+
 def test_sentence_pieces(spark, texts):
     library = sentencepiece.SentencePieceProcessor(model_file=MODEL)
     df = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
