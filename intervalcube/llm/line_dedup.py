@@ -1,19 +1,23 @@
 """Line dedup by winnowing over line hashes, in DataFrame operations only.
 
 A *window* is a minimal run of lines that ends at a line and has `min_words` words or more (blank lines
-do not count). Of each window the line with the least hash is its fingerprint: two copies of a run of
-`min_words` words or more contain a window in common and so select a common fingerprint, which is the guarantee
-that winnowing gives. Occurrences of a fingerprint are joined on the fingerprint and the digest of the
-window it was selected from, each with the first of them (by document, then line); the match is
-extended line by line in both directions as far as both agree, and the run is deleted from the later place.
-
-Only hashes are shuffled until the end: a window carries the hashes of the lines around it that can be
-needed, as many as have `min_words` words on either side. Where a common run is longer than that, the
-windows further along in it are matched themselves, so a run of any length goes.
-
-A key's occurrences are reduced to the first before the shuffle, so a passage that a third of all
-documents share puts no more than one row for each task on one reducer, and the join with the firsts
-is an inner join that adaptive execution can split.
+do not count). Of each window the line with the least hash is selected (of equal ones the last): these positions are the document's
+*fingerprints*. Neighbouring windows mostly select the same one, so there are far fewer fingerprints than
+windows, and two copies of a run of `min_words` words or more contain a window in common and so have a fingerprint in
+common, which is the guarantee that winnowing gives.
+
+1. Each document gives one row for each fingerprint: its hash, the windows that selected it, and the hashes of the lines
+   around them that can be needed, as many as have `min_words` words on either side.
+2. Fingerprints are counted by hash. Those that occur once have no copy and go no further.
+3. Positions of the others meet by fingerprint: of each window the first occurrence (by document, then line) is
+   found, and every other is matched with it and extended line by line in both directions as far as both agree. The run is deleted from the
+   later place. Where a common run is longer than a window's surroundings, the windows further along in it
+   are matched themselves, so a run of any length goes.
+
+A fingerprint's windows are reduced to their firsts before the shuffle, so a passage that a third of all
+documents share puts no more than one row for each task on one reducer, and both joins
+are ones that adaptive execution can split. Lines are compared by 64-bit hashes, a window by its fingerprint and a second
+64-bit hash over all its lines; texts themselves are not compared.
 """
 
 from __future__ import annotations
@@ -21,6 +25,8 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from .common import stored
+
 #: Runs of this many words or more are duplicates when they repeat.
 MIN_WORDS = 50
 
@@ -40,25 +46,63 @@ def line_table(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
     return docs.select(F.col(id_col).alias("id"), F.xxhash64(text).alias("digest"), F.filter(every, lambda x: x["w"] > 0).alias("lines"))
 
 
-def windows(lines: DataFrame, min_words: int) -> DataFrame:
-    """One row for each window: key (fingerprint, window digest), its lines, and the hashes around it."""
-    # at most min_words non-blank lines make min_words words
-    back = lambda i: F.reverse(F.slice("lines", F.greatest(i - min_words + 2, F.lit(1)), F.least(i + 1, F.lit(min_words))))
+def _let(value: Column, use) -> Column:
+    """use(value), with the value computed once."""
+    return F.transform(F.array(value), use)[0]
+
+
+#: Lines that mostly have min_words words together; where they do not, as many are looked at as there are words.
+NEAR_LINES = 8
+
+
+def _reach(part, min_words: int) -> Column:
+    """How many lines of part(most) it takes to have min_words words; w is how many words these have."""
     start = F.struct(F.lit(0).cast("long").alias("w"), F.lit(0).alias("n"))
-    reach = lambda part: F.aggregate(part, start, lambda a, x: F.when(a["w"] >= min_words, a).otherwise(F.struct((a["w"] + x["w"]).alias("w"), (a["n"] + 1).alias("n"))))
-    ends = lines.select("id", "digest", "lines", F.explode(F.transform("lines", lambda x, i: F.struct(i.alias("i"), reach(back(i)).alias("r")))).alias("e")).where(F.col("e.r.w") >= min_words)
-    # the window is lines first .. last, as indexes from 0 in the array of non-blank lines
-    ends = ends.select("id", "digest", "lines", (F.col("e.i") - F.col("e.r.n") + 1).alias("first"), F.col("e.i").alias("last"))
-    inside = F.slice("lines", F.col("first") + 1, F.col("last") - F.col("first") + 1)
+    sums = lambda x: F.aggregate(x, start, lambda a, y: F.when(a["w"] >= min_words, a).otherwise(F.struct((a["w"] + y["w"]).alias("w"), (a["n"] + 1).alias("n"))))
+    return _let(sums(part(NEAR_LINES)), lambda near: F.when(near["w"] >= min_words, near).otherwise(sums(part(min_words))))
+
+
+def _before(lines, i: Column, most: int) -> Column:
+    """Up to `most` lines before line i, the nearest first."""
+    return F.reverse(F.slice(lines, F.greatest(i - most + 1, F.lit(1)), F.least(i, F.lit(most))))
+
+
+def fingerprints(lines: DataFrame, min_words: int) -> DataFrame:
+    """One row for each fingerprint: id, digest, fingerprint, start, windows, around.
+
+    windows: (first, last) of those that selected it, as indexes of non-blank lines from 0. around: (h, w) of the lines from `start` on.
+    """
+    line = F.col("lines")
+    # of each line: how many lines the window that ends there has, 0 if there is none
+    length = F.transform(line, lambda x, i: _let(_reach(lambda most: _before(line, i + 1, most), min_words), lambda r: F.when(r["w"] >= min_words, r["n"]).otherwise(0)))
+    measured = lines.select("id", "digest", "lines", length.alias("n"))
+    least = lambda n, i: F.array_min(F.transform(F.slice(line, i - n + 2, n), lambda x, j: F.struct(x["h"].alias("h"), (n - 1 - j).alias("back"))))
+    picked = measured.withColumn("at", F.transform("n", lambda n, i: F.when(n > 0, i - least(n, i)["back"])))
+    mine = lambda p: F.transform(F.filter(F.sequence(p, F.least(p + min_words, F.size("n")) - 1), lambda i: F.col("at")[i] == p), lambda i: F.struct((i - F.col("n")[i] + 1).alias("first"), i.alias("last")))
+
+    def row(p: Column) -> Column:
+        def of(windows: Column) -> Column:
+            low, high = windows[0]["first"], F.element_at(windows, -1)["last"]
+            left = _reach(lambda most: _before(line, low, most), min_words)["n"]
+            right = _reach(lambda most: F.slice(line, high + 2, most), min_words)["n"]
+            return _let(F.struct((low - left).alias("a"), (high + right).alias("b")), lambda r: F.struct(line[p]["h"].alias("fingerprint"), r["a"].alias("start"), windows.alias("windows"), F.slice(line, r["a"] + 1, r["b"] - r["a"] + 1).alias("around")))
+
+        return _let(mine(p), of)
+
+    marks = F.array_distinct(F.filter("at", lambda x: x.isNotNull()))
+    return picked.select("id", "digest", F.inline(F.transform(marks, row)))
+
+
+def windows(found: DataFrame, min_words: int) -> DataFrame:
+    """One row for each window of fingerprint rows: key (fingerprint, window digest), its lines, and the hashes around it."""
     hashes = lambda part: F.transform(part, lambda x: x["h"])
-    before = F.reverse(F.slice("lines", F.greatest(F.col("first") - min_words + 1, F.lit(1)), F.least(F.col("first"), F.lit(min_words))))
-    after = F.slice("lines", F.col("last") + 2, min_words)
-    near = lambda part: F.slice(part, F.lit(1), reach(part)["n"])
-    return ends.select(
-        "id", "digest", "first", "last",
-        F.array_min(hashes(inside)).alias("fingerprint"),
-        F.xxhash64(hashes(inside), F.size(inside)).alias("window"),
-        hashes(near(before)).alias("left"), hashes(near(after)).alias("right"),
+    near = lambda part: _let(_reach(part, min_words)["n"], lambda n: hashes(F.slice(part(min_words), F.lit(1), n)))
+    around, first, last = F.col("around"), F.col("first") - F.col("start"), F.col("last") - F.col("start")
+    inside = F.slice(around, first + 1, last - first + 1)
+    rows = found.select("id", "digest", "fingerprint", "start", "around", F.inline("windows"))
+    return rows.select(
+        "id", "digest", "first", "last", "fingerprint", F.xxhash64(hashes(inside), F.size(inside)).alias("window"),
+        near(lambda most: _before(around, first, most)).alias("left"), near(lambda most: F.slice(around, last + 2, most)).alias("right"),
     )
 
 
@@ -70,7 +114,9 @@ def _agree(a: str, b: str) -> Column:
 
 def repeated_runs(lines: DataFrame, min_words: int = MIN_WORDS) -> DataFrame:
     """(id, digest, runs): for documents with later copies, the disjoint runs of non-blank lines to delete, as (first, last)."""
-    found = windows(lines, min_words)
+    marked = stored(fingerprints(lines, min_words), "lines-fingerprints")
+    several = marked.groupBy("fingerprint").agg(F.count(F.lit(1)).alias("n")).where("n > 1").select("fingerprint")
+    found = stored(windows(marked.join(several, "fingerprint", "left_semi"), min_words), "lines-windows")
     place = F.struct("id", "digest", "first", "last", "left", "right")
     firsts = found.groupBy("fingerprint", "window").agg(F.min(place).alias("o"), F.count(F.lit(1)).alias("n")).where("n > 1").drop("n")
     later = found.join(firsts, ["fingerprint", "window"]).where(~(F.col("id").eqNullSafe(F.col("o.id")) & (F.col("digest") == F.col("o.digest")) & (F.col("first") == F.col("o.first"))))
