@@ -108,30 +108,43 @@ class Frequent:
         return out
 
 
+def _packed(keys: np.ndarray, times: np.ndarray) -> bytes:
+    """Distinct sorted keys as differences, and the counts that are more than one with their places."""
+    gaps, more = np.diff(keys), np.flatnonzero(times > 1)
+    small = not len(gaps) or gaps.max() < 1 << 16
+    head = np.array([small, len(more), keys[0]], np.uint32)
+    return head.tobytes() + more.astype(np.uint32).tobytes() + times[more].astype(np.uint32).tobytes() + gaps.astype(np.uint16 if small else np.uint32).tobytes()
+
+
+def _unpacked(blob: bytes) -> tuple[np.ndarray, np.ndarray]:
+    small, n, first = np.frombuffer(blob, np.uint32, 3).tolist()
+    more, counts = np.frombuffer(blob, np.uint32, n, 12), np.frombuffer(blob, np.uint32, n, 12 + 4 * n)
+    gaps = np.frombuffer(blob, np.uint16 if small else np.uint32, offset=12 + 8 * n)
+    keys = np.cumsum(np.concatenate([[first], gaps]), dtype=np.uint32)
+    times = np.ones(len(keys), np.int64)
+    times[more] = counts
+    return keys, times
+
+
 def frequencies(texts: DataFrame, text_col: str, bits: int) -> Frequent:
-    """Counts over all rows. Tasks send sorted 32-bit hashes as packed differences, so no row for each shingle."""
+    """Counts over all rows. Tasks sum what occurs several times in 16 MB of text, and send sorted 32-bit hashes as packed
+    differences with the counts that are not 1, so there is no row for each shingle, and a shingle of all documents is one entry for each 16 MB."""
 
     def send(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in steps(batches, text_col, 16 << 20):
             members = np.concatenate([_sets(x, 0)[0] for x in steps(iter([batch]), text_col)])
-            keys = np.sort((members >> np.uint64(32)).astype(np.uint32))
+            keys, times = np.unique((members >> np.uint64(32)).astype(np.uint32), return_counts=True)
             shard = keys >> np.uint32(32 - bits) if bits else np.zeros(len(keys), np.uint32)
             which, first = np.unique(shard, return_index=True)
-            packed = []
-            for a, b in zip(first.tolist(), [*first[1:].tolist(), len(keys)], strict=True):
-                gaps = np.diff(keys[a:b])
-                small = not len(gaps) or gaps.max() < 1 << 16
-                packed.append(bytes([int(small)]) + keys[a].tobytes() + gaps.astype(np.uint16 if small else np.uint32).tobytes())
+            packed = [_packed(keys[a:b], times[a:b]) for a, b in zip(first.tolist(), [*first[1:].tolist(), len(keys)], strict=True)]
             yield pa.RecordBatch.from_arrays([pa.array(which.astype(np.int32)), pa.array(packed, pa.binary())], names=["shard", "packed"])
 
     per_shard = max(1, TABLE_ENTRIES >> bits)
 
     def count(part: pa.Table) -> pa.Table:
-        every = []
-        for x in part.column("packed").to_pylist():
-            gaps = np.frombuffer(x, np.uint16 if x[0] else np.uint32, offset=5)
-            every.append(np.cumsum(np.concatenate([np.frombuffer(x[1:5], np.uint32), gaps]), dtype=np.uint32))
-        keys, n = np.unique(np.concatenate(every), return_counts=True)
+        every = [_unpacked(x) for x in part.column("packed").to_pylist()]
+        keys, of = np.unique(np.concatenate([k for k, _ in every]), return_inverse=True)
+        n = np.bincount(of, np.concatenate([t for _, t in every])).astype(np.int64)
         top = np.flatnonzero(n >= FREQUENT)
         if len(top) > per_shard:
             top = top[np.argpartition(-n[top], per_shard)[:per_shard]]
@@ -334,8 +347,9 @@ def linked_rows(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text")
     pairs = lists.where("kind = 0").select("shard", "keys", "owner", "nodes").groupBy("shard").applyInArrow(_list_pairs, "x long, y long, n long, need long")
     light = pairs.groupBy("x", "y").agg(F.sum("n").alias("n"), F.min("need").alias("need")).where("n >= need").select("x", "y")
     heavy = lists.where("kind = 1").select("shard", "node", "rank")
+    # one row for each shingle of the table, TABLE_ENTRIES at most
     leaders = heavy.groupBy("shard").agg(F.min(F.struct("rank", "node"))["node"].alias("leader"))
-    stars = heavy.join(leaders, "shard").where("node <> leader").select(F.col("node").alias("x"), F.col("leader").alias("y")).distinct()
+    stars = heavy.join(F.broadcast(leaders), "shard").where("node <> leader").select(F.col("node").alias("x"), F.col("leader").alias("y")).distinct()
     groups = components(light.unionByName(stars), "x", "y", "nearby-groups")  # (node, component)
 
     # blocks of each group, by hash

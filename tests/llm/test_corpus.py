@@ -112,6 +112,22 @@ def test_line_dedup(spark):
     assert line_dedup.dedup_lines(df.limit(0)).count() == 0
 
 
+def test_fewer_fingerprints_than_windows(spark):
+    rng = random.Random(4)
+    passage = [" ".join(f"p{rng.randint(0, 10**6)}" for _ in range(10)) for _ in range(12)]
+    text = lambda k: [" ".join(f"t{k}-{rng.randint(0, 10**6)}" for _ in range(rng.randint(1, 12))) for _ in range(60)]
+    rows = [(k, "\n".join([*text(k), *(passage if k % 2 else []), *text(k)]), "x") for k in range(30)]
+    rows += [(99, "\n".join(text(99) * 100), "x"), (None, "\n".join(passage), "x"), (None, "\n".join(passage), "x")]
+    df = spark.createDataFrame(rows, "doc_id long, text string, lines string")
+    marked = line_dedup.fingerprints(line_dedup.line_table(df, "doc_id", "text"), 50).cache()
+    every = line_dedup.windows(marked, 50).cache()
+    assert marked.count() < 0.5 * every.count()
+    assert every.selectExpr("id", "digest", "last").distinct().count() == every.selectExpr("id", "digest", "first", "last").distinct().count()
+    got = {r.doc_id: r for r in line_dedup.dedup_lines(df).collect()}
+    assert got[None].n_deleted == 0 and all(got[k].n_deleted == (12 if k % 2 else 0) for k in range(30))
+    assert got[99].n_deleted == 60 * 99 and got[99].lines == "x"
+
+
 def test_mixing_edges(spark):
     rows = [(i, "w " * (i % 7), None if i % 5 == 0 else f"s{i % 3}", 9) for i in range(300)] + [(1, "w", "s1", 9), (None, "a b", "empty", 9), (777, None, "none", 9)]
     df = spark.createDataFrame(rows, "doc_id long, text string, source string, size int")
@@ -195,6 +211,17 @@ def test_more_languages_than_a_fixed_limit(spark):
     assert len(got) == len(rows) and all(r.language == want[r.doc_id] and r.keep for r in got)
 
 
+def test_shingle_counts_are_summed_first(spark):
+    import numpy as np
+
+    keys, times = np.array([3, 7, 8, 1 << 20], np.uint32), np.array([1, 5, 1, 70_000])
+    back = near_duplicates._unpacked(near_duplicates._packed(keys, times))
+    assert (back[0] == keys).all() and (back[1] == times).all()
+    texts = spark.createDataFrame([(f"one two three four five x{i % 3} y{i}",) for i in range(200)], "text string").repartition(3)
+    table = near_duplicates.frequencies(texts, "text", 4)
+    assert sorted(table.counts.tolist()) == [66, 67, 67, 200]
+
+
 def test_long_lists_beyond_the_table(spark, monkeypatch):
     import numpy as np
     import pyarrow as pa
