@@ -115,10 +115,11 @@ def _agree(a: str, b: str) -> Column:
 def repeated_runs(lines: DataFrame, min_words: int = MIN_WORDS) -> DataFrame:
     """(id, digest, runs): for documents with later copies, the disjoint runs of non-blank lines to delete, as (first, last)."""
     marked = stored(fingerprints(lines, min_words), "lines-fingerprints")
-    several = marked.groupBy("fingerprint").agg(F.count(F.lit(1)).alias("n")).where("n > 1").select("fingerprint")
+    # what is aggregated is stored before it is joined: adaptive execution splits only what comes straight from a shuffle
+    several = stored(marked.groupBy("fingerprint").agg(F.count(F.lit(1)).alias("n")).where("n > 1").select("fingerprint"), "lines-repeated")
     found = stored(windows(marked.join(several, "fingerprint", "left_semi"), min_words), "lines-windows")
     place = F.struct("id", "digest", "first", "last", "left", "right")
-    firsts = found.groupBy("fingerprint", "window").agg(F.min(place).alias("o"), F.count(F.lit(1)).alias("n")).where("n > 1").drop("n")
+    firsts = stored(found.groupBy("fingerprint", "window").agg(F.min(place).alias("o"), F.count(F.lit(1)).alias("n")).where("n > 1").drop("n"), "lines-firsts")
     later = found.join(firsts, ["fingerprint", "window"]).where(~(F.col("id").eqNullSafe(F.col("o.id")) & (F.col("digest") == F.col("o.digest")) & (F.col("first") == F.col("o.first"))))
     later = later.select("id", "digest", (F.col("first") - _agree("left", "o.left")).alias("a"), (F.col("last") + _agree("right", "o.right")).alias("b"))
     per_doc = later.groupBy("id", "digest").agg(F.array_sort(F.collect_set(F.struct("a", "b"))).alias("all"))
