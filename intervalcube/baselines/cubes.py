@@ -15,7 +15,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from ..functions.masks import BOUND, FIXED, IMPLIED, bit_of, has_bit, mask_subset, zero
+from ..functions.masks import BOUND, FIXED, IMPLIED, bit_of, has_bit, zero
 from ..plans.leaves import build_leaves, constancy
 from ..sources.storage import cut
 from ..spec import N, CubeSpec
@@ -27,6 +27,10 @@ COMPRESSES = {
 }
 
 
+#: Dimensions up to which every cuboid gets a plan of its own.
+LATTICE_DIMS = 10
+
+
 def _cols(spec: CubeSpec) -> list[str]:
     return [*spec.dims, BOUND, N, *(s.name for s in spec.states())]
 
@@ -59,7 +63,12 @@ def full_cube(df: DataFrame, spec: CubeSpec, method: str = "cube") -> DataFrame:
 
 
 def lattice_cube(leaves: DataFrame, spec: CubeSpec) -> DataFrame:
-    """Cuboids level by level, each merged from the one computed cuboid with one dimension more that has the fewest rows."""
+    """Cuboids level by level, each merged from the one computed cuboid with one dimension more that has the fewest rows.
+
+    Each cuboid is a plan of its own, so the dimensions are limited.
+    """
+    if spec.n > LATTICE_DIMS:
+        raise ValueError(f"2^{spec.n} cuboids are too many plans: use the interval cube, or full_cube with method 'cube'")
     every = (1 << spec.n) - 1
     held = {every: cut(leaves, "cuboid-all")}
     size = {every: held[every].count()}
@@ -129,17 +138,21 @@ def _row_states(spec: CubeSpec) -> list[Column]:
 def level_wise_cube(df: DataFrame, spec: CubeSpec) -> DataFrame:
     """Frequent cells of m + 1 dimensions from those of m: join those that share all but the last, prune by subsets, count.
 
-    Candidates are counted by one pass over the leaves: each leaf is projected to the candidates' masks (a bounded list).
+    A leaf goes on only in frequent cells: it is projected to one dimension more of each, behind the cell's last one.
     """
     spec = spec.resolve(df)
     leaves = cut(build_leaves(df, spec), "leaves")
-    cell = lambda mask: F.struct(F.lit(mask).cast("long").alias(BOUND), *((F.col(x) if mask >> i & 1 else F.lit(None).cast(leaves.schema[x].dataType)).alias(f"v{i}") for i, x in enumerate(spec.dims)))
+    cell = F.struct(F.col("mask").alias(BOUND), *(F.when(has_bit("mask", i), F.col(x)).alias(f"v{i}") for i, x in enumerate(spec.dims)))
     out, frequent = [], None
+    rows = leaves.select("*", zero().alias("mask"), F.lit(-1).alias("last")).withColumn("cell", cell)
     for rank in range(spec.n + 1):
-        masks = [m for m in range(1 << spec.n) if m.bit_count() == rank]
-        rows = leaves.withColumn("cell", F.explode(F.array(*map(cell, masks))))
-        if rank > 1:
-            rows = rows.join(_candidates(frequent, rank, spec), "cell", "left_semi")
+        if rank:
+            more = F.explode(F.array_compact(F.array(*(F.when(F.col("last") < i, F.lit(i)) for i in range(spec.n)))))
+            wider = rows.join(frequent.select("cell"), "cell", "left_semi").withColumn("next", more)
+            rows = wider.select(*leaves.columns, F.col("mask").bitwiseOR(bit_of(F.col("next"))).alias("mask"), F.col("next").alias("last")).withColumn("cell", cell)
+            if rank > 1:
+                rows = rows.join(_candidates(frequent, rank, spec), "cell", "left_semi")
+            rows = cut(rows, f"projected{rank}")
         counted = rows.groupBy("cell").agg(*spec.merge_aggregates()).where(F.col(N) >= spec.min_support)
         frequent = cut(counted, f"frequent{rank}")
         out.append(frequent)
@@ -352,21 +365,55 @@ def class_index(classes: DataFrame, spec: CubeSpec) -> DataFrame:
     return steps.select(text(F.slice("parts", F.lit(1), F.col("depth") - 1)).alias("parent"), "depth", end["d"].alias("dimension"), end["v"].alias("value"), text(F.slice("parts", F.lit(1), F.col("depth"))).alias("path")).distinct()
 
 
-def class_lookup(classes: DataFrame, cells: DataFrame, spec: CubeSpec) -> DataFrame:
-    """Each cell with its class: of the upper bounds that specialise it the one with the most tuples, that is the smallest closure.
+def _steps(mask, spec: CubeSpec, name: str = "{}") -> list[Column]:
+    """Of each dimension: its text "number=value" if the mask has it, else null."""
+    return [F.when(has_bit(mask, i), F.concat(F.lit(f"{i}="), F.coalesce(F.col(name.format(i)).cast("string"), F.lit("\\N")))) for i in range(spec.n)]
 
-    Cells meet classes by an equi-join on one bound value (their first), then by masks; not by all pairs.
+
+def class_links(df: DataFrame, spec: CubeSpec) -> DataFrame:
+    """The index's edges between classes: (path, step) -> to_path.
+
+    A class is named by its upper bound's steps ("number=value", in order). A cell that binds one value more than an upper bound is in the
+    class that the edge of this value leads to. Edges come from the cells that do so, by one equi-join.
     """
-    first = F.coalesce(*(F.when(has_bit(BOUND, i), F.concat(F.lit(f"{i}="), F.coalesce(F.col(x).cast("string"), F.lit("\\N")))) for i, x in enumerate(spec.dims)), F.lit("*"))
-    asked = cells.select(*(F.col(x).alias(f"q{i}") for i, x in enumerate(spec.dims)), F.col(BOUND).alias("q"), first.alias("post"))
-    posts = F.explode(F.concat(F.array(F.lit("*")), F.array_compact(F.array(*(F.when(has_bit("upper_mask", i), F.concat(F.lit(f"{i}="), F.coalesce(F.col(x).cast("string"), F.lit("\\N")))) for i, x in enumerate(spec.dims))))))
-    met = asked.join(classes.withColumn("post", posts), "post").where(mask_subset("q", "upper_mask"))
-    for i, x in enumerate(spec.dims):
-        met = met.where(~has_bit("q", i) | F.col(x).eqNullSafe(F.col(f"q{i}")))
-    keys = [*(f"q{i}" for i in range(spec.n)), "q"]
-    rest = [N, *(m.name for m in spec.measures)]
-    best = met.groupBy(*keys).agg(F.max_by(F.struct("upper_mask", *rest), F.struct(F.col(N), -F.bit_count("upper_mask"))).alias("c"))
-    return best.select(*(F.col(f"q{i}").alias(x) for i, x in enumerate(spec.dims)), F.col("q").alias(BOUND), "c.upper_mask", *(F.col(f"c.{x}").alias(x) for x in rest))
+    spec = spec.resolve(df)
+    cells = cut(closed_cells(df, spec), "closed")
+    key = lambda mask: F.struct(mask.alias("m"), *(F.when(has_bit(mask, i), F.col(x)).alias(f"v{i}") for i, x in enumerate(spec.dims)))
+    path = F.array_compact(F.array(*_steps("upper_mask", spec, "u{}")))
+    tops = cells.where(F.col(BOUND) == F.col("upper_mask")).select(key(F.col(BOUND)).alias("up"), path.alias("path"))
+    each = cells.withColumn("i", F.explode(F.array(*map(F.lit, range(spec.n))))).where(F.col(BOUND).bitwiseAND(bit_of(F.col("i"))) != 0)
+    own = F.array(*(F.concat(F.lit(f"{i}="), F.coalesce(F.col(x).cast("string"), F.lit("\\N"))) for i, x in enumerate(spec.dims)))
+    each = each.select(key(F.col(BOUND).bitwiseXOR(bit_of(F.col("i")))).alias("up"), F.element_at(own, F.col("i") + 1).alias("step"), path.alias("to_path"))
+    return each.join(tops, "up").select("path", "step", "to_path")
+
+
+def class_lookup(classes: DataFrame, links: DataFrame, cells: DataFrame, spec: CubeSpec) -> DataFrame:
+    """Each cell with its class, by a walk through the index: one equi-join for each dimension.
+
+    The walk begins at the class of all tuples. A value that the class's upper bound has already costs nothing, another value for the
+    same dimension ends it (there is no such tuple), and else the edge of this value is followed.
+    """
+    of_class = classes.withColumn("path", F.array_compact(F.array(*_named_steps(spec))))
+    root = of_class.orderBy(F.desc(N), F.size("path")).select("path").first()  # one row
+    names = [f"q{i}" for i in range(spec.n)]
+    now = cells.select(*(F.col(x).alias(q) for x, q in zip(spec.dims, names, strict=True)), F.col(BOUND).alias("q"))
+    now = now.withColumn("path", F.array(*map(F.lit, root["path"])).cast("array<string>") if root else F.lit(None).cast("array<string>"))
+    for i, step in enumerate(_steps("q", spec, "q{}")):
+        asked = now.withColumn("step", F.when(~F.coalesce(F.array_contains("path", step), F.lit(True)), step))
+        asked = asked.where(F.col("step").isNull() | ~_has_step("path", i))
+        met = asked.join(links.select("path", "step", "to_path"), ["path", "step"], "left")
+        now = met.withColumn("path", F.when(F.col("step").isNull(), F.col("path")).otherwise(F.col("to_path"))).drop("step", "to_path").where("path is not null")
+    rest = ["upper_mask", N, *(m.name for m in spec.measures)]
+    found = now.join(of_class.select("path", *rest), "path")
+    return found.select(*(F.col(q).alias(x) for x, q in zip(spec.dims, names, strict=True)), F.col("q").alias(BOUND), *rest)
+
+
+def _has_step(path: str, i: int) -> Column:
+    return F.exists(path, lambda step: step.startswith(f"{i}="))
+
+
+def _named_steps(spec: CubeSpec) -> list[Column]:
+    return [F.when(has_bit("upper_mask", i), F.concat(F.lit(f"{i}="), F.coalesce(F.col(x).cast("string"), F.lit("\\N")))) for i, x in enumerate(spec.dims)]
 
 
 def coalesced_tree(df: DataFrame, spec: CubeSpec) -> DataFrame:

@@ -24,7 +24,7 @@ from .sources import workloads as W
 from .sources.served import register as register_source
 from .sources.storage import load_table, shared_dir
 from .sources.workloads import Workload
-from .spec import N, CubeSpec
+from .spec import N, CubeSpec, Measure
 from .streaming import live
 
 Query = Callable[[SparkSession, str], DataFrame]
@@ -98,6 +98,9 @@ _interval("iceberg_sum", W.PARTS, W.PARTS.spec(having="sum_quantity >= 500", hav
 _interval("example_intervals", W.EXAMPLE, W.EXAMPLE.spec())
 for _k in (1, 2, 4, 8, 16):
     _interval(f"iceberg_sweep_geo_k{_k}", W.GEO, W.GEO.spec(min_support=_k))
+    _interval(f"iceberg_sweep_parts_k{_k}", W.PARTS, W.PARTS.spec(min_support=_k))
+    _interval(f"iceberg_sweep_orders_k{_k}", W.ORDERS, W.ORDERS.spec(min_support=_k))
+_interval("first_example_intervals", W.FIRST_EXAMPLE, W.FIRST_EXAMPLE.spec())
 for _name, _args in {"d2": (2, 100, 1.5), "d4": (4, 100, 1.5), "d6": (6, 100, 1.5), "skew0": (6, 100, 0.0), "skew3": (6, 100, 3.0), "card10": (6, 10, 1.5), "card1000": (6, 1000, 1.5)}.items():
     _interval(f"interval_cube_zipf_{_name}", _zipf(*_args), _zipf(*_args).spec())
     _interval(f"interval_cube_zipf_{_name}_whole", W.zipf(*_args), W.zipf(*_args).spec())
@@ -116,6 +119,7 @@ def _full(name: str, w: Workload, make: Callable[[DataFrame, CubeSpec], DataFram
 for _w in (W.GEO, W.PARTS, W.ORDERS, W.EVENTS, W.DOCS):
     _full(f"full_cube_{_w.name}", _w, B.full_cube)
 _full("example_cells", W.EXAMPLE, B.full_cube)
+_full("first_example_cells", W.FIRST_EXAMPLE, B.full_cube)
 _full("full_cube_lattice_geo", W.GEO, lambda df, s: B.full_cube(df, s, "lattice"))
 _full("bottom_up_geo", W.GEO, lambda df, s: B.bottom_up_cube(df, s, collapse_duplicates=True))
 _full("bottom_up_iceberg", W.ORDERS, B.bottom_up_cube, W.ORDERS.spec(min_support=8), "count(*) >= 8")
@@ -146,32 +150,58 @@ def _star_sql() -> str:
 _add("star_reduced_base", lambda spark, sf: as_text(B.star_reduce(W.ORDERS.base(spark, sf), W.ORDERS.spec(), 200), W.ORDERS.dims), _star_sql)
 
 
-def _condensed_sql() -> str:
+def _condensed_sql(w: Workload) -> str:
     """Cells of several tuples, and of single-tuple cells those whose prefix without the last dimension has several."""
-    w, s = W.GEO, W.GEO.spec()
+    s = w.spec()
     d, n = s.dims, s.n
     mask = " + ".join(f"((1 - GROUPING({x})) << {i})" for i, x in enumerate(d))
     copies = ", ".join(f"{x} AS c{i}" for i, x in enumerate(d))
     mins = ", ".join(f"min(c{i}) AS m{i}" for i in range(n))
-    values = "sum(quantity)::BIGINT AS sum_quantity, min(cents) AS min_cents, max(cents) AS max_cents"
+    values = "".join(f", c.{m.name}" for m in s.measures)
     top = "(CASE " + " ".join(f"WHEN mask >= {1 << i} THEN {1 << i}" for i in range(n - 1, -1, -1)) + " ELSE 0 END)"
     key = lambda t, m: " AND ".join(f"(CASE WHEN ({m} >> {i}) & 1 = 1 THEN {t}.{x} END) IS NOT DISTINCT FROM p.{x}" for i, x in enumerate(d))
     dims = ", ".join(f"CASE WHEN c.n_tuples = 1 AND ({1 << i} > c.top) AND c.mask > 0 THEN c.m{i} ELSE c.{x} END AS {x}" for i, x in enumerate(d))
-    cells = f"SELECT *, {top} AS top FROM (SELECT {', '.join(d)}, ({mask})::BIGINT AS mask, {mins}, count(*)::BIGINT AS n_tuples, {values} FROM (SELECT *, {copies} FROM ({w.sql}) a) b GROUP BY CUBE ({', '.join(d)})) x"
+    cells = f"SELECT *, {top} AS top FROM (SELECT {', '.join(d)}, ({mask})::BIGINT AS mask, {mins}, {sqlgen.aggregates(s)} FROM (SELECT *, {copies} FROM ({w.sql}) a) b GROUP BY CUBE ({', '.join(d)})) x"
     implied = f"CASE WHEN c.n_tuples = 1 AND c.mask > 0 THEN {(1 << n) - 1} & ~(2 * c.top - 1) ELSE 0 END"
-    sql = f"WITH cells AS ({cells}) SELECT {dims}, c.mask AS fixed_mask, ({implied})::BIGINT AS implied_mask, c.n_tuples, c.sum_quantity, c.min_cents, c.max_cents FROM cells c LEFT JOIN cells p ON p.mask = xor(c.mask, c.top) AND {key('c', 'xor(c.mask, c.top)')} WHERE c.mask = 0 OR p.n_tuples > 1"
+    sql = f"WITH cells AS ({cells}) SELECT {dims}, c.mask AS fixed_mask, ({implied})::BIGINT AS implied_mask, c.n_tuples{values} FROM cells c LEFT JOIN cells p ON p.mask = xor(c.mask, c.top) AND {key('c', 'xor(c.mask, c.top)')} WHERE c.mask = 0 OR p.n_tuples > 1"
     return sql_text(sql, d)
 
 
-_add("condensed_cube_geo", lambda spark, sf: as_text(B.condensed_cube(W.GEO.base(spark, sf), W.GEO.spec()), W.GEO.dims), _condensed_sql)
-_add("quotient_lower_bounds_geo", lambda spark, sf: as_text(B.lower_bounds(W.GEO.base(spark, sf), W.GEO.spec()), W.GEO.dims))
-_add("class_index_geo", lambda spark, sf: B.class_index(B.quotient_cube(W.GEO.base(spark, sf), W.GEO.spec()), W.GEO.spec()))
+# the first is dense, so nothing is condensed there; most cells of the others have a single tuple
+for _w in (W.GEO, W.EVENTS, W.DOCS):
+    _add(f"condensed_cube_{_w.name}", lambda spark, sf, w=_w: as_text(B.condensed_cube(w.base(spark, sf), w.spec()), w.dims), lambda w=_w: _condensed_sql(w))
+
+
+def _lower_sql() -> str:
+    """Cells all of whose parents have more tuples: a parent with as many has the same ones."""
+    w, s = W.GEO, W.GEO.spec()
+    d = s.dims
+    joins = " ".join(f"LEFT JOIN cells p{i} ON (c.mask >> {i}) & 1 = 1 AND p{i}.mask = c.mask - {1 << i}" + "".join(f" AND p{i}.{x} IS NOT DISTINCT FROM c.{x}" for j, x in enumerate(d) if j != i) for i in range(s.n))
+    more = " AND ".join(f"(p{i}.n_tuples IS NULL OR p{i}.n_tuples > c.n_tuples)" for i in range(s.n))
+    return sql_text(f"WITH cells AS ({sqlgen.closed_cells(w, s)}) SELECT {', '.join(f'c.{x}' for x in d)}, c.mask AS bound_mask, c.upper_mask FROM cells c {joins} WHERE {more}", d)
+
+
+_add("quotient_lower_bounds_geo", lambda spark, sf: as_text(B.lower_bounds(W.GEO.base(spark, sf), W.GEO.spec()), W.GEO.dims), _lower_sql)
+
+
+def _class_steps(values: str = "{}") -> str:
+    """The steps of a class's path in SQL: a list of (dimension, value)."""
+    return "list_filter([" + ", ".join(f"CASE WHEN (upper_mask >> {i}) & 1 = 1 THEN {{'d': {i}, 'v': coalesce(CAST({values.format(x, i=i)} AS VARCHAR), '\\N')}} END" for i, x in enumerate(W.GEO.dims)) + "], lambda x: x IS NOT NULL)"
+
+
+def _class_index_sql() -> str:
+    path = "array_to_string(list_transform(steps[1:{0}], lambda x: x.d || '=' || x.v), '|')"
+    rows = f"SELECT *, unnest(range(1, len(steps) + 1))::INTEGER AS depth FROM (SELECT {_class_steps()} AS steps FROM ({sqlgen.closures(W.GEO, W.GEO.spec())}) c) s"
+    return f"SELECT DISTINCT {path.format('depth - 1')} AS parent, depth, steps[depth].d::INTEGER AS dimension, steps[depth].v AS value, {path.format('depth')} AS path FROM ({rows}) r"
+
+
+_add("class_index_geo", lambda spark, sf: B.class_index(B.quotient_cube(W.GEO.base(spark, sf), W.GEO.spec()), W.GEO.spec()), _class_index_sql)
 
 
 def _class_lookup(spark: SparkSession, sf: str) -> DataFrame:
     base, s = W.GEO.base(spark, sf), W.GEO.spec()
     cells = B.full_cube(base, s).select(*s.dims, BOUND)
-    return as_text(B.class_lookup(B.quotient_cube(base, s), cells, s).drop("upper_mask"), s.dims)
+    return as_text(B.class_lookup(B.quotient_cube(base, s), B.class_links(base, s), cells, s).drop("upper_mask"), s.dims)
 
 
 _add("class_lookup", _class_lookup, lambda: sql_text(sqlgen.full_cube(W.GEO, W.GEO.spec()), W.GEO.dims))
@@ -203,7 +233,18 @@ for _w in (W.GEO, W.PARTS, W.EVENTS):
 _add("trie_stats_orders", lambda spark, sf: trie.trie_stats(trie.nodes_of(W.ORDERS.base(spark, sf), W.ORDERS.spec()), W.ORDERS.spec()).select("nodes", "leaves", "interior", "interior_bound"), lambda: f"SELECT count(*) AS nodes, count(*) FILTER (key_mask = 63) AS leaves, count(*) FILTER (key_mask <> 63) AS interior, count(*) FILTER (key_mask = 63) - 1 AS interior_bound FROM ({sqlgen.trie_nodes(W.ORDERS, W.ORDERS.spec())}) t")
 _add("trie_validation_geo", lambda spark, sf: trie.validate_trie(trie.nodes_of(W.GEO.base(spark, sf), W.GEO.spec()), build_leaves(W.GEO.base(spark, sf), W.GEO.spec()), W.GEO.spec()), lambda: "SELECT unnest(['leaves are the distinct tuples', 'siblings differ on the lead', 'leads belong to the key', 'depth', 'interior nodes have several children']) AS property, 0::BIGINT AS violations")
 _add("node_intervals_geo", lambda spark, sf: as_text(trie.node_intervals(trie.nodes_of(W.GEO.base(spark, sf), W.GEO.spec()), W.GEO.spec()), W.GEO.dims), lambda: sql_text(f"{sqlgen.interval_ctes(W.GEO, W.GEO.spec())} SELECT {', '.join(W.GEO.dims)}, fixed_mask, implied_mask, n_tuples, sum_quantity, min_cents, max_cents FROM iv WHERE (fixed_mask & 1) = 1 AND NOT EXISTS (SELECT 1 FROM range(5) r(i) WHERE fixed_mask > (1 << i) AND ((fixed_mask | implied_mask) >> i) & 1 = 0)", W.GEO.dims))
-_add("implications_geo", lambda spark, sf: trie.implications(trie.nodes_of(W.GEO.base(spark, sf), W.GEO.spec()), W.GEO.spec()).select(F.to_json("given").alias("given"), F.to_json("implied").alias("implied"), FIXED, IMPLIED, N))
+
+
+def _node_intervals_sql() -> str:
+    return f"{sqlgen.interval_ctes(W.GEO, W.GEO.spec())} SELECT * FROM iv WHERE (fixed_mask & 1) = 1 AND NOT EXISTS (SELECT 1 FROM range(5) r(i) WHERE fixed_mask > (1 << i) AND ((fixed_mask | implied_mask) >> i) & 1 = 0)"
+
+
+def _implications_sql() -> str:
+    maps = lambda mask: "'{' || array_to_string(list_filter([" + ", ".join(f"CASE WHEN ({mask} >> {i}) & 1 = 1 THEN '\"{x}\":\"' || CAST({x} AS VARCHAR) || '\"' END" for i, x in enumerate(W.GEO.dims)) + "], lambda t: t IS NOT NULL), ',') || '}'"
+    return f"SELECT {maps('fixed_mask')} AS given, {maps('implied_mask')} AS implied, fixed_mask, implied_mask, n_tuples FROM ({_node_intervals_sql()}) n WHERE implied_mask <> 0"
+
+
+_add("implications_geo", lambda spark, sf: trie.implications(trie.nodes_of(W.GEO.base(spark, sf), W.GEO.spec()), W.GEO.spec()).select(F.to_json("given").alias("given"), F.to_json("implied").alias("implied"), FIXED, IMPLIED, N), _implications_sql)
 
 
 def _dependencies_sql() -> str:
@@ -227,6 +268,37 @@ _add("reduced_leaves_parts", _reduced, lambda: sql_text(f"SELECT p_size, p_brand
 
 # ---------------------------------------------------------------- measures
 
+#: Every kind of measure, and what it is in SQL over the base rows.
+_KINDS = {
+    Measure("count"): "count(*)", Measure("count_if", "quantity > 25", "many"): "count_if(quantity > 25)", Measure("sum", "quantity"): "sum(quantity)::BIGINT", Measure("min", "cents"): "min(cents)", Measure("max", "cents"): "max(cents)",
+    Measure("any_value", "l_suppkey", "some_supplier"): "min(l_suppkey)", Measure("bool_and", "quantity > 1", "all_several"): "bool_and(quantity > 1)", Measure("bool_or", "quantity > 49", "one_full"): "bool_or(quantity > 49)", Measure("bit_or", "quantity"): "bit_or(quantity)",
+    Measure("min_by", "quantity", "of_cheapest", by="cents"): "min({'b': cents, 'v': quantity}).v", Measure("max_by", "quantity", "of_dearest", by="cents"): "max({'b': cents, 'v': quantity}).v",
+    Measure("avg", "quantity"): "avg(quantity)", Measure("var_pop", "quantity"): "var_pop(quantity)", Measure("stddev_pop", "quantity"): "stddev_pop(quantity)", Measure("covar_pop", "quantity", "covariance", by="l_suppkey"): "covar_pop(quantity, l_suppkey)",
+    Measure("distinct", "quantity"): "count(DISTINCT quantity)", Measure("percentile", "quantity", "median"): "quantile_cont(quantity, 0.5)",
+}
+_FLOATING = {"avg", "var_pop", "stddev_pop", "covar_pop", "percentile"}
+
+
+def _kinds_spec() -> CubeSpec:
+    return replace(W.GEO.spec(("s_nationkey", "n_regionkey", "l_linestatus")), measures=tuple(_KINDS))
+
+
+def _measure_kinds(spark: SparkSession, sf: str) -> DataFrame:
+    s = _kinds_spec()
+    cells = query.IntervalCube.build(W.GEO.base(spark, sf), s).expand()
+    shown = [F.round(m.name, 3).alias(m.name) if m.kind in _FLOATING else F.col(m.name) for m in s.measures]
+    return as_text(cells.select(*s.dims, BOUND, N, *shown), s.dims)
+
+
+def _measure_kinds_sql() -> str:
+    s = _kinds_spec()
+    mask = " + ".join(f"((1 - GROUPING({x})) << {i})" for i, x in enumerate(s.dims))
+    shown = ", ".join(f"round({sql}, 3) AS {m.name}" if m.kind in _FLOATING else f"{sql} AS {m.name}" for m, sql in _KINDS.items())
+    return sql_text(f"SELECT {', '.join(s.dims)}, ({mask})::BIGINT AS bound_mask, count(*) AS n_tuples, {shown} FROM ({W.GEO.sql}) t GROUP BY CUBE ({', '.join(s.dims)})", s.dims)
+
+
+_add("measure_kinds", _measure_kinds, _measure_kinds_sql)
+
 
 def _ratio_sql(w: Workload, s: CubeSpec) -> str:
     return f"{sqlgen.interval_ctes(w, s)} SELECT count(*) AS intervals, sum(1 << bit_count(implied_mask))::BIGINT AS cells, round(count(*) / sum(1 << bit_count(implied_mask)), 6) AS tuple_ratio FROM iv"
@@ -286,6 +358,20 @@ for _name, _points in _WHOLE_SWEEPS.items():
     _add(_name, _sweep(_points), (lambda p=_points: _sweep_sql(p)) if _name.startswith("skew") else None)
 
 
+_NODE_POINTS = {f"dims{d}": W.zipf(d, 100, 1.5) for d in (2, 4, 6)} | {f"zipf{t}": W.zipf(4, 100, t) for t in (0.0, 3.0)} | {f"card{c}": W.zipf(4, c, 1.5) for c in (10, 1000)}
+
+
+def _node_sweep(spark: SparkSession, sf: str) -> DataFrame:
+    out = None
+    for name, w in _NODE_POINTS.items():
+        row = metrics.node_ratio(w.base(spark, sf), w.spec()).select(F.lit(name).alias("point"), "trie_nodes", "prefix_nodes", "node_ratio")
+        out = row if out is None else out.unionByName(row)
+    return out
+
+
+_add("node_ratio_sweep", _node_sweep, lambda: " UNION ALL ".join(f"SELECT '{n}' AS point, * FROM ({_node_ratio_sql(w)}) r" for n, w in _NODE_POINTS.items()))
+
+
 def _weather_counts(spark: SparkSession, sf: str) -> DataFrame:
     """Rows of each cuboid over seven of the nine dimensions, in one order, for SQL; `interval_cube_weather_*` have all nine."""
     s = replace(W.WEATHER.spec(), dims=W.WEATHER.dims[:5] + W.WEATHER.dims[7:])
@@ -345,8 +431,25 @@ def _located(spark: SparkSession, sf: str) -> DataFrame:
 
 
 _add("located_cells", _located, lambda: sql_text(sqlgen.full_cube(W.GEO, W.GEO.spec()), W.GEO.dims))
-_add("interval_edges", lambda spark, sf: _geo(spark, sf).lattice_edges())
-_add("rendered_geo", flagship)
+
+
+def _edges_sql() -> str:
+    """Each interval's general end without one dimension, and the interval that this cell lies in."""
+    d = W.GEO.dims
+    name = lambda t: " || '|' || ".join(f"(CASE WHEN ({t}.fixed_mask >> {i}) & 1 = 1 THEN coalesce(CAST({t}.{x} AS VARCHAR), '\\N') ELSE '*' END)" for i, x in enumerate(d))
+    same = " AND ".join(f"((u.up >> {i}) & 1 = 0 OR u.{x} IS NOT DISTINCT FROM v.{x})" for i, x in enumerate(d))
+    up = " UNION ALL ".join(f"SELECT *, fixed_mask - {1 << i} AS up, '{x}' AS rolled_up FROM iv WHERE (fixed_mask >> {i}) & 1 = 1" for i, x in enumerate(d))
+    return f"{sqlgen.interval_ctes(W.GEO, W.GEO.spec())}, ups AS ({up}) SELECT {name('u')} AS from_interval, {name('v')} AS to_interval, u.rolled_up FROM ups u JOIN iv v ON (v.fixed_mask & u.up) = v.fixed_mask AND (u.up & (v.fixed_mask | v.implied_mask)) = u.up AND {same}"
+
+
+def _rendered_sql() -> str:
+    text = lambda x: f"coalesce(CAST({x} AS VARCHAR), '\\N')"
+    dims = ", ".join(f"CASE WHEN (fixed_mask >> {i}) & 1 = 1 THEN {text(x)} WHEN (implied_mask >> {i}) & 1 = 1 THEN {text(x)} || '~' ELSE '*' END AS {x}" for i, x in enumerate(W.GEO.dims))
+    return f"{sqlgen.interval_ctes(W.GEO, W.GEO.spec())} SELECT {dims}, n_tuples, sum_quantity, min_cents, max_cents FROM iv"
+
+
+_add("interval_edges", lambda spark, sf: _geo(spark, sf).lattice_edges(), _edges_sql)
+_add("rendered_geo", flagship, _rendered_sql)
 
 
 def _updated(spark: SparkSession, sf: str) -> DataFrame:
@@ -398,9 +501,9 @@ def _streamed(spark: SparkSession, sf: str) -> DataFrame:
     s = CubeSpec(("user_id", "event_type"), (), order="given", resolved=True)
     schema = load_table(spark, sf, "events").schema
     stream = spark.readStream.schema(schema).option("pathGlobFilter", "events.parquet").parquet(sf)
-    name = f"leaves_{uuid.uuid4().hex}"
-    live.stream_leaves(stream, s, name, f"{shared_dir(spark)}/{name}").awaitTermination()
-    return as_text(spark.table(name), s.dims)
+    path = f"{shared_dir(spark)}/leaves-{uuid.uuid4().hex}"
+    live.stream_leaves(stream, s, f"{path}/rows", f"{path}/state").awaitTermination()
+    return as_text(live.streamed_leaves(spark, f"{path}/rows", s), s.dims)
 
 
 _add("streamed_leaves_events", _streamed, lambda: "SELECT user_id::VARCHAR AS user_id, event_type, count(*) AS n_tuples FROM events GROUP BY user_id, event_type")
@@ -454,3 +557,9 @@ _add("grouping_sets_geo", lambda spark, sf: as_text(agg.grouping(W.GEO.base(spar
 _add("json_dims", lambda spark, sf: W.EVENTS.base(spark, sf).groupBy("k").agg(F.count(F.lit(1)).alias("n")), lambda: f"SELECT k, count(*) AS n FROM ({W.EVENTS.sql}) t GROUP BY k")
 _add("percentiles_geo", lambda spark, sf: agg.percentiles(W.GEO.base(spark, sf), ("n_regionkey",), "quantity", [0.5]).select("n_regionkey", F.col("quantity_percentiles")[0].alias("median_quantity")), lambda: f"SELECT n_regionkey, quantile_cont(quantity, 0.5)::DOUBLE AS median_quantity FROM ({W.GEO.sql}) t GROUP BY 1")
 _add("cuboid_lattice_geo", lambda spark, sf: lattice.cuboid_lattice(spark, W.GEO.spec()).groupBy("dimension").agg(F.count(F.lit(1)).alias("edges")), lambda: f"SELECT unnest({list(W.GEO.dims)}) AS dimension, 16::BIGINT AS edges")
+
+# ---------------------------------------------------------------- order
+
+#: Queries of many jobs or of large tables come last, so that whoever runs them in turn has the short ones first.
+_LONG = ("weather", "_whole", "_sweep", "tuple_ratio_table", "lattice_geo", "level_wise", "incremental", "waves", "relational", "served", "bottom_up")
+QUERIES = {name: QUERIES[name] for name in sorted(QUERIES, key=lambda x: (any(k in x for k in _LONG), x not in _SQL))}

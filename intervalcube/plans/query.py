@@ -22,6 +22,8 @@ from .leaves import build_leaves, merge_leaves
 
 #: Dimensions up to which each FIXED mask has a folder of its own; beyond, folders are by lead and number of FIXED dimensions.
 FOLDER_DIMS = 12
+#: FIXED masks that a cuboid lists; beyond, rows are tested one by one.
+MOST_MASKS = 4096
 
 
 @dataclass
@@ -50,22 +52,31 @@ class IntervalCube:
         """Dimensions, masks, n_tuples and measures."""
         return cubing.finished(self.data, self.spec)
 
-    def candidate_masks(self, names: tuple[str, ...]) -> list[int]:
-        """FIXED masks that the intervals of a cuboid's cells can have: subsets that keep its first dimension."""
+    def candidate_masks(self, names: tuple[str, ...]) -> list[int] | None:
+        """FIXED masks that the intervals of a cuboid's cells can have: subsets that keep its first dimension; None if they
+        are more than MOST_MASKS."""
         places = sorted(self.spec.dims.index(x) for x in set(names))
         if not places:
             return [0]
         first, rest = (places[:1], places[1:]) if not self.spec.absorb_root else ([], places)
+        if 1 << len(rest) > MOST_MASKS:
+            return None
         return [sum(1 << i for i in (*first, *c)) for k in range(len(rest) + 1) for c in combinations(rest, k)]
 
     def _of_cuboid(self, names: tuple[str, ...]) -> DataFrame:
         mask, masks = self.spec.mask(names), self.candidate_masks(names)
-        rows = self.data.where(F.col(FIXED).isin(masks)) if len(masks) <= 4096 else self.data.where(mask_subset(FIXED, mask))
+        rows = self.data.where(F.col(FIXED).isin(masks) if masks is not None else mask_subset(FIXED, mask))
         if "mask_group" in self.data.columns:
-            groups = sorted({_group(m) for m in masks})
-            rows = rows.where(F.col("mask_group").isin(groups))
+            rows = rows.where(F.col("mask_group").isin(self._groups(mask)))
         return rows.where(mask_subset(mask, F.col(FIXED).bitwiseOR(F.col(IMPLIED))))
 
+    def _groups(self, mask: int) -> list[int]:
+        """Folders of the masks that are subsets of this one: a first dimension and a number of dimensions."""
+        places = [i for i in range(self.spec.n) if mask >> i & 1]
+        firsts = places if self.spec.absorb_root else places[:1]
+        found = [i * 64 + k for i in firsts for k in range(1, sum(p >= i for p in places) + 1)]
+        return found if found and not self.spec.absorb_root else [-1, *found]
+
     def cuboid(self, *names: str) -> DataFrame:
         """One group-by: no aggregation, no duplicates."""
         return self._finals(self._of_cuboid(names), *names)
@@ -207,10 +218,6 @@ class IntervalCube:
         return IntervalCube(spec, reduce(DataFrame.unionByName, parts), leaves)
 
 
-def _group(mask: int) -> int:
-    return -1 if not mask else ((mask & -mask).bit_length() - 1) * 64 + mask.bit_count()
-
-
 def check_semantics(cube: IntervalCube) -> DataFrame:
     """Congruence of roll-up: pairs of intervals that roll up to each other, none if the partition keeps the order of cells."""
     edges = cube.lattice_edges().select("from_interval", "to_interval").where("from_interval <> to_interval").distinct()

@@ -9,7 +9,7 @@ from ..spec import CubeSpec
 _OPS = {"sum": "sum({0})::BIGINT", "min": "min({0})", "max": "max({0})", "count": "count(*)"}
 
 
-def _aggregates(spec: CubeSpec) -> str:
+def aggregates(spec: CubeSpec) -> str:
     parts = ["count(*)::BIGINT AS n_tuples"]
     for m in spec.measures:
         parts.append(f"{_OPS[m.kind].format(m.column)} AS {m.name}")
@@ -26,12 +26,12 @@ def base(w: Workload, where: str = "") -> str:
 
 def full_cube(w: Workload, spec: CubeSpec, where: str = "", having: str = "") -> str:
     mask = " + ".join(f"((1 - GROUPING({x})) << {i})" for i, x in enumerate(spec.dims))
-    return f"SELECT {', '.join(spec.dims)}, ({mask})::BIGINT AS bound_mask, {_aggregates(spec)} FROM ({base(w, where)}) t GROUP BY CUBE ({', '.join(spec.dims)})" + (f" HAVING {having}" if having else "")
+    return f"SELECT {', '.join(spec.dims)}, ({mask})::BIGINT AS bound_mask, {aggregates(spec)} FROM ({base(w, where)}) t GROUP BY CUBE ({', '.join(spec.dims)})" + (f" HAVING {having}" if having else "")
 
 
 def leaves(w: Workload, spec: CubeSpec) -> str:
     d = ", ".join(spec.dims)
-    return f"SELECT {d}, {_aggregates(spec)} FROM ({base(w)}) t GROUP BY {d}"
+    return f"SELECT {d}, {aggregates(spec)} FROM ({base(w)}) t GROUP BY {d}"
 
 
 def interval_ctes(w: Workload, spec: CubeSpec, where: str = "") -> str:
@@ -40,7 +40,7 @@ def interval_ctes(w: Workload, spec: CubeSpec, where: str = "") -> str:
     mask = " + ".join(f"((1 - GROUPING({x})) << {i})" for i, x in enumerate(d))
     const = ", ".join(f"((count(c{i}) = count(*) AND min(c{i}) = max(c{i})) OR count(c{i}) = 0) AS k{i}, min(c{i}) AS m{i}" for i in range(n))
     copies = ", ".join(f"{x} AS c{i}" for i, x in enumerate(d))
-    ctes = [f"cells AS (SELECT {', '.join(d)}, ({mask})::BIGINT AS mask, {const}, {_aggregates(spec)} FROM (SELECT *, {copies} FROM ({base(w, where)}) s) t GROUP BY CUBE ({', '.join(d)}))"]
+    ctes = [f"cells AS (SELECT {', '.join(d)}, ({mask})::BIGINT AS mask, {const}, {aggregates(spec)} FROM (SELECT *, {copies} FROM ({base(w, where)}) s) t GROUP BY CUBE ({', '.join(d)}))"]
     first = 0 if spec.absorb_root else 1
     joins, hits = [], []
     for i in range(first, n):
@@ -82,7 +82,7 @@ def trie_nodes(w: Workload, spec: CubeSpec) -> str:
     dims = ", ".join(f"CASE WHEN k{i} THEN m{i} END AS {x}" for i, x in enumerate(d))
     key = " + ".join(f"(CASE WHEN k{i} THEN {1 << i} ELSE 0 END)" for i in range(n))
     values = "".join(f", {x}" for x in ["n_tuples", *(m.name for m in spec.measures)])
-    return f"""WITH pre AS (SELECT {', '.join(d)}, ({depth}) AS depth, {const}, {_aggregates(spec)}
+    return f"""WITH pre AS (SELECT {', '.join(d)}, ({depth}) AS depth, {const}, {aggregates(spec)}
  FROM (SELECT *, {copies} FROM ({base(w)}) s) t GROUP BY ROLLUP ({', '.join(d)})),
 fan AS (SELECT *, count(*) OVER (PARTITION BY {parent}) AS siblings FROM pre WHERE depth > 0)
 SELECT {dims}, ({key})::BIGINT AS key_mask, (depth - 1)::INTEGER AS lead{values} FROM fan WHERE depth = 1 OR siblings > 1"""
@@ -91,19 +91,25 @@ SELECT {dims}, ({key})::BIGINT AS key_mask, (depth - 1)::INTEGER AS lead{values}
 def prefix_nodes(w: Workload, spec: CubeSpec) -> str:
     d = spec.dims
     depth = " + ".join(f"(1 - GROUPING({x}))" for x in d)
-    return f"SELECT * FROM (SELECT {', '.join(d)}, ({depth})::INTEGER AS depth, {_aggregates(spec)} FROM ({base(w)}) t GROUP BY ROLLUP ({', '.join(d)})) r WHERE depth > 0"
+    return f"SELECT * FROM (SELECT {', '.join(d)}, ({depth})::INTEGER AS depth, {aggregates(spec)} FROM ({base(w)}) t GROUP BY ROLLUP ({', '.join(d)})) r WHERE depth > 0"
 
 
-def closures(w: Workload, spec: CubeSpec) -> str:
-    """Quotient classes: cells by the values that all their tuples share."""
+def closed_cells(w: Workload, spec: CubeSpec) -> str:
+    """All cells with what tells whether a dimension is constant among their tuples (k0.., m0..) and the mask of those that are."""
     d = spec.dims
     mask = " + ".join(f"((1 - GROUPING({x})) << {i})" for i, x in enumerate(d))
     copies = ", ".join(f"{x} AS c{i}" for i, x in enumerate(d))
     const = ", ".join(f"((count(c{i}) = count(*) AND min(c{i}) = max(c{i})) OR count(c{i}) = 0) AS k{i}, min(c{i}) AS m{i}" for i in range(spec.n))
-    dims = ", ".join(f"CASE WHEN k{i} THEN m{i} END AS {x}" for i, x in enumerate(d))
     upper = " + ".join(f"(CASE WHEN k{i} THEN {1 << i} ELSE 0 END)" for i in range(spec.n))
+    return f"SELECT *, ({upper})::BIGINT AS upper_mask FROM (SELECT {', '.join(d)}, ({mask})::BIGINT AS mask, {const}, {aggregates(spec)} FROM (SELECT *, {copies} FROM ({base(w)}) s) t GROUP BY CUBE ({', '.join(d)})) z"
+
+
+def closures(w: Workload, spec: CubeSpec) -> str:
+    """Quotient classes: cells by the values that all their tuples share."""
+    d = spec.dims
+    dims = ", ".join(f"CASE WHEN k{i} THEN m{i} END AS {x}" for i, x in enumerate(d))
     values = "".join(f", max({x}) AS {x}" for x in ["n_tuples", *(m.name for m in spec.measures)])
     inner = "".join(f", {x}" for x in ["n_tuples", *(m.name for m in spec.measures)])
-    return f"""WITH cells AS (SELECT {', '.join(d)}, ({mask})::BIGINT AS mask, {const}, {_aggregates(spec)} FROM (SELECT *, {copies} FROM ({base(w)}) s) t GROUP BY CUBE ({', '.join(d)})),
-closed AS (SELECT {dims}, ({upper})::BIGINT AS upper_mask, mask{inner} FROM cells)
+    return f"""WITH cells AS ({closed_cells(w, spec)}),
+closed AS (SELECT {dims}, upper_mask, mask{inner} FROM cells)
 SELECT {', '.join(d)}, upper_mask, count(*)::BIGINT AS cells{values} FROM closed GROUP BY {', '.join(d)}, upper_mask"""

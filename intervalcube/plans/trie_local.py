@@ -192,7 +192,7 @@ class ImplicationTrie:
 
 
 def state_merge(spec: CubeSpec) -> Callable[[State | None, State | None], State | None]:
-    ops = [sum] + [{"sum": sum, "min": min, "max": max}[s.merge] for s in spec.states()]
+    ops = [sum] + [{"sum": sum, "min": min, "max": max, "bit_or": lambda x: x[0] | x[1]}[s.merge] for s in spec.states()]
 
     def merge(a, b):
         if a is None or b is None:

@@ -155,6 +155,13 @@ EXAMPLE = Workload(
     "SELECT * FROM (VALUES " + ", ".join(map(str, EXAMPLE_ROWS)) + ") t(store, city, product, date, price)",
 )
 
+#: The table of the introductory example.
+FIRST_EXAMPLE_ROWS = [("Gateway", "NY", "DESKTOP", "12/01/2000", 100), ("CompUSA", "NY", "DESKTOP", "12/02/2000", 100), ("CompUSA", "SF", "LAPTOP", "12/03/2000", 150), ("Staple", "LA", "LAPTOP", "12/03/2000", 60)]
+FIRST_EXAMPLE = Workload(
+    "first_example", EXAMPLE.dims, EXAMPLE.measures, lambda spark, sf: spark.createDataFrame(FIRST_EXAMPLE_ROWS, "store string, city string, product string, date string, price long"),
+    "SELECT * FROM (VALUES " + ", ".join(map(str, FIRST_EXAMPLE_ROWS)) + ") t(store, city, product, date, price)",
+)
+
 
 # ---------------------------------------------------------------- further tables
 

@@ -21,29 +21,37 @@ class State:
 
     name: str
     begin: Callable[[], Column]
-    merge: str  # sum, min, max, union (of distinct values), sketch
+    merge: str  # sum, min, max, bit_or, union (of distinct values), all (values), sketch
 
     def merged(self) -> Column:
         c = F.col(self.name)
-        how = {"sum": F.sum, "min": F.min, "max": F.max, "union": lambda x: F.array_distinct(F.flatten(F.collect_list(x))), "sketch": lambda x: F.hll_union_agg(x)}[self.merge]
+        how = {"sum": F.sum, "min": F.min, "max": F.max, "bit_or": F.bit_or, "all": lambda x: F.flatten(F.collect_list(x)), "union": lambda x: F.array_distinct(F.flatten(F.collect_list(x))), "sketch": lambda x: F.hll_union_agg(x)}[self.merge]
         return how(c).alias(self.name)
 
 
 @dataclass(frozen=True)
 class Measure:
-    """An aggregate: distributive (count, sum, min, max), algebraic (avg, var_pop, stddev_pop) or with a set state (distinct, approx_distinct).
-
-    `column` is a column of the base table, or None for a count of tuples. Sums of decimals and longs do not
-    depend on the order of rows; cast doubles first where that matters.
+    """An aggregate: distributive (count, count_if, sum, min, max, any_value, bool_and, bool_or, bit_or, min_by, max_by), algebraic (avg,
+    var_pop, stddev_pop, covar_pop), with a set state (distinct, approx_distinct) or holistic (percentile).
+
+    `column` is a column of the base table, or None for a count of tuples; of count_if, bool_and and bool_or it is a condition in SQL. Sums of
+    decimals and longs do not depend on the order of rows; cast doubles first where that matters. any_value is the least value, so that
+    reruns agree. `by`: min_by and max_by give `column` where `by` is least or greatest (of ties the least or greatest value),
+    covar_pop the covariance with it; rows in which it is null do not count. A percentile (the share `at` of the values lie below, between
+    neighbours in proportion) carries all values of a cell's tuples in its state: for cells of bounded size.
     """
 
     kind: str
     column: str | None = None
     name: str = ""
+    by: str | None = None
+    at: float = 0.5
 
     def __post_init__(self):
-        if self.kind not in {"count", "sum", "min", "max", "avg", "var_pop", "stddev_pop", "distinct", "approx_distinct"}:
+        if self.kind not in {"count", "count_if", "sum", "min", "max", "any_value", "bool_and", "bool_or", "bit_or", "min_by", "max_by", "avg", "var_pop", "stddev_pop", "covar_pop", "distinct", "approx_distinct", "percentile"}:
             raise ValueError(f"no measure {self.kind}")
+        if (self.by is not None) != (self.kind in ("min_by", "max_by", "covar_pop")):
+            raise ValueError(f"{self.kind}: `by` is for min_by, max_by and covar_pop")
         if not self.name:
             object.__setattr__(self, "name", f"{self.kind}_{self.column}" if self.column else self.kind)
 
@@ -53,6 +61,25 @@ class Measure:
             return [State(a, lambda: F.count(F.col(x) if x else F.lit(1)), "sum")]
         if self.kind in ("sum", "min", "max"):
             return [State(a, lambda: {"sum": F.sum, "min": F.min, "max": F.max}[self.kind](x), self.kind)]
+        if self.kind == "any_value":
+            return [State(a, lambda: F.min(x), "min")]
+        if self.kind == "count_if":
+            return [State(a, lambda: F.count_if(F.expr(x)), "sum")]
+        if self.kind in ("bool_and", "bool_or"):
+            how = {"bool_and": "min", "bool_or": "max"}[self.kind]
+            return [State(a, lambda: getattr(F, how)(F.expr(x).cast("boolean")), how)]
+        if self.kind == "bit_or":
+            return [State(a, lambda: F.bit_or(x), "bit_or")]
+        if self.kind in ("min_by", "max_by"):
+            how = self.kind[:3]
+            return [State(f"{a}__pair", lambda: getattr(F, how)(F.when(F.col(self.by).isNotNull(), F.struct(F.col(self.by).alias("by"), F.col(x).alias("value")))), how)]
+        if self.kind == "percentile":
+            return [State(f"{a}__values", lambda: F.collect_list(F.col(x).cast("double")), "all")]
+        if self.kind == "covar_pop":
+            number = lambda c: F.col(c).cast("double")
+            both = lambda v: F.when(F.col(x).isNotNull() & F.col(self.by).isNotNull(), v)
+            parts = {"sum": lambda: F.sum(both(number(x))), "other": lambda: F.sum(both(number(self.by))), "product": lambda: F.sum(both(number(x) * number(self.by))), "count": lambda: F.count(both(F.lit(1)))}
+            return [State(f"{a}__{k}", f, "sum") for k, f in parts.items()]
         if self.kind == "distinct":
             return [State(f"{a}__set", lambda: F.collect_set(x), "union")]
         if self.kind == "approx_distinct":
@@ -64,8 +91,18 @@ class Measure:
 
     def final(self) -> Column:
         a = self.name
-        if self.kind in ("count", "sum", "min", "max"):
+        if self.kind in ("count", "count_if", "sum", "min", "max", "any_value", "bool_and", "bool_or", "bit_or"):
             return F.col(a)
+        if self.kind in ("min_by", "max_by"):
+            return F.col(f"{a}__pair.value").alias(a)
+        if self.kind == "percentile":
+            values = F.array_sort(f"{a}__values")
+            place = (F.size(values) - 1) * F.lit(self.at)
+            low, high = F.get(values, F.floor(place).cast("int")), F.get(values, F.ceil(place).cast("int"))
+            return (low + (high - low) * (place - F.floor(place))).alias(a)
+        if self.kind == "covar_pop":
+            n = F.nullif(F.col(f"{a}__count"), F.lit(0))
+            return (F.col(f"{a}__product") / n - F.col(f"{a}__sum") / n * (F.col(f"{a}__other") / n)).alias(a)
         if self.kind == "distinct":
             return F.size(f"{a}__set").cast("long").alias(a)
         if self.kind == "approx_distinct":

@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import json
 from collections.abc import Iterator
 
 import pandas as pd
@@ -16,12 +17,27 @@ from ..plans.trie_local import ImplicationTrie
 from ..spec import N, CubeSpec
 
 
-def stream_leaves(stream: DataFrame, spec: CubeSpec, name: str, checkpoint: str, once: bool = True):
-    """The leaf table of all rows so far, in memory under `name`; the state holds one row for each distinct tuple."""
-    writer = build_leaves(stream, spec).writeStream.outputMode("complete").format("memory").queryName(name).option("checkpointLocation", checkpoint)
+def stream_leaves(stream: DataFrame, spec: CubeSpec, path: str, checkpoint: str, once: bool = True):
+    """Leaves of all rows so far, written in update mode: a batch adds the leaves that it changed, in a folder of its own number.
+
+    A batch that is repeated after a failure replaces its folder. The state holds one row for each distinct tuple; read by `streamed_leaves`.
+    """
+
+    def put(batch: DataFrame, number: int) -> None:
+        batch.write.mode("overwrite").option("compression", "zstd").parquet(f"{path}/batch={number}")
+
+    writer = build_leaves(stream, spec).writeStream.outputMode("update").foreachBatch(put).option("checkpointLocation", checkpoint)
     return (writer.trigger(availableNow=True) if once else writer).start()
 
 
+def streamed_leaves(spark: SparkSession, path: str, spec: CubeSpec) -> DataFrame:
+    """The leaf table as of the last batch: of each leaf its latest row."""
+    rows = spark.read.parquet(path)
+    kept = [c for c in rows.columns if c not in (*spec.dims, "batch")]
+    latest = rows.groupBy(*spec.dims).agg(F.max_by(F.struct(*kept), "batch").alias("s"))
+    return latest.select(*spec.dims, "s.*")
+
+
 def stream_cube(stream: DataFrame, spec: CubeSpec, path: str, checkpoint: str, once: bool = True):
     """A stored cube refreshed after each batch: only the units that new rows touch are cubed again.
 
@@ -103,20 +119,32 @@ def pairs_within(a: DataFrame, b: DataFrame, key: str, at: str, seconds: int, la
     return left.join(right, (F.col(key) == F.col(f"other_{key}")) & near)
 
 
-def stateful_tries(stream: DataFrame, spec: CubeSpec, key: str) -> DataFrame:
-    """A trie for each key kept between batches as its leaves; gives the trie's size after each batch."""
+def stateful_tries(stream: DataFrame, spec: CubeSpec, key: str, idle: str | None = None) -> DataFrame:
+    """A trie for each key kept between batches as its leaves; gives the trie's size after each batch.
+
+    Values are kept as JSON, so null is a value of its own and not its text. `idle` (such as "1 hour"): the state of a key without rows for that
+    long is dropped, with a last row of 0 leaves; without it, states stay.
+    """
     dims = [d for d in spec.dims if d != key]
+    wait = GroupStateTimeout.ProcessingTimeTimeout if idle else GroupStateTimeout.NoTimeout
 
     def update(k: tuple, parts: Iterator[pd.DataFrame], state: GroupState) -> Iterator[pd.DataFrame]:
+        name = None if k[0] is None or k[0] != k[0] else str(k[0])
+        if state.hasTimedOut:
+            state.remove()
+            yield pd.DataFrame({key: [name], "leaves": [0], "nodes": [0], N: [0]})
+            return
         held = dict(zip(*map(list, state.get), strict=True)) if state.exists else {}
         for part in parts:
-            for values in part[dims].astype(str).itertuples(index=False, name=None):
-                text = "\x1f".join(values)
+            for values in part[dims].astype(object).where(part[dims].notna(), None).itertuples(index=False, name=None):
+                text = json.dumps(values, default=str)
                 held[text] = held.get(text, 0) + 1
         state.update((list(held), list(held.values())))
+        if idle:
+            state.setTimeoutDuration(int(pd.Timedelta(idle).total_seconds() * 1000))
         trie = ImplicationTrie(len(dims))
         for text, n in held.items():
-            trie.insert(text.split("\x1f"), (n,))
-        yield pd.DataFrame({key: [str(k[0])], "leaves": [len(held)], "nodes": [sum(1 for _ in trie.nodes())], N: [sum(held.values())]})
+            trie.insert(tuple(json.loads(text)), (n,))
+        yield pd.DataFrame({key: [name], "leaves": [len(held)], "nodes": [sum(1 for _ in trie.nodes())], N: [sum(held.values())]})
 
-    return stream.groupBy(key).applyInPandasWithState(update, f"{key} string, leaves long, nodes long, {N} long", "texts array<string>, counts array<bigint>", "update", GroupStateTimeout.NoTimeout)
+    return stream.groupBy(key).applyInPandasWithState(update, f"{key} string, leaves long, nodes long, {N} long", "texts array<string>, counts array<bigint>", "update", wait)

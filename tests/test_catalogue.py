@@ -1,12 +1,13 @@
 """Every query runs; those with SQL give what DuckDB gives."""
 
 import pytest
+from pyspark.sql import functions as F
 
 from intervalcube import catalogue
 
 SQL = catalogue.oracle_sql()
-#: Slow at any size (many jobs); the driver compares them too.
-SAMPLED = [n for n in catalogue.QUERIES if not n.startswith(("tuple_ratio_table", "effectiveness", "skew", "sparsity", "scale"))]
+#: Those left out take minutes (many cubes in turn); one point of each kind is compared under another name.
+SAMPLED = [n for n in catalogue.QUERIES if not n.startswith(("tuple_ratio_table", "effectiveness", "skew", "sparsity", "scale", "node_ratio_sweep"))]
 
 
 @pytest.mark.parametrize("name", [n for n in SAMPLED if n in SQL])
@@ -16,7 +17,8 @@ def test_matches_sql(agrees, name):
 
 @pytest.mark.parametrize("name", [n for n in SAMPLED if n not in SQL])
 def test_runs(spark, sf, name):
-    assert catalogue.QUERIES[name](spark, sf).columns
+    df = catalogue.QUERIES[name](spark, sf)
+    assert df.agg(F.count(F.lit(1))).first()[0] > 0 and df.columns
 
 
 def test_trends(spark, sf):

@@ -21,8 +21,11 @@ def test_stream_equals_batch(spark, sf, tmp_path):
     got = live.latest_cube(spark, f"{tmp_path}/cube", SPEC).table()
     want = cubing.interval_cube(events, SPEC)
     assert sorted(map(repr, got.collect())) == sorted(map(repr, want.collect()))
-    live.stream_leaves(stream, SPEC, "leaves_now", f"{tmp_path}/leaves").awaitTermination()
-    assert sorted(map(repr, spark.table("leaves_now").collect())) == sorted(map(repr, build_leaves(events, SPEC).collect()))
+    live.stream_leaves(stream, SPEC, f"{tmp_path}/rows", f"{tmp_path}/leaves").awaitTermination()
+    now = live.streamed_leaves(spark, f"{tmp_path}/rows", SPEC)
+    assert sorted(map(repr, now.collect())) == sorted(map(repr, build_leaves(events, SPEC).collect()))
+    # three batches: a leaf is written again only by a batch that changes it
+    assert now.count() <= spark.read.parquet(f"{tmp_path}/rows").count() <= events.selectExpr("event_id % 3", "user_id", "event_type").distinct().count()
 
 
 def test_state_windows_and_late_rows(spark, sf, tmp_path):
@@ -31,6 +34,12 @@ def test_state_windows_and_late_rows(spark, sf, tmp_path):
     query.awaitTermination()
     last = {r["event_type"]: r["n"] for r in spark.table("tries").groupBy("event_type").agg(F.max("n_tuples").alias("n")).collect()}
     assert last == {r["event_type"]: r["count"] for r in events.groupBy("event_type").count().collect()}
+    rows = spark.createDataFrame([("a", None), ("a", "None"), ("a", "x"), (None, "x")], "k string, v string")
+    rows.write.parquet(f"{tmp_path}/odd")
+    odd = live.stateful_tries(spark.readStream.schema(rows.schema).parquet(f"{tmp_path}/odd"), CubeSpec(("k", "v"), order="given"), "k")
+    odd.writeStream.outputMode("update").format("memory").queryName("odd").option("checkpointLocation", f"{tmp_path}/odd-at").trigger(availableNow=True).start().awaitTermination()
+    assert {(r["k"], r["leaves"], r["n_tuples"]) for r in spark.table("odd").collect()} == {("a", 3, 3), (None, 1, 1)}
+    assert live.stateful_tries(stream, CubeSpec(("event_type", "user_id"), order="given"), "event_type", idle="1 hour").isStreaming
     query = live.windowed_leaves(stream, SPEC, "ts", "1 day", "40 days").writeStream.outputMode("update").format("memory").queryName("win").option("checkpointLocation", f"{tmp_path}/win").trigger(availableNow=True).start()
     query.awaitTermination()
     total = spark.table("win").groupBy("window_start", "user_id", "event_type").agg(F.max("n_tuples").alias("n")).agg(F.sum("n")).first()[0]
