@@ -2,12 +2,20 @@
 
 Tokens are words (A-Z in lower case) and one end for each text. Counts of all training words are summed
 by word (its 64-bit hash) over the corpus. The commonest words are symbols of their own, all others
-belong to a class by their last bytes; a class emits its words by their smoothed counts. Latent states
-are trained by Baum-Welch: each task runs forward and backward over its texts and gives expected counts
-for each symbol, which are summed across partitions by aggregation; the driver gets one row for each symbol,
-a fixed number. The score is the exact likelihood of the whole text by the scaled forward recursion.
+belong to a class by their last bytes. Latent states are trained by Baum-Welch: each task runs forward and
+backward over its texts and gives expected counts for each symbol, which are summed across partitions by
+aggregation; the driver gets one row for each symbol, a fixed number. The last round also sums the expected
+counts of every other word in each state, in a table that grows with the vocabulary and stays distributed.
+So a state emits each training word with a chance of its own:
 
-Words beyond the bounded table of commonest words meet their counts in a join on the hash.
+    P(w | s) = P(class of w | s) * (e(w, s) + p(s)) / (p(s) * (mass + kinds + 1))
+
+with e the expected count, p(s) the share of the state in the class, mass and kinds the class's tokens and
+words; the rest is left to one unknown word. The score is the exact likelihood of the whole text under this
+model by the scaled forward recursion.
+
+Tasks hold the rows of a bounded table of commonest words; all further words of a text meet theirs in a join
+on the hash.
 """
 
 from __future__ import annotations
@@ -27,6 +35,8 @@ TABLE_WORDS, SYMBOL_WORDS, CLASSES = 1 << 18, 1 << 14, 512
 STATES, ROUNDS, SEGMENT = 6, 5, 256
 #: The hash of the end token; no word has it but by a hash collision.
 END = np.uint64(0x5851F42D4C957F2D)
+#: In place of a symbol, for words in classes that the table holds, and for all others.
+IN_TABLE, BEYOND = -2, -1
 #: Tokens of one step of the recursions.
 STEP_TOKENS = 1 << 19
 
@@ -72,6 +82,9 @@ class Words:
     distinct: int
     class_log: np.ndarray  # log10 of what the counts of a class are divided by
     start: np.ndarray  # of each symbol, its count
+    mass: np.ndarray  # of each class, the tokens of its words
+    kinds: np.ndarray  # the class of each word
+    cut: int  # symbols from here on are classes
 
     def find(self, hashes: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         if not len(self.hashes):
@@ -80,24 +93,27 @@ class Words:
         return at, self.hashes[at] == hashes
 
 
-def vocabulary(counts: DataFrame) -> Words:
+def vocabulary(counts: DataFrame, table_words: int = TABLE_WORDS, symbol_words: int = SYMBOL_WORDS) -> Words:
+    """The commonest words: whole levels of frequency, and of the level that doesn't fit a share by the hash."""
     level = F.floor(F.log2("n") * 16).cast("int")
     levels = sorted(((r["level"], r["k"]) for r in counts.groupBy(level.alias("level")).agg(F.count(F.lit(1)).alias("k")).collect()), reverse=True)  # at most 16 * 63 rows
-    total, least = 0, None
+    total, chosen = 0, F.lit(False)
     for value, k in levels:
-        if total + k > TABLE_WORDS:
+        share = min(1.0, 0.95 * (table_words - total) / k) if total + k > table_words else 1.0
+        chosen |= (level == value) & (F.col("word") < round((share - 0.5) * 2**64) if share < 1 else F.lit(True))
+        total += k
+        if share < 1:
             break
-        total, least = total + k, value
-    held = counts.where(level >= least).select("word", "class", "n").toArrow() if least is not None else None
+    held = counts.where(chosen).select("word", "class", "n").toArrow() if levels else None
     word = held.column("word").to_numpy().view(np.uint64) if held else np.empty(0, np.uint64)
     n = held.column("n").to_numpy() if held else np.empty(0, np.int64)
     kind = held.column("class").to_numpy() if held else np.empty(0, np.int32)
     order = np.argsort(word)
     word, n, kind = word[order], n[order], kind[order]
     symbols = np.full(len(word), -1, np.int64)
-    rank = np.lexsort((word, -n))[:SYMBOL_WORDS]
+    rank = np.lexsort((word, -n))[:symbol_words]
     symbols[rank] = np.arange(len(rank))
-    start = np.zeros(SYMBOL_WORDS + CLASSES)
+    start = np.zeros(symbol_words + CLASSES)
     start[: len(rank)] = n[rank]
     by_class = counts.groupBy("class").agg(F.sum("n").alias("n"), F.count(F.lit(1)).alias("v")).collect()  # CLASSES rows
     mass, kinds = np.zeros(CLASSES), np.zeros(CLASSES)
@@ -106,8 +122,8 @@ def vocabulary(counts: DataFrame) -> Words:
     tokens, distinct = int(mass.sum()), int(kinds.sum())
     np.subtract.at(mass, kind[rank], n[rank])
     np.subtract.at(kinds, kind[rank], 1)
-    start[SYMBOL_WORDS:] = mass + 1
-    return Words(word, n, symbols, tokens, distinct, np.log10(mass + kinds + 1), start)
+    start[symbol_words:] = mass + 1
+    return Words(word, n, symbols, tokens, distinct, np.log10(mass + kinds + 1), start, mass, kind, symbol_words)
 
 
 @dataclass
@@ -115,6 +131,12 @@ class Model:
     begin: np.ndarray  # (states,)
     move: np.ndarray  # (states, states)
     emit: np.ndarray  # (symbols, states): the chance of the symbol in the state
+    share: np.ndarray | None = None  # (classes, states): of a class's expected count, the part in the state
+
+    def lean(self, kinds: np.ndarray, counts: np.ndarray, expected: np.ndarray) -> np.ndarray:
+        """What the states' emissions of words in classes are multiplied by, beside the class's smoothed counts."""
+        part = self.share[kinds]
+        return np.where(part > 0, (expected + part) / np.where(part > 0, part * (counts + 1)[:, None], 1), 1)
 
 
 def _initial(words: Words, states: int, seed: int) -> Model:
@@ -133,14 +155,16 @@ def _lockstep(sizes: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     return order, alive
 
 
-def log10_likelihood(model: Model, symbols: np.ndarray, begin: np.ndarray, sizes: np.ndarray) -> np.ndarray:
-    """Scaled forward recursion over whole sequences, all of them in step."""
+def log10_likelihood(model: Model, symbols: np.ndarray, begin: np.ndarray, sizes: np.ndarray, factors: np.ndarray | None = None, which: np.ndarray | None = None) -> np.ndarray:
+    """Scaled forward recursion over whole sequences, all of them in step; `which` gives each token's row of `factors`."""
     order, alive = _lockstep(sizes)
     first, out = begin[order], np.zeros(len(sizes))
     now = np.broadcast_to(model.begin, (len(sizes), len(model.begin))).copy()
     for t, n in enumerate(alive.tolist()):
         state = now[:n] if t == 0 else now[:n] @ model.move
         state = state * model.emit[symbols[first[:n] + t]]
+        if which is not None:
+            state *= factors[which[first[:n] + t]]
         scale = state.sum(1)
         now[:n] = state / scale[:, None]
         out[:n] += np.log10(scale)
@@ -149,8 +173,11 @@ def log10_likelihood(model: Model, symbols: np.ndarray, begin: np.ndarray, sizes
     return back
 
 
-def expected_counts(model: Model, symbols: np.ndarray, begin: np.ndarray, sizes: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, float]:
-    """Baum-Welch counts of sequences in step: first states, moves, symbols by state, and log10 likelihood."""
+def expected_counts(model: Model, symbols: np.ndarray, begin: np.ndarray, sizes: np.ndarray, words_from: int | None = None) -> tuple:
+    """Baum-Welch counts of sequences in step: first states, moves, symbols by state, and log10 likelihood.
+
+    With `words_from` also the places of the tokens of symbols from there on, and their chances of each state.
+    """
     k = len(model.begin)
     order, alive = _lockstep(sizes)
     first, total = begin[order], 0.0
@@ -162,7 +189,7 @@ def expected_counts(model: Model, symbols: np.ndarray, begin: np.ndarray, sizes:
         forward.append(state / scale[:, None])
         scales.append(scale)
         total += np.log10(scale).sum()
-    moves, seen, chance = np.zeros((k, k)), [], []
+    moves, seen, chance, places = np.zeros((k, k)), [], [], []
     later = np.ones((0, k))
     for t in range(len(alive) - 1, -1, -1):
         n = alive[t]
@@ -172,13 +199,19 @@ def expected_counts(model: Model, symbols: np.ndarray, begin: np.ndarray, sizes:
             back[:m] = later @ model.move.T
             moves += (forward[t][:m].T @ later) * model.move
         gamma = forward[t] * back
-        seen.append(symbols[first[:n] + t])
+        places.append(first[:n] + t)
+        seen.append(symbols[places[-1]])
         chance.append(gamma)
         later = model.emit[seen[-1]] * back / scales[t][:, None]
     starts = chance[-1].sum(0) if chance else np.zeros(k)
+    if not seen:
+        return (starts, moves, np.zeros_like(model.emit), total, *((np.empty(0, np.int64), np.empty((0, k))) if words_from is not None else ()))
     which, weight = np.concatenate(seen), np.concatenate(chance)
     emits = np.stack([np.bincount(which, weights=weight[:, s], minlength=len(model.emit)) for s in range(k)], 1)
-    return starts, moves, emits, total
+    if words_from is None:
+        return starts, moves, emits, total
+    other = np.flatnonzero(which >= words_from)
+    return starts, moves, emits, total, np.concatenate(places)[other], weight[other]
 
 
 def _sequences(batches: Iterator[pa.RecordBatch], column: int) -> Iterator[tuple[pa.RecordBatch, np.ndarray, np.ndarray, np.ndarray]]:
@@ -188,42 +221,78 @@ def _sequences(batches: Iterator[pa.RecordBatch], column: int) -> Iterator[tuple
             yield batch, raw.view(np.uint16), at[:-1] // 2, np.diff(at) // 2
 
 
-def train(coded: DataFrame, words: Words, states: int = STATES, rounds: int = ROUNDS, seed: int = 7) -> Model:
+def _other_words(batch: pa.RecordBatch, words: Words, symbols: np.ndarray, held: int, rare: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Of the tokens that belong to classes: their places, rows of the table (-1: none), and hashes of those without."""
+    return np.flatnonzero(symbols >= words.cut), flat(batch.column(held))[0].view(np.int32), flat(batch.column(rare))[0].view(np.uint64)
+
+
+def _summed(hashes: np.ndarray, chance: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Distinct words with their tokens and the sums of their chances."""
+    distinct, back, n = np.unique(hashes, return_inverse=True, return_counts=True)
+    return distinct, n, np.stack([np.bincount(back, weights=x, minlength=len(distinct)) for x in chance.T], 1)
+
+
+def train(coded: DataFrame, words: Words, states: int = STATES, rounds: int = ROUNDS, seed: int = 7) -> tuple[Model, DataFrame]:
     """Baum-Welch over all rows of `coded`; for training, texts are cut into segments of SEGMENT tokens.
 
-    Every round reads all training tokens. Expected counts are summed by symbol across partitions.
+    Every round reads all training tokens. Expected counts are summed by symbol across partitions. Also
+    gives (symbol, word, n, s0, s1, ...): of every training word in a class its count and expected counts by
+    state in the last round, with IN_TABLE or BEYOND as the symbol.
     """
     model = _initial(words, states, seed)
     size = len(words.start)
     prior = words.start / words.start.sum()
     names = [f"s{i}" for i in range(states)]
-    for _ in range(rounds):
+    for turn in range(rounds):
+        last = turn == rounds - 1
+
+        def expect(batches: Iterator[pa.RecordBatch], model: Model = model, last: bool = last) -> Iterator[pa.RecordBatch]:
+            def batch_of(symbols: np.ndarray, hashes: np.ndarray, n: np.ndarray, sums: np.ndarray) -> pa.RecordBatch:
+                return pa.RecordBatch.from_arrays(
+                    [pa.array(symbols, pa.int32()), pa.array(hashes, pa.int64()), pa.array(n, pa.int64()), *(pa.array(sums[:, s], pa.float64()) for s in range(states))], names=["symbol", "word", "n", *names]
+                )
 
-        def expect(batches: Iterator[pa.RecordBatch], model: Model = model) -> Iterator[pa.RecordBatch]:
             starts, moves, emits = np.zeros(states), np.zeros((states, states)), np.zeros((size, states))
-            for _, symbols, begin, sizes in _sequences(batches, 0):
+            for batch, symbols, begin, sizes in _sequences(batches, 0):
                 n = -(-sizes // SEGMENT)
                 rows = np.repeat(np.arange(len(sizes)), n)
                 off = (np.arange(n.sum()) - np.repeat(np.cumsum(n) - n, n)) * SEGMENT
-                got = expected_counts(model, symbols, begin[rows] + off, np.minimum(SEGMENT, sizes[rows] - off))
+                got = expected_counts(model, symbols, begin[rows] + off, np.minimum(SEGMENT, sizes[rows] - off), words.cut if last else None)
                 starts, moves, emits = starts + got[0], moves + got[1], emits + got[2]
+                if last:
+                    place, held, rare = _other_words(batch, words, symbols, 1, 2)
+                    hashes = np.empty(len(place), np.uint64)
+                    hashes[held < 0], hashes[held >= 0] = rare, words.hashes[held[held >= 0]]
+                    hashes, n, sums = _summed(hashes[np.searchsorted(place, got[4])], got[5])
+                    yield batch_of(np.where(words.find(hashes)[1], IN_TABLE, BEYOND), hashes.view(np.int64), n, sums.astype(np.float32))
             table = np.vstack([emits, moves, starts])
             used = np.flatnonzero(table.any(1))
-            yield pa.RecordBatch.from_arrays([pa.array(used, pa.int64()), *(pa.array(table[used, s]) for s in range(states))], names=["symbol", *names])
-
-        counted = coded.select("symbols").mapInArrow(lambda b: given_back(expect(b)), "symbol long, " + ", ".join(f"{x} double" for x in names))
-        rows = counted.groupBy("symbol").agg(*(F.sum(x).alias(x) for x in names)).toArrow()  # one row a symbol
+            yield batch_of(used, np.zeros(len(used), np.int64), np.zeros(len(used), np.int64), table[used])
+
+        read = coded.select("symbols", "held", "rare") if last else coded.select("symbols")
+        counted = read.mapInArrow(lambda b: given_back(expect(b)), "symbol int, word long, n long, " + ", ".join(f"{x} double" for x in names))
+        summed = counted.groupBy("symbol", "word").agg(F.sum("n").alias("n"), *(F.sum(x).alias(x) for x in names))
+        if last:
+            summed = stored(summed, "expected")
+        rows = summed.where("symbol >= 0").select("symbol", *names).toArrow()  # one row a symbol
         table = np.zeros((size + states + 1, states))
         table[rows.column("symbol").to_numpy()] = np.column_stack([rows.column(x).to_numpy() for x in names])
         emit = table[:size] + 0.5 * prior[:, None] * np.maximum(1, table[:size].sum(0) * 0.001)
         move = table[size : size + states] + 0.1
         begin = table[-1] + 0.1
-        model = Model(begin / begin.sum(), move / move.sum(1, keepdims=True), emit / emit.sum(0))
-    return model
+        share = table[words.cut : size] / np.maximum(words.mass, 1)[:, None]
+        model = Model(begin / begin.sum(), move / move.sum(1, keepdims=True), emit / emit.sum(0), share)
+    return model, summed.where("symbol < 0")
+
 
+def score(
+    docs: DataFrame, folds: int = 7, held: int = 2, states: int = STATES, rounds: int = ROUNDS, id_col: str = "doc_id", text_col: str = "text", table_words: int = TABLE_WORDS, symbol_words: int = SYMBOL_WORDS, compare: bool = False
+) -> DataFrame:
+    """One row per input row: id, held_out, n_tokens, n_known, train_tokens, base_score, score; with `compare` also class_score.
 
-def score(docs: DataFrame, folds: int = 7, held: int = 2, states: int = STATES, rounds: int = ROUNDS, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """One row per input row: id, held_out, n_tokens, n_known, train_tokens, base_score, score.
+    `class_score` is the likelihood if the states share one distribution of the words of each class, which
+    is the model without the table of expected counts by word. `symbol_words` and `table_words` bound what
+    tasks hold, `rounds` is 1 or more.
 
     Null texts count as empty: one token, the end. Null ids count as the empty string in the choice of the
     fold. Rows may repeat; each is scored, and counted if it is for training. Further columns are not
@@ -233,7 +302,7 @@ def score(docs: DataFrame, folds: int = 7, held: int = 2, states: int = STATES,
     fold = F.crc32(F.coalesce(F.col(id_col).cast("string"), F.lit("")).cast("binary")) % folds == held
     rows = docs.select(F.col(id_col), fold.alias("held_out"), text)
     counts = stored(word_counts(rows.where(~F.col("held_out")), text_col), "words")
-    words = vocabulary(counts)
+    words = vocabulary(counts, table_words, symbol_words)
     whole = np.log10(words.tokens + words.distinct + 1)
 
     def code(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -242,45 +311,79 @@ def score(docs: DataFrame, folds: int = 7, held: int = 2, states: int = STATES,
             at, found = words.find(hashes)
             symbols = np.where(found, words.symbols[at] if len(words.symbols) else -1, -1)
             other = symbols < 0
-            symbols[other] = SYMBOL_WORDS + classes[other]
+            symbols[other] = words.cut + classes[other]
             log = np.where(found, np.log10((words.counts[at] if len(words.counts) else np.zeros(len(at))) + 1), 0)
             sums = lambda x: np.add.reduceat(x, offsets[:-1])
             in_class = np.where(other, log - words.class_log[classes], 0)
             blob = lambda x, cut: pa.array([x[a:b].tobytes() for a, b in zip(cut[:-1].tolist(), cut[1:].tolist(), strict=True)], pa.binary())
-            rare = np.concatenate([[0], np.cumsum(sums((~found).astype(np.int64)))])
+            after = lambda x: np.concatenate([[0], np.cumsum(sums(x.astype(np.int64)))])
             yield pa.RecordBatch.from_arrays(
-                [batch.column(0), batch.column(1), pa.array(np.diff(offsets)), pa.array(sums(found.astype(np.int64))), pa.array(sums(log)), pa.array(sums(in_class)), blob(symbols.astype(np.uint16), offsets), blob(hashes[~found], rare)],
-                names=[id_col, "held_out", "n_tokens", "n_found", "log_found", "log_class", "symbols", "rare"],
-            )
+                [batch.column(0), batch.column(1), pa.array(np.diff(offsets)), pa.array(sums(found.astype(np.int64))), pa.array(sums(log)), pa.array(sums(in_class)),
+                 blob(symbols.astype(np.uint16), offsets), blob(np.where(found, at, -1)[other].astype(np.int32), after(other)), blob(hashes[~found], after(~found))],
+                names=[id_col, "held_out", "n_tokens", "n_found", "log_found", "log_class", "symbols", "held", "rare"],
+            )
 
     kind = docs.schema[id_col].dataType.simpleString()
-    coded = rows.mapInArrow(lambda b: given_back(code(b)), f"`{id_col}` {kind}, held_out boolean, n_tokens long, n_found long, log_found double, log_class double, symbols binary, rare binary")
+    coded = rows.mapInArrow(lambda b: given_back(code(b)), f"`{id_col}` {kind}, held_out boolean, n_tokens long, n_found long, log_found double, log_class double, symbols binary, held binary, rare binary")
     coded = stored(coded.withColumn("row", F.monotonically_increasing_id()), "coded")
-    model = train(coded.where(~F.col("held_out")), words, states, rounds)
+    model, expected = train(coded.where(~F.col("held_out")), words, states, rounds)
+    names = [f"s{i}" for i in range(states)]
+
+    table = expected.where(F.col("symbol") == IN_TABLE).select("word", "n", *names).toArrow()  # table_words rows at most
+    of_table = np.ones((len(words.hashes) + 1, states), np.float32)  # the last row is for words without counts
+    place, _ = words.find(table.column("word").to_numpy().view(np.uint64))
+    of_table[place] = model.lean(words.kinds[place], table.column("n").to_numpy(), np.column_stack([table.column(x).to_numpy() for x in names]))
+    beyond = expected.where(F.col("symbol") == BEYOND).select("word", "n", *(F.col(x).cast("float").alias(x) for x in names))
 
     def spread(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for whole in batches:
             for batch in steps(iter([whole]), "rare", 4 << 20):
                 raw, at = flat(batch.column(1))
                 row = np.repeat(batch.column(0).to_numpy(), np.diff(at) // 8)
-                pairs, n = np.unique(np.column_stack([row, raw.view(np.int64)]), axis=0, return_counts=True) if len(row) else (np.empty((0, 2), np.int64), np.empty(0, np.int64))
-                yield pa.RecordBatch.from_arrays([pa.array(pairs[:, 0].copy()), pa.array(pairs[:, 1].copy()), pa.array(n.astype(np.int64))], names=["row", "word", "n"])
+                hashes = raw.view(np.int64)
+                order = np.lexsort((hashes, row))
+                row, hashes = row[order], hashes[order]
+                new = np.ones(len(row), bool)
+                new[1:] = (row[1:] != row[:-1]) | (hashes[1:] != hashes[:-1])
+                yield pa.RecordBatch.from_arrays([pa.array(row[new]), pa.array(hashes[new])], names=["row", "word"])
 
-    rare = coded.select("row", "rare").mapInArrow(lambda b: given_back(spread(b)), "row long, word long, n long")
-    joined = rare.join(counts.select("word", F.col("n").alias("c")), "word")
-    sums = joined.groupBy("row").agg(F.sum("n").alias("n_rare"), F.sum(F.col("n") * F.log10(F.col("c") + 1)).alias("log_rare"))
+    rare = coded.select("row", "rare").mapInArrow(lambda b: given_back(spread(b)), "row long, word long")
+    lists = rare.join(beyond, "word").groupBy("row").agg(F.collect_list(F.struct("word", "n", *names)).alias("known"))
+    whole_rows = coded.select("symbols", "held", "rare", "row", id_col, "held_out", "n_tokens", "n_found", "log_found", "log_class").join(lists, "row", "left")
 
     def follow(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch, symbols, begin, sizes in _sequences(batches, 5):
-            got = log10_likelihood(model, symbols, begin, sizes)
-            yield pa.RecordBatch.from_arrays([*(batch.column(k) for k in range(5)), batch.column(6), batch.column(7), pa.array(got)], names=["row", id_col, "held_out", "n_tokens", "n_found", "log_found", "log_class", "log_states"])
-
-    scored = coded.select("row", id_col, "held_out", "n_tokens", "n_found", "symbols", "log_found", "log_class").mapInArrow(lambda b: given_back(follow(b)), f"row long, `{id_col}` {kind}, held_out boolean, n_tokens long, n_found long, log_found double, log_class double, log_states double")
-    got = scored.join(sums, "row", "left")
-    log_rare = F.coalesce("log_rare", F.lit(0.0))
+        for batch, symbols, begin, sizes in _sequences(batches, 0):
+            known = batch.column(10)
+            known = known.combine_chunks() if isinstance(known, pa.ChunkedArray) else known
+            fields = known.flatten().flatten()
+            seen, first = np.unique(fields[0].to_numpy().view(np.uint64), return_index=True)
+            n = fields[1].to_numpy()[first]
+            by_state = np.column_stack([x.to_numpy(zero_copy_only=False) for x in fields[2:]])[first]
+            place, held, unheld = _other_words(batch, words, symbols, 1, 2)
+            at = np.minimum(np.searchsorted(seen, unheld), max(0, len(seen) - 1))
+            met = seen[at] == unheld if len(seen) else np.zeros(len(unheld), bool)
+            where = place[held < 0][met]  # tokens of words beyond the table that have counts
+            factors = np.vstack([of_table, model.lean(symbols[where].astype(np.int64) - words.cut, n[at[met]], by_state[at[met]]).astype(np.float32)])
+            which = np.full(len(symbols), len(of_table) - 1)
+            which[place[held >= 0]] = held[held >= 0]
+            which[where] = len(of_table) + np.arange(len(where))
+            token_row = np.repeat(np.arange(len(sizes)), sizes)[where]
+            n_rare = np.bincount(token_row, minlength=len(sizes))
+            log_rare = np.bincount(token_row, weights=np.log10(n[at[met]] + 1), minlength=len(sizes)).astype(np.float64)
+            got = log10_likelihood(model, symbols, begin, sizes, factors, which)
+            shared = log10_likelihood(model, symbols, begin, sizes) if compare else np.full(len(got), np.nan)
+            yield pa.RecordBatch.from_arrays([*(batch.column(k) for k in range(4, 10)), pa.array(n_rare), pa.array(log_rare), pa.array(got), pa.array(shared)],
+                names=[id_col, "held_out", "n_tokens", "n_found", "log_found", "log_class", "n_rare", "log_rare", "log_states", "log_shared"])
+
+    columns = ["symbols", "held", "rare", "row", id_col, "held_out", "n_tokens", "n_found", "log_found", "log_class", "known"]
+    got = whole_rows.select(*columns).mapInArrow(
+        lambda b: given_back(follow(b)), f"`{id_col}` {kind}, held_out boolean, n_tokens long, n_found long, log_found double, log_class double, n_rare long, log_rare double, log_states double, log_shared double"
+    )
     return got.select(
-        id_col, "held_out", "n_tokens", (F.col("n_found") + F.coalesce("n_rare", F.lit(0))).alias("n_known"), F.lit(words.tokens).cast("long").alias("train_tokens"),
-        (F.col("log_found") + log_rare - F.col("n_tokens") * F.lit(float(whole))).alias("base_score"), (F.col("log_states") + F.col("log_class") + log_rare).alias("score"),
+        id_col, "held_out", "n_tokens", (F.col("n_found") + F.col("n_rare")).alias("n_known"), F.lit(words.tokens).cast("long").alias("train_tokens"),
+        (F.col("log_found") + F.col("log_rare") - F.col("n_tokens") * F.lit(float(whole))).alias("base_score"),
+        (F.col("log_states") + F.col("log_class") + F.col("log_rare")).alias("score"),
+        *([(F.col("log_shared") + F.col("log_class") + F.col("log_rare")).alias("class_score")] if compare else []),
     )
 
 

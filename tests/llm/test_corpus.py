@@ -154,11 +154,93 @@ def test_language_model(spark, sf):
     for r, (_, t) in zip(got, sorted(tokens, key=lambda x: x[0]), strict=True):
         assert (r.n_tokens, r.n_known, r.train_tokens, r.held_out) == (len(t), sum(counts[w] > 0 for w in t), n, held[r.doc_id])
         assert math.isclose(r.base_score, sum(math.log10((counts[w] + 1) / (n + v + 1)) for w in t), rel_tol=1e-9)
-    total = lambda c: sum(r[c] for r in got if not r.held_out)
-    assert total("score") > total("base_score") and all(r.score < 0 for r in got)
+    for fold in (False, True):
+        total = lambda c: sum(r[c] for r in got if r.held_out == fold)  # noqa: B023, E731
+        assert total("score") > total("base_score")
+    assert all(r.score < 0 for r in got)
     assert language_model.score(spark.createDataFrame([], "doc_id long, text string")).count() == 0
 
 
+def test_language_model_beyond_table(spark, sf):
+    """Scores against a plain forward and backward, with nearly all words in classes and most of them beyond the table."""
+    import numpy as np
+
+    symbol_words, table_words, states, rounds = 15, 60, 3, 2
+    docs = [(r.doc_id, " ".join(r.text.split()[:60])) for r in spark.read.parquet(f"{sf}/documents.parquet").limit(120).collect()]
+    docs += [(500, "never seen words"), (501, ""), (502, None), (503, " ".join(docs[0][1].split() * 7))]
+    df = spark.createDataFrame(docs, "doc_id long, text string").repartition(5)
+    got = {r.doc_id: r for r in language_model.score(df, states=states, rounds=rounds, table_words=table_words, symbol_words=symbol_words, compare=True).collect()}
+    import pyarrow as pa
+
+    def hashed(text):
+        hashes, _, classes = language_model._tokens(pa.array([text or ""]))
+        return list(zip(hashes.tolist(), classes.tolist(), strict=True))
+
+    tokens = {i: hashed(x) for i, x in docs}
+    train = [i for i, _ in docs if not got[i].held_out]
+    counts = Counter(t for i in train for t in tokens[i])
+    words = language_model.vocabulary(language_model.word_counts(df.where("crc32(cast(cast(doc_id as string) as binary)) % 7 != 2")), table_words, symbol_words)
+    assert 0 < len(words.hashes) <= table_words and len(counts) > 5 * table_words
+    symbol_of = {int(h): int(s) for h, s in zip(words.hashes, words.symbols, strict=True) if s >= 0}
+    assert len(symbol_of) == symbol_words
+    symbol = lambda t: symbol_of.get(t[0], symbol_words + t[1])
+    mass, kinds = Counter(), Counter()
+    for t, n in counts.items():
+        if t[0] not in symbol_of:
+            mass[t[1]], kinds[t[1]] = mass[t[1]] + n, kinds[t[1]] + 1
+    model = language_model._initial(words, states, 7)
+    size, prior = len(words.start), words.start / words.start.sum()
+    for _ in range(rounds):
+        begin, move, emit, expected = np.zeros(states), np.zeros((states, states)), np.zeros((size, states)), defaultdict(lambda: np.zeros(states))
+        for i in train:
+            for cut in range(0, len(tokens[i]), language_model.SEGMENT):
+                part = tokens[i][cut : cut + language_model.SEGMENT]
+                b = [model.emit[symbol(t)] for t in part]
+                alpha = [model.begin * b[0]]
+                for x in b[1:]:
+                    alpha.append(alpha[-1] @ model.move * x)
+                    alpha[-1] = alpha[-1] / alpha[-1].sum()
+                beta = [np.ones(states)]
+                for x in b[:0:-1]:
+                    beta.append(model.move @ (x * beta[-1]))
+                    beta[-1] = beta[-1] / beta[-1].sum()
+                beta.reverse()
+                for k, t in enumerate(part):
+                    gamma = alpha[k] * beta[k] / (alpha[k] * beta[k]).sum()
+                    emit[symbol(t)] += gamma
+                    expected[t] += gamma
+                    begin += gamma * (k == 0)
+                    if k:
+                        pair = np.outer(alpha[k - 1], b[k] * beta[k]) * model.move
+                        move += pair / pair.sum()
+        share = emit[symbol_words:].copy()
+        emit = emit + 0.5 * prior[:, None] * np.maximum(1, emit.sum(0) * 0.001)
+        move, begin = move + 0.1, begin + 0.1
+        model = language_model.Model(begin / begin.sum(), move / move.sum(1, keepdims=True), emit / emit.sum(0))
+
+    def chance(t, by_word):
+        if t[0] in symbol_of:
+            return model.emit[symbol(t)]
+        whole = mass[t[1]] + kinds[t[1]] + 1
+        if not by_word or t not in counts:
+            return model.emit[symbol(t)] * (counts[t] + 1) / whole
+        part = share[t[1]] / mass[t[1]]
+        return model.emit[symbol(t)] * (expected[t] + part) / part / whole
+
+    for i, r in got.items():
+        for column, by_word in (("score", True), ("class_score", False)):
+            now, total = model.begin, 0.0
+            for k, t in enumerate(tokens[i]):
+                now = (now if k == 0 else now @ model.move) * chance(t, by_word)
+                total, now = total + math.log10(now.sum()), now / now.sum()
+            assert math.isclose(r[column], total, rel_tol=1e-5), (i, column, r[column], total)
+    # what one class gives its words and one unknown word sums to the class
+    kind = max(kinds, key=kinds.get)
+    given = sum(chance(t, True) for t in counts if t[1] == kind and t[0] not in symbol_of) + chance((0, kind), True)
+    assert np.allclose(given, model.emit[symbol_words + kind])
+    assert sum(r.score for r in got.values()) > sum(r.class_score for r in got.values())
+
+
 def test_forward_is_exact():
     import numpy as np
 
