@@ -221,9 +221,9 @@ def _sequences(batches: Iterator[pa.RecordBatch], column: int) -> Iterator[tuple
             yield batch, raw.view(np.uint16), at[:-1] // 2, np.diff(at) // 2
 
 
-def _other_words(batch: pa.RecordBatch, words: Words, symbols: np.ndarray, held: int, rare: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+def _other_words(batch: pa.RecordBatch, cut: int, symbols: np.ndarray, held: int, rare: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     """Of the tokens that belong to classes: their places, rows of the table (-1: none), and hashes of those without."""
-    return np.flatnonzero(symbols >= words.cut), flat(batch.column(held))[0].view(np.int32), flat(batch.column(rare))[0].view(np.uint64)
+    return np.flatnonzero(symbols >= cut), flat(batch.column(held))[0].view(np.int32), flat(batch.column(rare))[0].view(np.uint64)
 
 
 def _summed(hashes: np.ndarray, chance: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
@@ -232,51 +232,62 @@ def _summed(hashes: np.ndarray, chance: np.ndarray) -> tuple[np.ndarray, np.ndar
     return distinct, n, np.stack([np.bincount(back, weights=x, minlength=len(distinct)) for x in chance.T], 1)
 
 
+def _by_state(total: np.ndarray, parts: list[np.ndarray]) -> np.ndarray:
+    """Counts of all states from their totals and those of all states but the last."""
+    rest = total - sum(parts, np.zeros(len(total)))
+    return np.column_stack([*parts, np.maximum(rest, 0)])
+
+
 def train(coded: DataFrame, words: Words, states: int = STATES, rounds: int = ROUNDS, seed: int = 7) -> tuple[Model, DataFrame]:
     """Baum-Welch over all rows of `coded`; for training, texts are cut into segments of SEGMENT tokens.
 
     Every round reads all training tokens. Expected counts are summed by symbol across partitions. Also
-    gives (symbol, word, n, s0, s1, ...): of every training word in a class its count and expected counts by
-    state in the last round, with IN_TABLE or BEYOND as the symbol.
+    gives (symbol, word, n, s0, s1, ...): of every training word in a class its count and expected counts in
+    all states but the last, whose part is the rest of n, in the last round; the symbol is IN_TABLE or BEYOND.
     """
     model = _initial(words, states, seed)
     size = len(words.start)
     prior = words.start / words.start.sum()
-    names = [f"s{i}" for i in range(states)]
+    names = [f"s{i}" for i in range(states - 1)]
+    cut = words.cut
     for turn in range(rounds):
         last = turn == rounds - 1
+        held_words = words.hashes if last else None
 
-        def expect(batches: Iterator[pa.RecordBatch], model: Model = model, last: bool = last) -> Iterator[pa.RecordBatch]:
+        def expect(batches: Iterator[pa.RecordBatch], model: Model = model, held_words: np.ndarray | None = held_words) -> Iterator[pa.RecordBatch]:
             def batch_of(symbols: np.ndarray, hashes: np.ndarray, n: np.ndarray, sums: np.ndarray) -> pa.RecordBatch:
-                return pa.RecordBatch.from_arrays(
-                    [pa.array(symbols, pa.int32()), pa.array(hashes, pa.int64()), pa.array(n, pa.int64()), *(pa.array(sums[:, s], pa.float64()) for s in range(states))], names=["symbol", "word", "n", *names]
-                )
+                sums = [pa.array(x, pa.float64()) for x in (n, *sums.T[:-1])]
+                return pa.RecordBatch.from_arrays([pa.array(symbols, pa.int32()), pa.array(hashes, pa.int64()), *sums], names=["symbol", "word", "n", *names])
 
             starts, moves, emits = np.zeros(states), np.zeros((states, states)), np.zeros((size, states))
             for batch, symbols, begin, sizes in _sequences(batches, 0):
                 n = -(-sizes // SEGMENT)
                 rows = np.repeat(np.arange(len(sizes)), n)
                 off = (np.arange(n.sum()) - np.repeat(np.cumsum(n) - n, n)) * SEGMENT
-                got = expected_counts(model, symbols, begin[rows] + off, np.minimum(SEGMENT, sizes[rows] - off), words.cut if last else None)
+                got = expected_counts(model, symbols, begin[rows] + off, np.minimum(SEGMENT, sizes[rows] - off), cut if held_words is not None else None)
                 starts, moves, emits = starts + got[0], moves + got[1], emits + got[2]
-                if last:
-                    place, held, rare = _other_words(batch, words, symbols, 1, 2)
+                if held_words is not None:
+                    place, held, rare = _other_words(batch, cut, symbols, 1, 2)
                     hashes = np.empty(len(place), np.uint64)
-                    hashes[held < 0], hashes[held >= 0] = rare, words.hashes[held[held >= 0]]
-                    hashes, n, sums = _summed(hashes[np.searchsorted(place, got[4])], got[5])
-                    yield batch_of(np.where(words.find(hashes)[1], IN_TABLE, BEYOND), hashes.view(np.int64), n, sums.astype(np.float32))
+                    hashes[held < 0], hashes[held >= 0] = rare, held_words[held[held >= 0]]
+                    kind = np.where(held >= 0, IN_TABLE, BEYOND)
+                    at = np.searchsorted(place, got[4])
+                    for k in (IN_TABLE, BEYOND):
+                        which = kind[at] == k
+                        found, n, sums = _summed(hashes[at[which]], got[5][which])
+                        yield batch_of(np.full(len(found), k), found.view(np.int64), n, sums.astype(np.float32))
             table = np.vstack([emits, moves, starts])
             used = np.flatnonzero(table.any(1))
-            yield batch_of(used, np.zeros(len(used), np.int64), np.zeros(len(used), np.int64), table[used])
+            yield batch_of(used, np.zeros(len(used), np.int64), table[used].sum(1), table[used])
 
         read = coded.select("symbols", "held", "rare") if last else coded.select("symbols")
-        counted = read.mapInArrow(lambda b: given_back(expect(b)), "symbol int, word long, n long, " + ", ".join(f"{x} double" for x in names))
+        counted = read.mapInArrow(lambda b: given_back(expect(b)), "symbol int, word long, " + ", ".join(f"{x} double" for x in ("n", *names)))
         summed = counted.groupBy("symbol", "word").agg(F.sum("n").alias("n"), *(F.sum(x).alias(x) for x in names))
         if last:
             summed = stored(summed, "expected")
-        rows = summed.where("symbol >= 0").select("symbol", *names).toArrow()  # one row a symbol
+        rows = summed.where("symbol >= 0").select("symbol", "n", *names).toArrow()  # one row a symbol
         table = np.zeros((size + states + 1, states))
-        table[rows.column("symbol").to_numpy()] = np.column_stack([rows.column(x).to_numpy() for x in names])
+        table[rows.column("symbol").to_numpy()] = _by_state(rows.column("n").to_numpy(), [rows.column(x).to_numpy() for x in names])
         emit = table[:size] + 0.5 * prior[:, None] * np.maximum(1, table[:size].sum(0) * 0.001)
         move = table[size : size + states] + 0.1
         begin = table[-1] + 0.1
@@ -327,12 +338,13 @@ def score(
     coded = rows.mapInArrow(lambda b: given_back(code(b)), f"`{id_col}` {kind}, held_out boolean, n_tokens long, n_found long, log_found double, log_class double, symbols binary, held binary, rare binary")
     coded = stored(coded.withColumn("row", F.monotonically_increasing_id()), "coded")
     model, expected = train(coded.where(~F.col("held_out")), words, states, rounds)
-    names = [f"s{i}" for i in range(states)]
+    names = [f"s{i}" for i in range(states - 1)]
+    cut = words.cut
 
     table = expected.where(F.col("symbol") == IN_TABLE).select("word", "n", *names).toArrow()  # table_words rows at most
     of_table = np.ones((len(words.hashes) + 1, states), np.float32)  # the last row is for words without counts
     place, _ = words.find(table.column("word").to_numpy().view(np.uint64))
-    of_table[place] = model.lean(words.kinds[place], table.column("n").to_numpy(), np.column_stack([table.column(x).to_numpy() for x in names]))
+    of_table[place] = model.lean(words.kinds[place], table.column("n").to_numpy(), _by_state(table.column("n").to_numpy(), [table.column(x).to_numpy() for x in names]))
     beyond = expected.where(F.col("symbol") == BEYOND).select("word", "n", *(F.col(x).cast("float").alias(x) for x in names))
 
     def spread(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -358,12 +370,12 @@ def score(
             fields = known.flatten().flatten()
             seen, first = np.unique(fields[0].to_numpy().view(np.uint64), return_index=True)
             n = fields[1].to_numpy()[first]
-            by_state = np.column_stack([x.to_numpy(zero_copy_only=False) for x in fields[2:]])[first]
-            place, held, unheld = _other_words(batch, words, symbols, 1, 2)
+            by_state = _by_state(n, [x.to_numpy()[first].astype(np.float64) for x in fields[2:]])
+            place, held, unheld = _other_words(batch, cut, symbols, 1, 2)
             at = np.minimum(np.searchsorted(seen, unheld), max(0, len(seen) - 1))
             met = seen[at] == unheld if len(seen) else np.zeros(len(unheld), bool)
             where = place[held < 0][met]  # tokens of words beyond the table that have counts
-            factors = np.vstack([of_table, model.lean(symbols[where].astype(np.int64) - words.cut, n[at[met]], by_state[at[met]]).astype(np.float32)])
+            factors = np.vstack([of_table, model.lean(symbols[where].astype(np.int64) - cut, n[at[met]], by_state[at[met]]).astype(np.float32)])
             which = np.full(len(symbols), len(of_table) - 1)
             which[place[held >= 0]] = held[held >= 0]
             which[where] = len(of_table) + np.arange(len(where))
