@@ -97,13 +97,13 @@ def vocabulary(counts: DataFrame, table_words: int = TABLE_WORDS, symbol_words:
     """The commonest words: whole levels of frequency, and of the level that doesn't fit a share by the hash."""
     level = F.floor(F.log2("n") * 16).cast("int")
     levels = sorted(((r["level"], r["k"]) for r in counts.groupBy(level.alias("level")).agg(F.count(F.lit(1)).alias("k")).collect()), reverse=True)  # at most 16 * 63 rows
-    total, chosen = 0, F.lit(False)
+    total, chosen = 0, F.lit(True)
     for value, k in levels:
-        share = min(1.0, 0.95 * (table_words - total) / k) if total + k > table_words else 1.0
-        chosen |= (level == value) & (F.col("word") < round((share - 0.5) * 2**64) if share < 1 else F.lit(True))
-        total += k
-        if share < 1:
+        if total + k > table_words:
+            share = min(1.0, 0.95 * (table_words - total) / k)
+            chosen = (level > value) | ((level == value) & (F.col("word") < round((share - 0.5) * 2**64)))
             break
+        total += k
     held = counts.where(chosen).select("word", "class", "n").toArrow() if levels else None
     word = held.column("word").to_numpy().view(np.uint64) if held else np.empty(0, np.uint64)
     n = held.column("n").to_numpy() if held else np.empty(0, np.int64)
