@@ -8,7 +8,6 @@ from __future__ import annotations
 import uuid
 from collections.abc import Callable
 from dataclasses import replace
-from functools import cache
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -55,15 +54,6 @@ def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
     return query.IntervalCube.build(w.base(spark, sf_dir), w.spec()).render()
 
 
-#: Rows of the synthetic workloads of fixed size, for SQL at any size of the tables; those named `_whole` read all rows.
-SMALL_ZIPF = 5_000
-
-
-@cache
-def _zipf(n_dims: int, cardinality: int, theta: float) -> Workload:
-    return W.zipf(n_dims, cardinality, theta, SMALL_ZIPF)
-
-
 # ---------------------------------------------------------------- interval cubes
 
 
@@ -102,8 +92,7 @@ for _k in (1, 2, 4, 8, 16):
     _interval(f"iceberg_sweep_orders_k{_k}", W.ORDERS, W.ORDERS.spec(min_support=_k))
 _interval("first_example_intervals", W.FIRST_EXAMPLE, W.FIRST_EXAMPLE.spec())
 for _name, _args in {"d2": (2, 100, 1.5), "d4": (4, 100, 1.5), "d6": (6, 100, 1.5), "skew0": (6, 100, 0.0), "skew3": (6, 100, 3.0), "card10": (6, 10, 1.5), "card1000": (6, 1000, 1.5)}.items():
-    _interval(f"interval_cube_zipf_{_name}", _zipf(*_args), _zipf(*_args).spec())
-    _interval(f"interval_cube_zipf_{_name}_whole", W.zipf(*_args), W.zipf(*_args).spec())
+    _interval(f"interval_cube_zipf_{_name}", W.zipf(*_args), W.zipf(*_args).spec())
 for _t in ("conversations", "pages", "benchmark", "embeddings"):
     _interval(f"interval_cube_{_t}", W.misc(_t), W.misc(_t).spec())
 
@@ -338,23 +327,14 @@ def _sweep_sql(points: dict[str, Workload]) -> str:
     return " UNION ALL ".join(f"SELECT '{n}' AS point, * FROM ({_ratio_sql(w, w.spec())}) r" for n, w in points.items())
 
 
+#: The experiments' own parameters over all rows; SQL only where DuckDB needs seconds.
 _SWEEPS = {
-    "effectiveness_sweep": {f"dims{d}": _zipf(d, 100, 1.5) for d in (2, 3, 4, 5, 6)},
-    "skew_sweep": {f"zipf{t}": _zipf(5, 100, t) for t in W.SKEW},
-    "sparsity_sweep": {f"card{c}": _zipf(5, c, 1.5) for c in (10, 100, 1000)},
-    "scale_sweep": {f"rows{k}000": W.zipf(5, c, 1.5, 1000 * k) for k, c in W.SCALE},
+    "effectiveness_sweep": {f"dims{d}": W.zipf(d, 100, 1.5) for d in W.EFFECTIVENESS},
+    "skew_sweep": {f"zipf{t}": W.zipf(6, 100, t) for t in W.SKEW},
+    "sparsity_sweep": {f"card{c}": W.zipf(6, c, 1.5) for c in W.SPARSITY},
+    "scale_sweep": {f"share{k}of{W.SHARES}": W.zipf(10, c, 1.5, share=k) for k, c in W.SCALE},
 }
 for _name, _points in _SWEEPS.items():
-    _add(_name, _sweep(_points), lambda p=_points: _sweep_sql(p))
-
-#: The experiments' own parameters over all rows; SQL only where DuckDB needs seconds.
-_WHOLE_SWEEPS = {
-    "effectiveness_sweep_whole": {f"dims{d}": W.zipf(d, 100, 1.5) for d in W.EFFECTIVENESS},
-    "skew_sweep_whole": {f"zipf{t}": W.zipf(6, 100, t) for t in W.SKEW},
-    "sparsity_sweep_whole": {f"card{c}": W.zipf(6, c, 1.5) for c in W.SPARSITY},
-    "scale_sweep_whole": {f"share{k}of{W.SHARES}": W.zipf(10, c, 1.5, share=k) for k, c in W.SCALE},
-}
-for _name, _points in _WHOLE_SWEEPS.items():
     _add(_name, _sweep(_points), (lambda p=_points: _sweep_sql(p)) if _name.startswith("skew") else None)
 
 
@@ -561,5 +541,5 @@ _add("cuboid_lattice_geo", lambda spark, sf: lattice.cuboid_lattice(spark, W.GEO
 # ---------------------------------------------------------------- order
 
 #: Queries of many jobs or of large tables come last, so that whoever runs them in turn has the short ones first.
-_LONG = ("weather", "_whole", "_sweep", "tuple_ratio_table", "lattice_geo", "level_wise", "incremental", "waves", "relational", "served", "bottom_up")
+_LONG = ("weather", "_zipf_", "_sweep", "tuple_ratio_table", "lattice_geo", "level_wise", "incremental", "waves", "relational", "served", "bottom_up")
 QUERIES = {name: QUERIES[name] for name in sorted(QUERIES, key=lambda x: (any(k in x for k in _LONG), x not in _SQL))}

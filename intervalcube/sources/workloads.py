@@ -112,10 +112,10 @@ def zipf_thresholds(cardinality: int, theta: float) -> list[int]:
 SHARES = 5
 
 
-def zipf(n_dims: int, cardinality: int, theta: float, rows: int | None = None, share: int = SHARES) -> Workload:
+def zipf(n_dims: int, cardinality: int, theta: float, share: int = SHARES) -> Workload:
     """Dimensions d0.. of a table derived from `orders` (its key is the row id), the same in either engine.
 
-    `rows`: only the ids below it, for comparisons of fixed size. `share`: so many of SHARES classes of the table's rows.
+    `share`: so many of SHARES classes of the table's rows.
     """
     limits = zipf_thresholds(cardinality, theta)
     bounds = np.array(limits, np.int64)
@@ -126,7 +126,6 @@ def zipf(n_dims: int, cardinality: int, theta: float, rows: int | None = None, s
 
     def base(spark: SparkSession, sf: str) -> DataFrame:
         orders = load_table(spark, sf, "orders").select("o_orderkey")
-        orders = orders if rows is None else orders.where(F.col("o_orderkey") < rows)
         orders = orders if share == SHARES else orders.where(F.pmod("o_orderkey", F.lit(SHARES)) < share)
         u = lambda j: F.conv(F.substring(F.md5(F.concat(F.col("o_orderkey").cast("string"), F.lit(f":{j}")).cast("binary")), 1, 8), 16, 10).cast("long")
         return orders.select(*(value(u(j)).alias(f"d{j}") for j in range(n_dims)), (F.col("o_orderkey") % 1000).alias("v"))
@@ -134,9 +133,8 @@ def zipf(n_dims: int, cardinality: int, theta: float, rows: int | None = None, s
     lists = f"[{', '.join(map(str, limits))}]"
     u = lambda j: f"('0x' || substr(md5(o_orderkey::VARCHAR || ':{j}'), 1, 8))::BIGINT"
     dims = ", ".join(f"len(list_filter({lists}, lambda t: t <= {u(j)}))::INTEGER AS d{j}" for j in range(n_dims))
-    kept = [f"o_orderkey < {rows}"] * (rows is not None) + [f"(o_orderkey % {SHARES} + {SHARES}) % {SHARES} < {share}"] * (share != SHARES)
-    sql = f"SELECT {dims}, o_orderkey % 1000 AS v FROM orders" + (f" WHERE {' AND '.join(kept)}" if kept else "")
-    name = f"zipf_d{n_dims}_c{cardinality}_t{theta:g}" + (f"_n{rows}" if rows else "") + (f"_s{share}" if share != SHARES else "")
+    sql = f"SELECT {dims}, o_orderkey % 1000 AS v FROM orders" + (f" WHERE (o_orderkey % {SHARES} + {SHARES}) % {SHARES} < {share}" if share != SHARES else "")
+    name = f"zipf_d{n_dims}_c{cardinality}_t{theta:g}" + (f"_s{share}" if share != SHARES else "")
     return Workload(name, tuple(f"d{j}" for j in range(n_dims)), (Measure("sum", "v"),), base, sql)
 
 

@@ -1,4 +1,4 @@
-"""Workloads read whole tables: fixtures have row ids beyond those of the workloads of fixed size."""
+"""Workloads read whole tables: fixtures have row ids below and beyond 5,000."""
 
 import duckdb
 import pytest
@@ -10,9 +10,9 @@ from intervalcube.sources import workloads as W
 
 @pytest.fixture(scope="module")
 def far(spark, tmp_path_factory):
-    """A folder with `orders` of 100 rows on both sides of the fixed sizes' last id."""
+    """A folder with `orders` of 100 rows, with ids far from 0."""
     path = str(tmp_path_factory.mktemp("far"))
-    spark.range(catalogue.SMALL_ZIPF - 50, catalogue.SMALL_ZIPF + 50).withColumnRenamed("id", "o_orderkey").coalesce(1).write.parquet(f"{path}/orders.parquet")
+    spark.range(4950, 5050).withColumnRenamed("id", "o_orderkey").coalesce(1).write.parquet(f"{path}/orders.parquet")
     con = duckdb.connect()
     con.sql(f"CREATE VIEW orders AS SELECT * FROM '{path}/orders.parquet/*.parquet'")
     return path, con
@@ -21,18 +21,18 @@ def far(spark, tmp_path_factory):
 @pytest.mark.parametrize("name", ["d2", "d4", "skew3", "card1000"])
 def test_synthetic_cubes_read_all_rows(spark, far, name):
     path, con = far
-    got, want = catalogue.QUERIES[f"interval_cube_zipf_{name}_whole"](spark, path), con.sql(catalogue.oracle_sql()[f"interval_cube_zipf_{name}_whole"])
+    got, want = catalogue.QUERIES[f"interval_cube_zipf_{name}"](spark, path), con.sql(catalogue.oracle_sql()[f"interval_cube_zipf_{name}"])
     assert rows_of(got.columns, got.collect(), got.columns) == rows_of(want.columns, want.fetchall(), got.columns)
     assert got.where("fixed_mask = 0").first()["n_tuples"] == 100
 
 
 def test_sweeps_have_all_points(spark, far):
     path, con = far
-    assert len(W.EFFECTIVENESS) == 9 and len(catalogue._WHOLE_SWEEPS["effectiveness_sweep_whole"]) == 9
-    assert len(catalogue._WHOLE_SWEEPS["sparsity_sweep_whole"]) == len(W.SPARSITY) == 4
-    assert all(len(w.dims) == 10 for w in catalogue._WHOLE_SWEEPS["scale_sweep_whole"].values())
-    assert [w.base(spark, path).count() for w in catalogue._WHOLE_SWEEPS["scale_sweep_whole"].values()] == [20, 40, 60, 80, 100]
-    assert all(con.sql(f"SELECT count(*) FROM ({w.sql}) t").fetchall() == [(20 * k,)] for k, w in enumerate(catalogue._WHOLE_SWEEPS["scale_sweep_whole"].values(), 1))
+    assert len(W.EFFECTIVENESS) == 9 and len(catalogue._SWEEPS["effectiveness_sweep"]) == 9
+    assert len(catalogue._SWEEPS["sparsity_sweep"]) == len(W.SPARSITY) == 4
+    assert all(len(w.dims) == 10 for w in catalogue._SWEEPS["scale_sweep"].values())
+    assert [w.base(spark, path).count() for w in catalogue._SWEEPS["scale_sweep"].values()] == [20, 40, 60, 80, 100]
+    assert all(con.sql(f"SELECT count(*) FROM ({w.sql}) t").fetchall() == [(20 * k,)] for k, w in enumerate(catalogue._SWEEPS["scale_sweep"].values(), 1))
 
 
 def test_weather_has_nine_dimensions_in_both_orders(spark, sf, duck):
