@@ -24,6 +24,19 @@ MOST_COPIES = 3
 BROADCAST_SOURCES = 100_000
 
 
+def _ranged(df: DataFrame, name: str, *order: str) -> DataFrame:
+    """`df` in ranges of `order`, each range one task's rows and numbered in `range_id`; written, so that the numbers stay."""
+    return stored(df.repartitionByRange(*order).withColumn("range_id", F.spark_partition_id()), name)
+
+
+def _offsets(ranged: DataFrame, **sums: F.Column) -> DataFrame:
+    """Of each range: `all_x` over all ranges and `pre_x` over those before it, for each sum x. As many rows as there are ranges."""
+    per = ranged.groupBy("range_id").agg(*(x.alias(name) for name, x in sums.items()))
+    one = W.partitionBy(F.lit(1))
+    before = one.orderBy("range_id").rowsBetween(W.unboundedPreceding, -1)
+    return per.select("range_id", *(F.sum(n).over(one).alias(f"all_{n}") for n in sums), *(F.coalesce(F.sum(n).over(before), F.lit(0)).alias(f"pre_{n}") for n in sums))
+
+
 def targets(sizes: DataFrame) -> DataFrame:
     """(source_key, source_size) -> the same with target, full and rest.
 
@@ -31,16 +44,23 @@ def targets(sizes: DataFrame) -> DataFrame:
     share over three times the source's size stops there and the excess goes to the others by weight.
     That fixpoint is found at once: with sources by 3 * size / weight, those are at their cap whose ratio
     is below the level that the sources from there on would share.
+
+    Sources are ranked and summed in ranges, which only sums by range put in relation, so no task holds them all.
     """
-    one = W.partitionBy(F.lit(1))
-    ranked = sizes.withColumn("weight", (F.row_number().over(one.orderBy("source_key")) - 1) % 3 + 1)
-    ranked = ranked.withColumn("cap", F.lit(MOST_COPIES) * F.col("source_size"))
-    by_ratio = one.orderBy(F.col("cap") / F.col("weight"), "source_key")
-    before, after = by_ratio.rowsBetween(W.unboundedPreceding, -1), by_ratio.rowsBetween(0, W.unboundedFollowing)
-    ranked = ranked.withColumn("level", (F.sum("source_size").over(one) - F.coalesce(F.sum("cap").over(before), F.lit(0))) / F.sum("weight").over(after))
-    ranked = ranked.withColumn("capped", F.col("level") * F.col("weight") > F.col("cap"))
-    level = F.first(F.when(~F.col("capped"), F.col("level")), ignorenulls=True).over(by_ratio.rowsBetween(W.unboundedPreceding, W.unboundedFollowing))
-    ranked = ranked.withColumn("target", F.when(F.col("capped"), F.col("cap").cast("double")).otherwise(F.least(level * F.col("weight"), F.col("cap").cast("double"))))
+    by_key = _ranged(sizes, "mixing-by-key", "source_key")
+    place = F.row_number().over(W.partitionBy("range_id").orderBy("source_key")) - 1
+    ranked = by_key.join(F.broadcast(_offsets(by_key, n=F.count(F.lit(1)))), "range_id")
+    ranked = ranked.select("source_key", "source_size", ((F.col("pre_n") + place) % 3 + 1).alias("weight"), (F.lit(MOST_COPIES) * F.col("source_size")).alias("cap"))
+    by_ratio = _ranged(ranked.withColumn("ratio", F.col("cap") / F.col("weight")), "mixing-by-ratio", "ratio", "source_key")
+    sums = _offsets(by_ratio, size=F.sum("source_size"), cap=F.sum("cap"), weight=F.sum("weight"))
+    before = W.partitionBy("range_id").orderBy("ratio", "source_key").rowsBetween(W.unboundedPreceding, -1)
+    upto = lambda x: F.col(f"pre_{x}") + F.coalesce(F.sum(x).over(before), F.lit(0))
+    level = (F.col("all_size") - upto("cap")) / (F.col("all_weight") - upto("weight"))
+    ranked = by_ratio.join(F.broadcast(sums), "range_id").withColumn("level", level)
+    ranked = stored(ranked.withColumn("capped", F.col("level") * F.col("weight") > F.col("cap")), "mixing-ranked")
+    shared = ranked.agg(F.min_by(F.when(~F.col("capped"), F.col("level")), F.when(~F.col("capped"), F.struct("ratio", "source_key"))).alias("shared")).first()["shared"]
+    shared = F.lit(shared).cast("double")  # one number; null if there are no sources
+    ranked = ranked.withColumn("target", F.when(F.col("capped"), F.col("cap").cast("double")).otherwise(F.least(shared * F.col("weight"), F.col("cap").cast("double"))))
     full = F.when(F.col("source_size") > 0, F.floor(F.col("target") / F.col("source_size"))).otherwise(0)
     return ranked.select("source_key", "source_size", "target", full.alias("full"), (F.col("target") - full * F.col("source_size")).alias("rest"))
 

@@ -128,6 +128,31 @@ def test_fewer_fingerprints_than_windows(spark):
     assert got[99].n_deleted == 60 * 99 and got[99].lines == "x"
 
 
+def test_mixing_targets_over_several_ranges(spark):
+    """300 sources in several ranges against the reshared shares, found round by round in Python."""
+    sizes = {f"0s{i:03}": (i * 7919) % 5000 if i % 11 else 0 for i in range(300)} | {"1": 123456}
+    weight = {k: i % 3 + 1 for i, k in enumerate(sorted(sizes))}
+    target, capped = {}, set()
+    while True:
+        left = sum(sizes.values()) - sum(3 * sizes[k] for k in capped)
+        free = sum(w for k, w in weight.items() if k not in capped)
+        target = {k: 3 * sizes[k] if k in capped else left * weight[k] / free for k in sizes}
+        new = {k for k in sizes if target[k] > 3 * sizes[k]}
+        if not new:
+            break
+        capped |= new
+    rows = spark.createDataFrame(list(sizes.items()), "source_key string, source_size long")
+    spark.conf.set("spark.sql.adaptive.coalescePartitions.enabled", "false")
+    try:
+        ranged = mixing._ranged(rows, "mixing-test", "source_key")
+        assert ranged.select("range_id").distinct().count() > 1
+        got = {r.source_key: r.target for r in mixing.targets(rows).collect()}
+    finally:
+        spark.conf.unset("spark.sql.adaptive.coalescePartitions.enabled")
+    assert set(got) == set(target) and 0 < len(capped) < 301
+    assert all(got[k] == pytest.approx(target[k], rel=1e-9, abs=1e-9) for k in got)
+
+
 def test_mixing_edges(spark):
     rows = [(i, "w " * (i % 7), None if i % 5 == 0 else f"s{i % 3}", 9) for i in range(300)] + [(1, "w", "s1", 9), (None, "a b", "empty", 9), (777, None, "none", 9)]
     df = spark.createDataFrame(rows, "doc_id long, text string, source string, size int")
