@@ -34,15 +34,30 @@ def shared_dir(spark: SparkSession) -> str:
     return path.rstrip("/")
 
 
+#: Tables that this driver wrote and has not deleted yet.
+_MADE: list[str] = []
+
+
 def stored(df: DataFrame, name: str, *by: str) -> DataFrame:
-    """Cut the lineage: write to the shared folder and read again."""
+    """Cut the lineage: write to the shared folder and read again. `discard` deletes what was written."""
     spark = df.sparkSession
     path = f"{shared_dir(spark)}/{name}-{uuid.uuid4().hex}"
+    _MADE.append(path)
     writer = df.write.option("compression", "zstd")
     (writer.partitionBy(*by) if by else writer).parquet(path)
     return spark.read.schema(df.schema).parquet(path)
 
 
+def discard(spark: SparkSession) -> int:
+    """Delete this driver's intermediate tables; how many. Results that were not written or collected yet can't be read afterwards."""
+    jvm, conf = spark._jvm, spark.sparkContext._jsc.hadoopConfiguration()
+    n = len(_MADE)
+    while _MADE:
+        where = jvm.org.apache.hadoop.fs.Path(_MADE.pop())
+        where.getFileSystem(conf).delete(where, True)
+    return n
+
+
 def flat(column: pa.Array | pa.ChunkedArray) -> tuple[np.ndarray, np.ndarray]:
     """UTF-8 bytes of a string column and the offsets of its rows; null counts as empty."""
     if isinstance(column, pa.ChunkedArray):

@@ -1,6 +1,7 @@
 """Operators over the corpus, against brute force and SQL."""
 
 import math
+import os
 import random
 import re
 import zlib
@@ -8,7 +9,7 @@ from collections import Counter, defaultdict
 
 import pytest
 
-from intervalcube.llm import components, language_id, language_model, line_dedup, mixing, near_duplicates, queries, topk
+from intervalcube.llm import common, components, language_id, language_model, line_dedup, mixing, near_duplicates, queries, topk
 
 WORD = "[^\x20\x09-\x0d]+"
 
@@ -128,6 +129,14 @@ def test_fewer_fingerprints_than_windows(spark):
     assert got[99].n_deleted == 60 * 99 and got[99].lines == "x"
 
 
+def test_intermediate_tables_are_deleted(spark, monkeypatch):
+    monkeypatch.setattr(common, "_MADE", [])
+    kept = common.stored(spark.range(6), "discard-test")
+    folder = os.path.dirname(kept.inputFiles()[0]).removeprefix("file://")
+    assert kept.count() == 6 and os.path.exists(folder)
+    assert common.discard(spark) == 1 and common.discard(spark) == 0 and not os.path.exists(folder)
+
+
 def test_mixing_targets_over_several_ranges(spark):
     """300 sources in several ranges against the reshared shares, found round by round in Python."""
     sizes = {f"0s{i:03}": (i * 7919) % 5000 if i % 11 else 0 for i in range(300)} | {"1": 123456}
