@@ -47,9 +47,10 @@ def main() -> None:
         "trie_nodes_orders": lambda: catalogue.QUERIES["trie_nodes_orders"](spark, sf_dir),
     }
     try:
+        from intervalcube.llm.common import discard
         from intervalcube.llm.queries import QUERIES
     except ImportError:
-        QUERIES = {}
+        QUERIES, discard = {}, storage.discard
     for name, run in QUERIES.items():
         runs[name] = lambda run=run: run(spark, sf_dir)
 
@@ -64,6 +65,7 @@ def main() -> None:
         except Exception as e:  # a failing query must not hide the others' times
             print(f"{name}: {str(e)[:300]}", file=sys.stderr)
         storage.discard(spark)
+        discard(spark)
         print(name, seconds.get(name), file=sys.stderr, flush=True)
     total = round(sum(seconds.values()), 3)
     print(json.dumps({"metric": "total_seconds", "value": total, "unit": "sec", "queries": seconds, "sf": sf_dir.rstrip("/").rpartition("sf")[2]}), flush=True)
