@@ -352,3 +352,34 @@ def test_long_lists_beyond_the_table(spark, monkeypatch):
     rows = near_rows(2, 300, 0.12)
     got = {r.doc_id: (r.n_shingles, r.component_id) for r in near_duplicates.join(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
     assert got == brute_components(rows)
+
+
+def test_prefix_entries_without_partner_stay(spark):
+    """Sets that share nothing send no entries; of two that are alike only shared shingles are sent."""
+    apart = [(" ".join(f"w{i}x{j}" for j in range(60)),) for i in range(20)]
+    alike = [(" ".join(["new", *(f"v{j}" for j in range(80))]),), (" ".join([*(f"v{j}" for j in range(80)), "other"]),)]
+    sent = []
+    for rows in (apart, alike):
+        texts = spark.createDataFrame(rows, "text string")
+        got = near_duplicates.prefixes(texts, "text", near_duplicates.frequencies(texts, "text", 4), 4).where("kind = 0").collect()
+        sent.append(sum(len(r["keys"]) // 4 for r in got))
+    assert sent[0] == 0 and 0 < sent[1] < 2 * 77
+
+
+def test_list_pairs_with_enough_matches_are_links():
+    """A shingle that 40 sets share gives 39 rows if one match is enough, and all 780 pairs if two are needed."""
+    import numpy as np
+    import pyarrow as pa
+
+    def table(need):
+        facts = np.column_stack([np.arange(100, 140), np.full(40, 30), np.full(40, need)]).astype(np.int64)
+        return pa.table({"keys": pa.array([np.full(40, 7, np.uint32).tobytes()]), "owner": pa.array([np.arange(40, dtype=np.uint16).tobytes()]), "nodes": pa.array([facts.tobytes()])})
+
+    linked, open_ = (near_duplicates._list_pairs(table(need)).to_pydict() for need in (1, 2))
+    assert len(linked["x"]) == 39 and set(linked["y"]) == {100} and set(linked["x"]) == set(range(101, 140))
+    assert len(open_["x"]) == 780 and set(open_["n"]) == {1} and set(open_["need"]) == {2}
+
+
+def test_near_duplicates_of_wordless_batches(spark):
+    rows = [(1, None), (2, ""), (3, " \t\n")]
+    assert {tuple(r) for r in near_duplicates.join(spark.createDataFrame(rows, "doc_id long, text string")).collect()} == {(1, 0, 1), (2, 0, 2), (3, 0, 3)}
