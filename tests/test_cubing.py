@@ -135,3 +135,19 @@ def test_further_measures(spark):
     spec = CubeSpec(("store", "date"), (Measure("count"), Measure("distinct", "city", "cities"), Measure("stddev_pop", "price", "sd"), Measure("approx_distinct", "product", "about")), order="given")
     got = {(r.store, r.date): (r["count"], r.cities) for r in cubing.interval_cube(base, spec, "relational").where("fixed_mask = 1").collect()}
     assert got[("S2", "D2")] == (3, 3)
+
+
+def test_large_full_cube_expands_where_leaves_are(spark, sf, monkeypatch):
+    """Above SMALL_LEAVES no expanded row is shuffled, unless a value has too many leaves; both give Spark's own cube."""
+    from intervalcube.sources.workloads import PARTS
+
+    base, spec = PARTS.base(spark, sf), PARTS.spec()
+    want = as_set(B.full_cube(base, spec))
+    monkeypatch.setattr(B, "SMALL_LEAVES", 10)
+    monkeypatch.setattr(B, "TASK_ROWS", 20)
+    dealt = B.full_cube(base, spec)
+    plan = dealt._jdf.queryExecution().executedPlan().toString()
+    assert plan.count("hashpartitioning") <= spec.n == plan.count("REPARTITION_BY_NUM") and plan.count("ENSURE_REQUIREMENTS") == 1  # the last: all rows
+    assert as_set(dealt) == want
+    monkeypatch.setattr(B, "VALUE_ROWS", 0)
+    assert as_set(B.full_cube(base, spec)) == want
