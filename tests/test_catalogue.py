@@ -38,3 +38,17 @@ def test_entry_point():
     import __spark_entry__ as entry
 
     assert set(entry.oracle_sql()) <= set(entry.queries())
+
+
+@pytest.mark.parametrize("name,table", [("example_cells", "orders"), ("first_example_cells", "lineitem"), ("example_intervals", "orders"), ("first_example_intervals", "lineitem")])
+def test_examples_read_given_tables(spark, sf, name, table):
+    top = catalogue.QUERIES[name](spark, sf).where("bound_mask = 0" if name.endswith("cells") else "fixed_mask = 0").collect()
+    assert [r["n_tuples"] for r in top] == [spark.read.parquet(f"{sf}/{table}.parquet").count()]
+
+
+def test_stats_and_lattice_read_given_tables(spark, sf):
+    stats = catalogue.QUERIES["cube_stats_calls_merges"](spark, sf).first().asDict()
+    assert max(stats.values()) > 100  # the worked example's six rows give less
+    edges = {r["dimension"]: r for r in catalogue.QUERIES["cuboid_lattice_geo"](spark, sf).collect()}
+    suppliers = spark.read.parquet(f"{sf}/supplier.parquet").count()
+    assert edges["l_suppkey"]["edges"] == 16 and edges["l_suppkey"]["specific_cells"] >= suppliers
