@@ -151,3 +151,13 @@ def test_large_full_cube_expands_where_leaves_are(spark, sf, monkeypatch):
     assert as_set(dealt) == want
     monkeypatch.setattr(B, "VALUE_ROWS", 0)
     assert as_set(B.full_cube(base, spec)) == want
+
+
+def test_level_wise_merges_projected_rows(spark, monkeypatch):
+    df = spark.createDataFrame([(i, i % 2, i % 3) for i in range(300)], "a int, b int, c int")
+    written, cut = {}, B.cut
+    monkeypatch.setattr(B, "cut", lambda rows, name: written.setdefault(name, cut(rows, name)))
+    spec = CubeSpec(("a", "b", "c"), order="given", min_support=2)
+    got = B.level_wise_cube(df, spec)
+    assert as_set(got) == as_set(B.full_cube(df, spec).select(*got.columns))
+    assert written["projected1"].count() == 300 + 6 + 3  # not one for each leaf and dimension
