@@ -54,3 +54,16 @@ def test_weather_ratio_builds_no_rows(spark, sf, monkeypatch):
     _no_rows(monkeypatch)
     got = {r.dim_order: r.intervals for r in catalogue.QUERIES["tuple_ratio_weather"](spark, sf).collect()}
     assert got == {"desc": 161_224, "asc": 641_674}
+
+
+def test_ratio_table_builds_no_rows(spark, sf, duck, monkeypatch):
+    """Intervals of the dense workload, whose SQL is short, and cells of all against full cubes in DuckDB."""
+    _no_rows(monkeypatch)
+    got = catalogue.QUERIES["tuple_ratio_table"](spark, sf).collect()
+    assert [(r.workload, r.dim_order) for r in got] == [(n, o) for n in catalogue._RATIOS for o in ("desc", "asc")]
+    for r in got:
+        w = catalogue._RATIOS[r.workload]
+        assert duck.sql(f"SELECT count(*) FROM (SELECT 1 FROM ({w.sql}) t GROUP BY CUBE ({', '.join(w.dims)})) c").fetchall() == [(r.cells,)]
+        if r.workload in ("dense", "docs"):
+            (want,) = duck.sql(catalogue._ratio_sql(w, w.spec(None if r.dim_order == "desc" else "asc"))).fetchall()
+            assert (r.intervals, r.cells, r.tuple_ratio) == want
