@@ -2,6 +2,7 @@
 
 import random
 
+import duckdb
 import pytest
 from pyspark.sql import functions as F
 
@@ -67,3 +68,27 @@ def test_ratio_table_builds_no_rows(spark, sf, duck, monkeypatch):
         if r.workload in ("dense", "docs"):
             (want,) = duck.sql(catalogue._ratio_sql(w, w.spec(None if r.dim_order == "desc" else "asc"))).fetchall()
             assert (r.intervals, r.cells, r.tuple_ratio) == want
+
+
+@pytest.fixture(scope="module")
+def few_orders(spark, tmp_path_factory):
+    path = str(tmp_path_factory.mktemp("few"))
+    spark.range(4950, 5050).withColumnRenamed("id", "o_orderkey").coalesce(1).write.parquet(f"{path}/orders.parquet")
+    con = duckdb.connect()
+    con.sql(f"CREATE VIEW orders AS SELECT * FROM '{path}/orders.parquet/*.parquet'")
+    return path, con
+
+
+@pytest.mark.parametrize("name", ["effectiveness_sweep", "scale_sweep"])
+def test_sweeps_build_no_rows(spark, few_orders, monkeypatch, name):
+    """Points in their order, cells as in DuckDB's full cube, and intervals by the SQL where it is short."""
+    _no_rows(monkeypatch)
+    path, con = few_orders
+    points = catalogue._SWEEPS[name]
+    got = catalogue.QUERIES[name](spark, path).collect()
+    assert [r.point for r in got] == list(points)
+    for r in got:
+        w = points[r.point]
+        assert con.sql(f"SELECT count(*) FROM (SELECT 1 FROM ({w.sql}) t GROUP BY CUBE ({', '.join(w.dims)})) c").fetchall() == [(r.cells,)]
+        if len(w.dims) <= 5:
+            assert con.sql(catalogue._ratio_sql(w, w.spec())).fetchall() == [(r.intervals, r.cells, r.tuple_ratio)]
