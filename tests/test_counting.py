@@ -1,6 +1,7 @@
 """Counts without rows are the counts of the rows."""
 
 import random
+import threading
 
 import duckdb
 import pytest
@@ -92,3 +93,16 @@ def test_sweeps_build_no_rows(spark, few_orders, monkeypatch, name):
         assert con.sql(f"SELECT count(*) FROM (SELECT 1 FROM ({w.sql}) t GROUP BY CUBE ({', '.join(w.dims)})) c").fetchall() == [(r.cells,)]
         if len(w.dims) <= 5:
             assert con.sql(catalogue._ratio_sql(w, w.spec())).fetchall() == [(r.intervals, r.cells, r.tuple_ratio)]
+
+
+def test_points_are_counted_side_by_side(spark, few_orders, monkeypatch):
+    """Two counts meet, which one after the other never do, and rows keep the points' order."""
+    meet, ratio = threading.Barrier(2), counting.tuple_ratio
+
+    def met(leaves, spec):
+        meet.wait(60)
+        return ratio(leaves, spec)
+
+    monkeypatch.setattr(counting, "tuple_ratio", met)
+    points = {name: catalogue._SWEEPS["effectiveness_sweep"][name] for name in ("dims2", "dims3")}
+    assert [r.point for r in catalogue._sweep(points)(spark, few_orders[0]).collect()] == list(points)
