@@ -1,8 +1,8 @@
 """Scoring texts by a hidden Markov model over words.
 
 Tokens are words (A-Z in lower case) and one end for each text. Counts of all training words are summed
-by word (its 64-bit hash) over the corpus. The commonest words are symbols of their own, all others
-belong to a class by their last bytes. Latent states are trained by Baum-Welch: each task runs forward and
+by word (its id: 55 bits of its hash, then its class) over the corpus. The commonest words are symbols of
+their own, all others belong to their class, which their last bytes choose. Latent states are trained by Baum-Welch: each task runs forward and
 backward over its texts and gives expected counts for each symbol, which are summed across partitions by
 aggregation; the driver gets one row for each symbol, a fixed number. The last round also sums the expected
 counts of every other word in each state, in a table that grows with the vocabulary and stays distributed.
@@ -15,12 +15,12 @@ words; the rest is left to one unknown word. The score is the exact likelihood o
 model by the scaled forward recursion.
 
 Tasks hold the rows of a bounded table of commonest words; all further words of a text meet theirs in a join
-on the hash.
+on the id.
 """
 
 from __future__ import annotations
 
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 from dataclasses import dataclass
 
 import numpy as np
@@ -28,47 +28,71 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import LOWER, flat, given_back, steps, stored, word_hashes, word_spans
+from .common import flat, given_back, steps, stored, word_hashes, word_spans
 
-#: Words whose counts all tasks hold (16 bytes each), those that are symbols, and classes of other words.
+#: Words whose counts all tasks hold (16 bytes each), those that are symbols, and classes (a power of 2) of other words.
 TABLE_WORDS, SYMBOL_WORDS, CLASSES = 1 << 18, 1 << 14, 512
 STATES, ROUNDS, SEGMENT = 6, 5, 256
-#: The hash of the end token; no word has it but by a hash collision.
-END = np.uint64(0x5851F42D4C957F2D)
+#: The last bits of an id, and the id of the end token, of class 0; no word has it but by a hash collision.
+CLASS_BITS = np.uint64(CLASSES - 1)
+END = np.uint64(0x5851F42D4C957F2D) & ~CLASS_BITS
 #: In place of a symbol, for words in classes that the table holds, and for all others.
 IN_TABLE, BEYOND = -2, -1
-#: Tokens of one step of the recursions.
-STEP_TOKENS = 1 << 19
+#: Tokens of one step of the recursions, and steps of them after which chances are scaled: a product of so many stays
+#: far from the least double.
+STEP_TOKENS, SCALED = 1 << 19, 8
+#: Tokens that are counted at once.
+COUNT_TOKENS = 1 << 22
 
 
 def _tokens(texts: pa.Array) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """Hashes of the tokens of all rows with ends, offsets of rows, and class of each token (0 for ends)."""
+    """Ids of the tokens of all rows with ends, offsets of rows, and class of each token (0 for ends)."""
     data, at = flat(texts)
-    data = LOWER[data]
+    data = data + ((data - np.uint8(65) < 26).view(np.uint8) << 5)
     starts, ends, first = word_spans(data, at)
-    words = word_hashes(data, starts, ends)
-    tail = np.zeros(len(words), np.int64)
+    ids = word_hashes(data, starts, ends)
+    sizes, padded = ends - starts, np.concatenate([np.zeros(3, np.uint8), data])
+    tail = np.zeros(len(ids), np.int64)
     for k in range(1, 4):
-        tail = tail * 251 + np.where(ends - k >= starts, data[np.maximum(ends - k, 0)] if len(data) else 0, 0)
+        tail *= 251
+        tail += padded.take(ends + (3 - k)) * (sizes >= k)
+    ids = (ids & ~CLASS_BITS) | (tail * 40503 % 65521 % CLASSES).view(np.uint64)
     n = np.diff(first)
     offsets = np.concatenate([[0], np.cumsum(n + 1)])
-    hashes, classes = np.full(offsets[-1], END), np.zeros(offsets[-1], np.int64)
-    place = np.arange(len(words)) + np.repeat(np.arange(len(n)), n)
-    hashes[place], classes[place] = words, tail * 40503 % 65521 % CLASSES
-    return hashes, offsets, classes
+    tokens = np.full(offsets[-1], END)
+    word = np.ones(len(tokens), bool)
+    word[offsets[1:] - 1] = False
+    tokens[word] = ids
+    return tokens, offsets, (tokens & CLASS_BITS).view(np.int64)
+
+
+def _counted(tokens: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Distinct ones and how often they occur."""
+    tokens = np.sort(tokens)
+    first = np.flatnonzero(np.concatenate([np.ones(min(1, len(tokens)), bool), tokens[1:] != tokens[:-1]]))
+    return tokens[first], np.diff(first, append=len(tokens))
 
 
 def word_counts(docs: DataFrame, text_col: str = "text") -> DataFrame:
-    """(word, class, n): the counts of the tokens of all rows, by the word's hash."""
+    """(word, n): the counts of the tokens of all rows, by the word's id."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in steps(batches, text_col, 8 << 20):
-            hashes, _, classes = _tokens(batch.column(0))
-            words, first, n = np.unique(hashes, return_index=True, return_counts=True)
-            yield pa.RecordBatch.from_arrays([pa.array(words.view(np.int64)), pa.array(classes[first].astype(np.int32)), pa.array(n.astype(np.int64))], names=["word", "class", "n"])
+        def batch_of(parts: list[np.ndarray]) -> pa.RecordBatch:
+            words, n = _counted(np.concatenate(parts))
+            return pa.RecordBatch.from_arrays([pa.array(words.view(np.int64)), pa.array(n)], names=["word", "n"])
 
-    parts = docs.select(F.col(text_col).cast("string").alias(text_col)).mapInArrow(lambda b: given_back(run(b)), "word long, class int, n long")
-    return parts.groupBy("word").agg(F.min("class").alias("class"), F.sum("n").alias("n"))
+        parts, held = [], 0
+        for batch in steps(batches, text_col):
+            parts.append(_tokens(batch.column(0))[0])
+            held += len(parts[-1])
+            if held >= COUNT_TOKENS:
+                yield batch_of(parts)
+                parts, held = [], 0
+        if parts:
+            yield batch_of(parts)
+
+    parts = docs.select(F.col(text_col).cast("string").alias(text_col)).mapInArrow(lambda b: given_back(run(b)), "word long, n long")
+    return parts.groupBy("word").agg(F.sum("n").alias("n"))
 
 
 @dataclass
@@ -86,11 +110,24 @@ class Words:
     kinds: np.ndarray  # the class of each word
     cut: int  # symbols from here on are classes
 
-    def find(self, hashes: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    def finder(self) -> Callable[[np.ndarray], tuple[np.ndarray, np.ndarray]]:
+        """Gives the places of ids in the table and whether they are there, from where ids with the same first bits begin."""
         if not len(self.hashes):
-            return np.zeros(len(hashes), np.int64), np.zeros(len(hashes), bool)
-        at = np.minimum(np.searchsorted(self.hashes, hashes), len(self.hashes) - 1)
-        return at, self.hashes[at] == hashes
+            return lambda ids: (np.zeros(len(ids), np.int64), np.zeros(len(ids), bool))
+        bits = len(self.hashes).bit_length() + 1
+        shift, last = np.uint64(64 - bits), len(self.hashes) - 1
+        heads = np.zeros(1 << bits, np.int64)
+        np.cumsum(np.bincount((self.hashes >> shift).view(np.int64), minlength=1 << bits)[:-1], out=heads[1:])
+
+        def find(ids: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+            at = np.minimum(heads.take((ids >> shift).view(np.int64)), last)
+            before = np.flatnonzero((self.hashes.take(at) < ids) & (at < last))
+            while len(before):
+                at[before] += 1
+                before = before[(self.hashes[at[before]] < ids[before]) & (at[before] < last)]
+            return at, self.hashes.take(at) == ids
+
+        return find
 
 
 def vocabulary(counts: DataFrame, table_words: int = TABLE_WORDS, symbol_words: int = SYMBOL_WORDS) -> Words:
@@ -104,18 +141,18 @@ def vocabulary(counts: DataFrame, table_words: int = TABLE_WORDS, symbol_words:
             chosen = (level > value) | ((level == value) & (F.col("word") < round((share - 0.5) * 2**64)))
             break
         total += k
-    held = counts.where(chosen).select("word", "class", "n").toArrow() if levels else None
+    held = counts.where(chosen).select("word", "n").toArrow() if levels else None
     word = held.column("word").to_numpy().view(np.uint64) if held else np.empty(0, np.uint64)
     n = held.column("n").to_numpy() if held else np.empty(0, np.int64)
-    kind = held.column("class").to_numpy() if held else np.empty(0, np.int32)
     order = np.argsort(word)
-    word, n, kind = word[order], n[order], kind[order]
+    word, n = word[order], n[order]
+    kind = (word & CLASS_BITS).astype(np.int32)
     symbols = np.full(len(word), -1, np.int64)
     rank = np.lexsort((word, -n))[:symbol_words]
     symbols[rank] = np.arange(len(rank))
     start = np.zeros(symbol_words + CLASSES)
     start[: len(rank)] = n[rank]
-    by_class = counts.groupBy("class").agg(F.sum("n").alias("n"), F.count(F.lit(1)).alias("v")).collect()  # CLASSES rows
+    by_class = counts.groupBy(F.col("word").bitwiseAND(CLASSES - 1).cast("int").alias("class")).agg(F.sum("n").alias("n"), F.count(F.lit(1)).alias("v")).collect()  # CLASSES rows
     mass, kinds = np.zeros(CLASSES), np.zeros(CLASSES)
     for r in by_class:
         mass[r["class"]], kinds[r["class"]] = r["n"], r["v"]
@@ -155,19 +192,25 @@ def _lockstep(sizes: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     return order, alive
 
 
-def log10_likelihood(model: Model, symbols: np.ndarray, begin: np.ndarray, sizes: np.ndarray, factors: np.ndarray | None = None, which: np.ndarray | None = None) -> np.ndarray:
-    """Scaled forward recursion over whole sequences, all of them in step; `which` gives each token's row of `factors`."""
+def log10_likelihood(model: Model, symbols: np.ndarray, begin: np.ndarray, sizes: np.ndarray, chances: np.ndarray | None = None) -> np.ndarray:
+    """Scaled forward recursion over whole sequences, all of them in step.
+
+    `chances` are the rows, a token's chance in each state, that `symbols` are the numbers of; else the model's.
+    """
+    chances = model.emit if chances is None else chances
     order, alive = _lockstep(sizes)
     first, out = begin[order], np.zeros(len(sizes))
-    now = np.broadcast_to(model.begin, (len(sizes), len(model.begin))).copy()
-    for t, n in enumerate(alive.tolist()):
-        state = now[:n] if t == 0 else now[:n] @ model.move
-        state = state * model.emit[symbols[first[:n] + t]]
-        if which is not None:
-            state *= factors[which[first[:n] + t]]
-        scale = state.sum(1)
-        now[:n] = state / scale[:, None]
-        out[:n] += np.log10(scale)
+    turned = np.ascontiguousarray(model.move.T)
+    now = np.repeat(model.begin[:, None], len(sizes), 1)
+    for t, (n, later) in enumerate(zip(alive.tolist(), [*alive[1:].tolist(), 0], strict=True) if len(alive) else ()):
+        state = now[:, :n] if t == 0 else turned @ now[:, :n]
+        now = state * chances.take(symbols.take(first[:n] + t), 0).T
+        if t % SCALED == SCALED - 1:
+            scale = now.sum(0)
+            now /= scale
+            out[:n] += np.log10(scale)
+        elif later < n:
+            out[later:n] += np.log10(now[:, later:].sum(0))
     back = np.empty(len(sizes))
     back[order] = out
     return back
@@ -180,43 +223,49 @@ def expected_counts(model: Model, symbols: np.ndarray, begin: np.ndarray, sizes:
     """
     k = len(model.begin)
     order, alive = _lockstep(sizes)
+    if not len(alive):
+        return (np.zeros(k), np.zeros((k, k)), np.zeros_like(model.emit), 0.0, *((np.empty(0, np.int64), np.empty((0, k))) if words_from is not None else ()))
     first, total = begin[order], 0.0
-    forward, scales = [], []
-    for t, n in enumerate(alive.tolist()):
-        state = np.broadcast_to(model.begin, (n, k)) if t == 0 else forward[-1][:n] @ model.move
-        state = state * model.emit[symbols[first[:n] + t]]
-        scale = state.sum(1)
-        forward.append(state / scale[:, None])
+    turned, emit = np.ascontiguousarray(model.move.T), np.ascontiguousarray(model.emit.T)
+    alive = alive.tolist()
+    seen, chances, forward, scales, ends = [], [], [], [], []
+    for t, (n, later) in enumerate(zip(alive, [*alive[1:], 0], strict=True)):
+        seen.append(symbols.take(first[:n] + t))
+        chances.append(emit.take(seen[-1], 1))
+        state = (model.begin[:, None] if t == 0 else turned @ forward[-1][:, :n]) * chances[-1]
+        scale = state.sum(0) if t % SCALED == SCALED - 1 else None
+        end = np.ones(n - later) if scale is not None else state[:, later:].sum(0)  # of sequences that end here
+        if scale is not None:
+            state /= scale
+            total += np.log10(scale).sum()
+        total += np.log10(end).sum()
+        forward.append(state)
         scales.append(scale)
-        total += np.log10(scale).sum()
-    moves, seen, chance, places = np.zeros((k, k)), [], [], []
-    later = np.ones((0, k))
+        ends.append(end)
+    moves, after, m = np.zeros((k, k)), np.empty((k, 0)), 0
     for t in range(len(alive) - 1, -1, -1):
-        n = alive[t]
-        back = np.ones((n, k))
-        if len(later):
-            m = len(later)
-            back[:m] = later @ model.move.T
-            moves += (forward[t][:m].T @ later) * model.move
-        gamma = forward[t] * back
-        places.append(first[:n] + t)
-        seen.append(symbols[places[-1]])
-        chance.append(gamma)
-        later = model.emit[seen[-1]] * back / scales[t][:, None]
-    starts = chance[-1].sum(0) if chance else np.zeros(k)
-    if not seen:
-        return (starts, moves, np.zeros_like(model.emit), total, *((np.empty(0, np.int64), np.empty((0, k))) if words_from is not None else ()))
-    which, weight = np.concatenate(seen), np.concatenate(chance)
-    emits = np.stack([np.bincount(which, weights=weight[:, s], minlength=len(model.emit)) for s in range(k)], 1)
+        back = np.empty((k, alive[t]))
+        back[:, :m] = model.move @ after
+        back[:, m:] = 1 / ends[t]
+        moves += forward[t][:, :m] @ after.T
+        forward[t] *= back  # now each state's chance
+        after, m = chances[t], alive[t]
+        after *= back
+        if scales[t] is not None:
+            after /= scales[t]
+    which, weight = np.concatenate(seen), np.concatenate(forward, 1)
+    emits = np.stack([np.bincount(which, weights=x, minlength=len(model.emit)) for x in weight], 1)
+    counted = forward[0].sum(1), moves * model.move, emits, total
     if words_from is None:
-        return starts, moves, emits, total
+        return counted
     other = np.flatnonzero(which >= words_from)
-    return starts, moves, emits, total, np.concatenate(places)[other], weight[other]
+    places = np.concatenate([first[:n] + t for t, n in enumerate(alive)])
+    return *counted, places[other], weight[:, other].T
 
 
-def _sequences(batches: Iterator[pa.RecordBatch], column: int) -> Iterator[tuple[pa.RecordBatch, np.ndarray, np.ndarray, np.ndarray]]:
+def _sequences(batches: Iterator[pa.RecordBatch], column: int, tokens: int = STEP_TOKENS) -> Iterator[tuple[pa.RecordBatch, np.ndarray, np.ndarray, np.ndarray]]:
     for whole in batches:
-        for batch in steps(iter([whole]), whole.schema.names[column], 2 * STEP_TOKENS):
+        for batch in steps(iter([whole]), whole.schema.names[column], 2 * tokens):
             raw, at = flat(batch.column(column))
             yield batch, raw.view(np.uint16), at[:-1] // 2, np.diff(at) // 2
 
@@ -259,7 +308,14 @@ def train(coded: DataFrame, words: Words, states: int = STATES, rounds: int = RO
                 sums = [pa.array(x, pa.float64()) for x in (n, *sums.T[:-1])]
                 return pa.RecordBatch.from_arrays([pa.array(symbols, pa.int32()), pa.array(hashes, pa.int64()), *sums], names=["symbol", "word", "n", *names])
 
+            def beyond(parts: list[tuple[np.ndarray, np.ndarray]]) -> pa.RecordBatch:
+                found, n, sums = _summed(np.concatenate([x for x, _ in parts]), np.concatenate([x for _, x in parts]))
+                return batch_of(np.full(len(found), BEYOND), found.view(np.int64), n, sums.astype(np.float32))
+
             starts, moves, emits = np.zeros(states), np.zeros((states, states)), np.zeros((size, states))
+            parts, kept = [], 0
+            if held_words is not None:
+                times, of_held = np.zeros(len(held_words), np.int64), np.zeros((states, len(held_words)))
             for batch, symbols, begin, sizes in _sequences(batches, 0):
                 n = -(-sizes // SEGMENT)
                 rows = np.repeat(np.arange(len(sizes)), n)
@@ -268,14 +324,22 @@ def train(coded: DataFrame, words: Words, states: int = STATES, rounds: int = RO
                 starts, moves, emits = starts + got[0], moves + got[1], emits + got[2]
                 if held_words is not None:
                     place, held, rare = _other_words(batch, cut, symbols, 1, 2)
-                    hashes = np.empty(len(place), np.uint64)
-                    hashes[held < 0], hashes[held >= 0] = rare, held_words[held[held >= 0]]
-                    kind = np.where(held >= 0, IN_TABLE, BEYOND)
-                    at = np.searchsorted(place, got[4])
-                    for k in (IN_TABLE, BEYOND):
-                        which = kind[at] == k
-                        found, n, sums = _summed(hashes[at[which]], got[5][which])
-                        yield batch_of(np.full(len(found), k), found.view(np.int64), n, sums.astype(np.float32))
+                    at = np.empty(len(symbols), np.int64)
+                    at[got[4]] = np.arange(len(got[4]))
+                    chance, inside = got[5][at[place]], held >= 0
+                    times += np.bincount(held[inside], minlength=len(times))
+                    for k in range(states):
+                        of_held[k] += np.bincount(held[inside], weights=chance[inside, k], minlength=len(times))
+                    parts.append((rare, chance[~inside]))
+                    kept += len(rare)
+                    if kept >= STEP_TOKENS:
+                        yield beyond(parts)
+                        parts, kept = [], 0
+            if parts:
+                yield beyond(parts)
+            if held_words is not None:
+                used = np.flatnonzero(times)
+                yield batch_of(np.full(len(used), IN_TABLE), held_words[used].view(np.int64), times[used], of_held[:, used].T.astype(np.float32))
             table = np.vstack([emits, moves, starts])
             used = np.flatnonzero(table.any(1))
             yield batch_of(used, np.zeros(len(used), np.int64), table[used].sum(1), table[used])
@@ -317,16 +381,18 @@ def score(
     whole = np.log10(words.tokens + words.distinct + 1)
 
     def code(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        find, one = words.finder(), np.zeros(int(not len(words.hashes)), np.int64)  # a table has a row at least
+        of_word, log_of = np.append(words.symbols, one - 1), np.append(np.log10(words.counts + 1), one)
         for batch in steps(batches, text_col):
             hashes, offsets, classes = _tokens(batch.column(2))
-            at, found = words.find(hashes)
-            symbols = np.where(found, words.symbols[at] if len(words.symbols) else -1, -1)
+            at, found = find(hashes)
+            symbols = np.where(found, of_word.take(at), -1)
             other = symbols < 0
             symbols[other] = words.cut + classes[other]
-            log = np.where(found, np.log10((words.counts[at] if len(words.counts) else np.zeros(len(at))) + 1), 0)
+            log = np.where(found, log_of.take(at), 0)
             sums = lambda x: np.add.reduceat(x, offsets[:-1])
             in_class = np.where(other, log - words.class_log[classes], 0)
-            blob = lambda x, cut: pa.array([x[a:b].tobytes() for a, b in zip(cut[:-1].tolist(), cut[1:].tolist(), strict=True)], pa.binary())
+            blob = lambda x, cut: pa.Array.from_buffers(pa.binary(), len(cut) - 1, [None, pa.py_buffer((cut * x.itemsize).astype(np.int32)), pa.py_buffer(x)])
             after = lambda x: np.concatenate([[0], np.cumsum(sums(x.astype(np.int64)))])
             yield pa.RecordBatch.from_arrays(
                 [batch.column(0), batch.column(1), pa.array(np.diff(offsets)), pa.array(sums(found.astype(np.int64))), pa.array(sums(log)), pa.array(sums(in_class)),
@@ -342,9 +408,10 @@ def score(
     cut = words.cut
 
     table = expected.where(F.col("symbol") == IN_TABLE).select("word", "n", *names).toArrow()  # table_words rows at most
-    of_table = np.ones((len(words.hashes) + 1, states), np.float32)  # the last row is for words without counts
-    place, _ = words.find(table.column("word").to_numpy().view(np.uint64))
+    of_table = np.ones((len(words.hashes), states), np.float32)
+    place, _ = words.finder()(table.column("word").to_numpy().view(np.uint64))
     of_table[place] = model.lean(words.kinds[place], table.column("n").to_numpy(), _by_state(table.column("n").to_numpy(), [table.column(x).to_numpy() for x in names]))
+    kinds = cut + words.kinds
     beyond = expected.where(F.col("symbol") == BEYOND).select("word", "n", *(F.col(x).cast("float").alias(x) for x in names))
 
     def spread(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -364,7 +431,8 @@ def score(
     whole_rows = coded.select("symbols", "held", "rare", "row", id_col, "held_out", "n_tokens", "n_found", "log_found", "log_class").join(lists, "row", "left")
 
     def follow(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch, symbols, begin, sizes in _sequences(batches, 0):
+        shared_rows = np.vstack([model.emit, model.emit[kinds] * of_table])  # of symbols and classes, then of the table's words
+        for batch, symbols, begin, sizes in _sequences(batches, 0, 4 * STEP_TOKENS):
             known = batch.column(10)
             known = known.combine_chunks() if isinstance(known, pa.ChunkedArray) else known
             fields = known.flatten().flatten()
@@ -375,14 +443,14 @@ def score(
             at = np.minimum(np.searchsorted(seen, unheld), max(0, len(seen) - 1))
             met = seen[at] == unheld if len(seen) else np.zeros(len(unheld), bool)
             where = place[held < 0][met]  # tokens of words beyond the table that have counts
-            factors = np.vstack([of_table, model.lean(symbols[where].astype(np.int64) - cut, n[at[met]], by_state[at[met]]).astype(np.float32)])
-            which = np.full(len(symbols), len(of_table) - 1)
-            which[place[held >= 0]] = held[held >= 0]
-            which[where] = len(of_table) + np.arange(len(where))
+            lean = model.lean(symbols[where].astype(np.int64) - cut, n[at[met]], by_state[at[met]])
+            rows = symbols.astype(np.int32)
+            rows[place[held >= 0]] = len(model.emit) + held[held >= 0]
+            rows[where] = len(shared_rows) + np.arange(len(where))
             token_row = np.repeat(np.arange(len(sizes)), sizes)[where]
             n_rare = np.bincount(token_row, minlength=len(sizes))
             log_rare = np.bincount(token_row, weights=np.log10(n[at[met]] + 1), minlength=len(sizes)).astype(np.float64)
-            got = log10_likelihood(model, symbols, begin, sizes, factors, which)
+            got = log10_likelihood(model, rows, begin, sizes, np.vstack([shared_rows, model.emit[symbols[where]] * lean]))
             shared = log10_likelihood(model, symbols, begin, sizes) if compare else np.full(len(got), np.nan)
             yield pa.RecordBatch.from_arrays([*(batch.column(k) for k in range(4, 10)), pa.array(n_rare), pa.array(log_rare), pa.array(got), pa.array(shared)],
                 names=[id_col, "held_out", "n_tokens", "n_found", "log_found", "log_class", "n_rare", "log_rare", "log_states", "log_shared"])

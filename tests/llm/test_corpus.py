@@ -293,6 +293,75 @@ def test_forward_is_exact():
     assert abs(starts.sum() - 3) < 1e-9 and abs(emits.sum() - 12) < 1e-9 and abs(moves.sum() - 9) < 1e-9 and abs(whole - got.sum()) < 1e-9
 
 
+def test_recursions_need_less_work():
+    """Counts and likelihoods of a recursion that scales at every step, of sequences of 1 to 700 tokens with small chances, for less CPU."""
+    import time
+
+    import numpy as np
+
+    rng = np.random.default_rng(1)
+    k, words = 6, 3000
+    model = language_model.Model(rng.dirichlet(np.ones(k)), rng.dirichlet(np.ones(k), k), rng.dirichlet(np.full(words, 0.1), k).T + 1e-12)
+    sizes = np.concatenate([np.full(1500, 200), rng.integers(1, 9, 500), [700]])
+    begin = np.cumsum(sizes) - sizes
+    symbols = rng.integers(0, words, sizes.sum()).astype(np.uint16)
+
+    def plain():
+        order = np.argsort(-sizes, kind="stable")
+        first, logs, forward, scales = begin[order], np.zeros(len(sizes)), [], []
+        alive = [int((sizes > t).sum()) for t in range(sizes.max())]
+        for t, n in enumerate(alive):
+            state = (model.begin if t == 0 else forward[-1][:n] @ model.move) * model.emit[symbols[first[:n] + t]]
+            scales.append(state.sum(1))
+            forward.append(state / scales[-1][:, None])
+            logs[:n] += np.log10(scales[-1])
+        moves, seen, chance, places, later = np.zeros((k, k)), [], [], [], np.ones((0, k))
+        for t in range(len(alive) - 1, -1, -1):
+            back = np.ones((alive[t], k))
+            back[: len(later)] = later @ model.move.T
+            moves += (forward[t][: len(later)].T @ later) * model.move
+            places.append(first[: alive[t]] + t)
+            seen.append(symbols[places[-1]])
+            chance.append(forward[t] * back)
+            later = model.emit[seen[-1]] * back / scales[t][:, None]
+        weight, emits = np.concatenate(chance), np.zeros((words, k))
+        for s in range(k):
+            emits[:, s] = np.bincount(np.concatenate(seen), weights=weight[:, s], minlength=words)
+        by_token = np.empty((len(symbols), k))
+        by_token[np.concatenate(places)] = weight
+        return chance[-1].sum(0), moves, emits, logs[np.argsort(order)], by_token
+
+    def seconds(run):
+        best = math.inf
+        for _ in range(5):
+            start = time.process_time()
+            run()
+            best = min(best, time.process_time() - start)
+        return best
+
+    starts, moves, emits, logs, by_token = plain()
+    got = language_model.expected_counts(model, symbols, begin, sizes, 2900)
+    assert np.allclose(got[0], starts) and np.allclose(got[1], moves) and np.allclose(got[2], emits) and math.isclose(got[3], logs.sum(), rel_tol=1e-12)
+    assert sorted(got[4].tolist()) == np.flatnonzero(symbols >= 2900).tolist() and np.allclose(got[5], by_token[got[4]])
+    assert np.allclose(language_model.log10_likelihood(model, symbols, begin, sizes), logs, rtol=1e-12)
+    assert seconds(lambda: language_model.expected_counts(model, symbols, begin, sizes)) < 0.75 * seconds(plain)
+
+
+def test_ids_hold_classes_and_are_found():
+    import numpy as np
+    import pyarrow as pa
+
+    ids, offsets, classes = language_model._tokens(pa.array(["A b\tabc ABC é", None, "", "xabc"]))
+    assert offsets.tolist() == [0, 6, 7, 8, 10] and ids[2] == ids[3] != ids[8] and classes[2] == classes[8]
+    assert (ids % language_model.CLASSES == classes).all() and set(ids[[5, 6, 7, 9]].tolist()) == {int(language_model.END)}
+    rng = np.random.default_rng(2)
+    for n in (0, 1, 2, 5000):
+        held = np.unique(np.concatenate([rng.integers(0, 2**64, n - n // 2, np.uint64), np.arange(n // 2, dtype=np.uint64)]))  # half of them with the same first bits
+        asked = np.concatenate([held, held + np.uint64(1), held - np.uint64(1), rng.integers(0, 2**64, 500, np.uint64)])
+        at, found = language_model.Words(held, held, held, 0, 0, held, held, held, held, 0).finder()(asked)
+        assert found.tolist() == np.isin(asked, held).tolist() and (not n or (held[at[found]] == asked[found]).all())
+
+
 def test_language_id(spark, sf):
     docs = spark.read.parquet(f"{sf}/documents.parquet")
     langs = {r.doc_id: r.lang for r in docs.collect()}
