@@ -452,3 +452,48 @@ def test_list_pairs_with_enough_matches_are_links():
 def test_near_duplicates_of_wordless_batches(spark):
     rows = [(1, None), (2, ""), (3, " \t\n")]
     assert {tuple(r) for r in near_duplicates.join(spark.createDataFrame(rows, "doc_id long, text string")).collect()} == {(1, 0, 1), (2, 0, 2), (3, 0, 3)}
+
+
+def test_sets_that_meet_by_chance_make_no_large_group(spark, monkeypatch):
+    """A chain of 400 texts, each sharing a passage with the next, was one group of several blocks, all of whose sets were copied for each block."""
+    passage = lambda i: " ".join(f"p{i}x{j}" for j in range(22))
+    rows = [(i, f"{passage(i)} {passage(i + 1)}") for i in range(400)]
+    rows += [(1000 + i, " ".join([*(f"v{j}" for j in range(60)), f"end{i}"])) for i in range(300)]
+    members, keep = [], near_duplicates.stored
+
+    def stored(df, name, *by):
+        out = keep(df, name, *by)
+        if name == "nearby-members":
+            members.append(out)
+        return out
+
+    monkeypatch.setattr(near_duplicates, "stored", stored)
+    got = {r.doc_id: (r.n_shingles, r.component_id) for r in near_duplicates.join(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    assert got == brute_components(rows)
+    assert members[0].where("id < 1000 and blocks > 1").count() == 0 and members[0].where("id >= 1000 and blocks > 1").count() == 300
+
+
+@pytest.mark.parametrize("sizes", [(5, 9), (40, 60), (250, 300), (700, 1100)])
+def test_sketches_keep_all_similar_pairs(sizes):
+    import numpy as np
+    import pyarrow as pa
+
+    rng = np.random.default_rng(1)
+    sets = []
+    for _ in range(12):
+        base = rng.integers(0, 1 << 63, rng.integers(*sizes), dtype=np.uint64)
+        sets += [np.unique(np.concatenate([base[: len(base) - cut], rng.integers(0, 1 << 63, more, dtype=np.uint64)])) for cut, more in ((0, 0), (len(base) // 9, len(base) // 9), (len(base) // 5, 0), (0, len(base) // 3))]
+    part = lambda side: pa.table({"node": np.arange(len(sets)), "n_shingles": [len(x) for x in sets], "side": side, "sketch": pa.array([near_duplicates._sketch(x) for x in sets], pa.binary())})
+    similar = {(i, j) for i in range(len(sets)) for j in range(len(sets)) if 100 * len(common_ := np.intersect1d(sets[i], sets[j])) >= 75 * (len(sets[i]) + len(sets[j]) - len(common_))}
+    pairs = [(i, j) for i in range(len(sets)) for j in range(len(sets))]
+    batch = pa.RecordBatch.from_pydict({"x": pa.array([i for i, _ in pairs]), "y": pa.array([j for _, j in pairs]), "nx": pa.array([len(sets[i]) for i, _ in pairs]), "ny": pa.array([len(sets[j]) for _, j in pairs]), "sx": pa.array([near_duplicates._sketch(sets[i]) for i, _ in pairs], pa.binary()), "sy": pa.array([near_duplicates._sketch(sets[j]) for _, j in pairs], pa.binary())})
+    (near,) = near_duplicates._near(iter([batch]))
+    assert similar <= set(zip(near["x"].to_pylist(), near["y"].to_pylist(), strict=True))
+    for side in ([0] * len(sets), [i % 2 for i in range(len(sets))]):
+        root = list(range(len(sets)))
+        for r in near_duplicates._screen(part(pa.array(side, pa.int32()))).to_pylist():
+            a, b = root[r["x"]], root[r["y"]]
+            root = [b if x == a else x for x in root]
+        met = [(i, j) for i, j in similar if not any(side) or side[i] != side[j]]
+        assert all(root[i] == root[j] for i, j in met)
+        assert sizes[0] < 40 or any(side) or len(set(root)) == 12
