@@ -455,9 +455,9 @@ def test_near_duplicates_of_wordless_batches(spark):
 
 
 def test_sets_that_meet_by_chance_make_no_large_group(spark, monkeypatch):
-    """A chain of 400 texts, each sharing a passage with the next, was one group of several blocks, all of whose sets were copied for each block."""
+    """A chain of 400 texts, each sharing two passages with the next, was a group of several blocks, all of whose sets were copied for each block."""
     passage = lambda i: " ".join(f"p{i}x{j}" for j in range(22))
-    rows = [(i, f"{passage(i)} {passage(i + 1)}") for i in range(400)]
+    rows = [(i, f"{passage(i)} {passage(i + 1)} {passage(i + 2)}") for i in range(400)]
     rows += [(1000 + i, " ".join([*(f"v{j}" for j in range(60)), f"end{i}"])) for i in range(300)]
     members, keep = [], near_duplicates.stored
 
@@ -468,6 +468,7 @@ def test_sets_that_meet_by_chance_make_no_large_group(spark, monkeypatch):
         return out
 
     monkeypatch.setattr(near_duplicates, "stored", stored)
+    monkeypatch.setattr(near_duplicates, "BLOCK", 8)
     got = {r.doc_id: (r.n_shingles, r.component_id) for r in near_duplicates.join(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
     assert got == brute_components(rows)
     assert members[0].where("id < 1000 and blocks > 1").count() == 0 and members[0].where("id >= 1000 and blocks > 1").count() == 300
