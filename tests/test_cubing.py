@@ -161,3 +161,21 @@ def test_level_wise_merges_projected_rows(spark, monkeypatch):
     got = B.level_wise_cube(df, spec)
     assert as_set(got) == as_set(B.full_cube(df, spec).select(*got.columns))
     assert written["projected1"].count() == 300 + 6 + 3  # not one for each leaf and dimension
+
+
+def test_level_wise_cells_in_one_long(spark, monkeypatch):
+    """Integers and texts with nulls, and values behind a null, are packed; what needs more than a long goes as rows."""
+    rows = [(None if i % 7 == 0 else i % 5 - 2, None if i % 3 == 0 else f"t{i % 4}", i % 2 == 0, i % 6) for i in range(90)]
+    df = spark.createDataFrame(rows, "a int, b string, c boolean, x long")
+    spec = CubeSpec(("a", "b", "c"), (Measure("sum", "x"),), order="given", min_support=6)
+    want = sorted(map(str, B.bottom_up_cube(df, spec).collect()))
+    leaves = B.build_leaves(df, spec.resolve(df))
+    fields = B._fields(leaves, spec.resolve(df))
+    assert [bits for _, bits, _, _ in fields] == [3, 3, 2] and want
+    assert sorted(map(str, B.level_wise_cube(df, spec).collect())) == want
+    assert B._fields(spark.createDataFrame([(0, 1 << 39, 1 << 39), (1 << 39, 0, 0)], "a long, b long, c long"), spec) is None
+    monkeypatch.setattr(B, "_fields", lambda *_: None)
+    assert sorted(map(str, B.level_wise_cube(df, spec).collect())) == want
+    assert B.level_wise_cube(df.limit(0), spec).count() == 0
+    monkeypatch.undo()
+    assert B.level_wise_cube(df.limit(0), spec).count() == 0
